@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import importlib
 
-MODULES = ("exact_dedup", "simhash_dedup", "byte_bpe")
+MODULES = ("exact_dedup", "simhash_dedup", "byte_bpe", "quality_cnn")
 
 
 def collect(kind: str) -> dict:
