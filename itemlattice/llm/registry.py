@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import importlib
 
-MODULES = ("exact_dedup", "simhash_dedup", "byte_bpe", "quality_cnn", "language_id")
+MODULES = ("exact_dedup", "token_files", "simhash_dedup", "byte_bpe", "quality_cnn", "language_id")
 
 
 def collect(kind: str) -> dict:
