@@ -111,9 +111,12 @@ def _texts(batch: pa.RecordBatch) -> list[str | None]:
 def train(docs: DataFrame, per_lang: int = PER_LANG, centroids: int = CENTROIDS, max_distance: float = 1.0) -> Centroids:
     """Fits on at most ``per_lang`` documents of each language outside the held-out fold, the smallest by a hash of doc_id."""
     known = docs.select(F.col("doc_id").cast("long"), "lang").filter(F.col("lang").isNotNull() & F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id")))
-    rank = F.row_number().over(Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id"))
+    known = known.withColumn("u", F.pmod(F.xxhash64("doc_id"), F.lit(1 << 31)) / F.lit(float(1 << 31)))
+    # a language of any size is thinned by its count to a few times per_lang before its ids meet in one task
+    some = known.join(known.groupBy("lang").agg(F.count(F.lit(1)).alias("n")), "lang").filter(F.col("u") * F.col("n") < 4 * per_lang)
+    rank = F.row_number().over(Window.partitionBy("lang").orderBy("u", "doc_id"))
     # at most per_lang ids a language, whatever the input
-    few = F.broadcast(known.withColumn("n", rank).filter(F.col("n") <= per_lang).select("doc_id", F.col("lang").alias("known_lang")).distinct())
+    few = F.broadcast(some.withColumn("place", rank).filter(F.col("place") <= per_lang).select("doc_id", F.col("lang").alias("known_lang")).distinct())
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
