@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import importlib
 
-MODULES = ("exact_dedup", "token_files", "source_mix", "simhash_dedup", "byte_bpe", "quality_cnn", "language_id")
+MODULES = ("exact_dedup", "token_files", "source_mix", "simhash_dedup", "byte_bpe", "quality_cnn", "multiset_hash", "language_id")
 
 
 def collect(kind: str) -> dict:
