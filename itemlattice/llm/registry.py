@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import importlib
 
-MODULES = ("chat_format", "exact_dedup", "token_files", "source_mix", "simhash_dedup", "byte_bpe", "quality_cnn", "multiset_hash", "language_id")
+MODULES = ("chat_format", "exact_dedup", "token_files", "shard_store", "source_mix", "simhash_dedup", "byte_bpe", "quality_cnn", "multiset_hash", "language_id")
 
 
 def collect(kind: str) -> dict:
