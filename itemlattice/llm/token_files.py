@@ -21,7 +21,6 @@ import os
 import struct
 import uuid
 import zlib
-from collections import Counter
 from collections.abc import Iterator
 from pathlib import Path
 
@@ -31,10 +30,10 @@ import pyarrow.fs as pafs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from itemlattice.llm.common import documents, work_path
+from itemlattice.llm.common import documents, remove, work_path
 
 MAGIC, END_ID = b"RANKTOK1", 1
-SHARD_DOCS, BLOCK_IDS, GROUP_CHARS, MEMO = 4000, 1 << 18, 2_000_000, 300_000
+SHARD_DOCS, BLOCK_IDS, GROUP, MEMO = 4000, 1 << 18, 1 << 20, 1_500_000
 
 # For each control byte: data bytes of its group, and the source of each of its 16 output bytes (16: none, a zero).
 _LENGTHS = (np.arange(256)[:, None] >> np.array([0, 2, 4, 6]) & 3) + 1
@@ -63,10 +62,76 @@ def unpack(control: np.ndarray, data: np.ndarray) -> np.ndarray:
     return (data[start[:, None] + _SOURCE[control]] * _USED[control]).astype(np.uint8).reshape(-1).view("<u4")
 
 
+#: Odd bases of the two polynomial hashes and multipliers that join them.
+_BASES, _JOIN = (np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)), (np.uint64(0xD6E8FEB86659FD93), np.uint64(0xFF51AFD7ED558CCD))
+_SPACE, _LETTER, _OTHER = 0, 1, 2
+_CLASS = np.full(256, _OTHER, np.uint8)
+_CLASS[[9, 10, 11, 12, 13, 32]] = _SPACE
+_CLASS[[*range(65, 91), *range(97, 123), *range(128, 256)]] = _LETTER
+_LOWER = np.array([c + 32 if 65 <= c <= 90 else c for c in range(256)], np.uint8)
+
+
+class IdTable:
+    """Hash table of arrays: 64-bit piece hash to the piece's ids, looked up and filled for whole arrays at once."""
+
+    def __init__(self, bits: int = 16):
+        self.keys, self.at = np.zeros(1 << bits, np.uint64), np.zeros(1 << bits, np.int32)
+        self.start, self.flat = np.zeros(1, np.int64), np.zeros(0, np.uint32)
+
+    def __len__(self) -> int:
+        return len(self.start) - 1
+
+    def find(self, h: np.ndarray) -> np.ndarray:
+        """Number of each piece, -1 for unknown ones."""
+        mask = np.uint64(len(self.keys) - 1)
+        slot, out = (h & mask).astype(np.int64), np.full(len(h), -1, np.int64)
+        open_ = np.arange(len(h))
+        while len(open_):
+            key = self.keys[slot[open_]]
+            hit = key == h[open_]
+            out[open_[hit]] = self.at[slot[open_[hit]]]
+            open_ = open_[~hit & (key != 0)]
+            slot[open_] = (slot[open_] + 1) & int(mask)
+        return out
+
+    def add(self, h: np.ndarray, ids: list[list[int]]) -> None:
+        """New pieces: distinct hashes that aren't in the table."""
+        n = len(self)
+        each = np.fromiter(map(len, ids), np.int64, len(ids))
+        self.start = np.concatenate([self.start, self.start[-1] + np.cumsum(each)])
+        self.flat = np.concatenate([self.flat, np.fromiter((i for x in ids for i in x), np.uint32, int(each.sum()))])
+        if len(self) * 3 > len(self.keys):
+            used = self.keys != 0
+            keys, at = self.keys[used], self.at[used]
+            size = 1 << int(len(self) * 4).bit_length()
+            self.keys, self.at = np.zeros(size, np.uint64), np.zeros(size, np.int32)
+            self._put(keys, at)
+        self._put(h, np.arange(n, n + len(h), dtype=np.int32))
+
+    def _put(self, h: np.ndarray, at: np.ndarray) -> None:
+        mask = len(self.keys) - 1
+        slot = (h & np.uint64(mask)).astype(np.int64)
+        while len(h):
+            free = self.keys[slot] == 0
+            self.keys[slot[free]] = h[free]
+            won = free & (self.keys[slot] == h)
+            self.at[slot[won]] = at[won]
+            h, at, slot = h[~won], at[~won], (slot[~won] + 1) & mask
+
+    def ids(self, numbers: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """All ids of the pieces in a row, and how many each has."""
+        first, each = self.start[numbers], self.start[numbers + 1] - self.start[numbers]
+        return self.flat[np.repeat(first - (np.cumsum(each) - each), each) + np.arange(int(each.sum()))], each
+
+
 class WordEncoder:
-    """The tokenizers library behind a memo of words.
+    """The tokenizers library behind a table of the pieces it has met.
 
-    The tokenizer never joins characters across white space, so the ids of a text are those of its words in a row.
+    Its pre-tokens never span white space, so a text's ids are those of its words in a row.  A word of ASCII and Latin-1
+    letters is parted further, into runs of letters and of anything else, and its ASCII letters count as small ones: no
+    pre-token spans those runs either, and the tokenizer makes letters small itself.  A word with an apostrophe (which
+    begins pre-tokens that go on with letters), with ``<|`` (special tokens) or with any other character stays whole.
+    Pieces are found with numpy; the library encodes each new one.
     """
 
     def __init__(self, definition: str, limit: int = MEMO):
@@ -75,107 +140,160 @@ class WordEncoder:
 
         self.tokenizer, self.limit = Tokenizer.from_str(definition), limit
         self.size = self.tokenizer.get_vocab_size(with_added_tokens=True)
-        self.young: dict[str, bytes] = {}
-        self.old: dict[str, bytes] = {}
-
-    def learn(self, words: set[str]) -> None:
-        if len(self.young) > self.limit:
-            self.old, self.young = self.young, {}
-        fresh = []
-        for w in words.difference(self.young):
-            if (ids := self.old.get(w)) is None:
-                fresh.append(w)
-            else:
-                self.young[w] = ids
-        for w, e in zip(fresh, self.tokenizer.encode_batch(fresh, add_special_tokens=False), strict=True):
-            self.young[w] = np.array(e.ids, "<u4").tobytes()
-
-    def word_groups(self, texts: list[str]) -> Iterator[list[list[str]]]:
-        """The words of each text, in groups of bounded size, a very long text alone; all are in the memo when a group comes."""
+        self.dtype = "<u2" if self.size <= 1 << 16 else "<u4"
+        self.table = IdTable()
+        self.powers: list[np.ndarray] = []
+
+    def _hashes(self, b: np.ndarray, start: np.ndarray, stop: np.ndarray) -> np.ndarray:
+        """Hash of each piece b[start:stop], wherever it stands."""
+        if not self.powers or len(self.powers[0]) < len(b) + 1:
+            n = len(b) + (len(b) >> 2) + 2
+            self.powers = []
+            for base in _BASES:
+                for step in (base, np.uint64(pow(int(base), -1, 1 << 64))):
+                    line = np.full(n, step, np.uint64)
+                    line[0] = 1
+                    self.powers.append(np.multiply.accumulate(line))
+        out = (stop - start).astype(np.uint64)
+        wide = b.astype(np.uint64) + np.uint64(1)
+        for k, join in enumerate(_JOIN):
+            up, down = self.powers[2 * k], self.powers[2 * k + 1]
+            total = np.zeros(len(b) + 1, np.uint64)
+            np.cumsum(wide * up[: len(b)], out=total[1:])
+            h = (total[stop] - total[start]) * down[start]
+            out = (out ^ (h ^ h >> np.uint64(31))) * join
+        return np.maximum(out ^ out >> np.uint64(29), np.uint64(1))
+
+    def _pieces(self, raw: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Bytes as they are encoded, and the ends of each piece."""
+        kind = _CLASS[raw]
+        odd = (raw == 0x27) | (raw >= 0xC0) & (raw != 0xC3)
+        odd[1:] |= (raw[:-1] == 0xC3) & ((raw[1:] == 0x97) | (raw[1:] == 0xB7)) | (raw[:-1] == 0x3C) & (raw[1:] == 0x7C)
+        gap = kind == _SPACE
+        word = np.cumsum(gap)
+        whole = np.zeros(int(word[-1]) + 1, bool)
+        whole[word[odd]] = True
+        whole = whole[word]
+        bytes_ = np.where(whole, raw, _LOWER[raw])
+        new = np.empty(len(raw), bool)
+        new[0] = True
+        new[1:] = gap[1:] | gap[:-1] | (kind[1:] != kind[:-1]) & ~whole[1:]
+        start = np.flatnonzero(new & ~gap)
+        edge = np.flatnonzero(np.append(new, True))
+        return bytes_, start, edge[np.searchsorted(edge, start, "right")]
+
+    def _segments(self, raw: np.ndarray) -> Iterator[tuple[int, int]]:
+        """Parts of a byte stream that end at white space, of about GROUP bytes; a longer word stays in one part."""
         s = 0
-        while s < len(texts):
-            e, chars = s, 0
-            while e < len(texts) and (e == s or chars + len(texts[e]) <= GROUP_CHARS):
-                chars, e = chars + len(texts[e]), e + 1
-            # only ASCII white space parts words here; whatever else the tokenizer takes for white space stays inside
-            found = [t.translate(_BLANK).split(" ") for t in texts[s:e]]
-            self.learn(set().union(*found))
-            yield found
+        while s < len(raw):
+            e = min(len(raw), s + GROUP)
+            while e < len(raw) and not len(cut := np.flatnonzero(_CLASS[raw[s:e]] == _SPACE)):
+                e = min(len(raw), e + GROUP)
+            e = e if e == len(raw) else s + int(cut[-1]) + 1
+            yield s, e
             s = e
 
-    def encode(self, texts: list[str]) -> Iterator[np.ndarray]:
-        get = self.young
-        for group in self.word_groups(texts):
-            get = self.young.__getitem__
-            for words in group:
-                yield np.frombuffer(b"".join(map(get, words)), "<u4")
-
-    def id_counts(self, texts: list[str]) -> np.ndarray:
-        """How often each id occurs in the texts."""
-        out = np.zeros(self.size, np.int64)
-        for group in self.word_groups(texts):
-            n: Counter[str] = Counter()
-            for words in group:
-                n.update(words)
-            ids = [self.young[w] for w in n]
-            each = np.fromiter((len(x) // 4 for x in ids), np.int64, len(ids))
-            out += np.bincount(np.frombuffer(b"".join(ids), "<u4"), np.repeat(np.fromiter(n.values(), np.float64, len(n)), each), self.size).astype(np.int64)
-        return out
+    def encode(self, texts: list[bytes]) -> Iterator[np.ndarray]:
+        """The ids of each UTF-8 text."""
+        if not texts:
+            return
+        raw = np.frombuffer(b" ".join(texts), np.uint8)
+        bounds = np.cumsum([len(t) + 1 for t in texts])
+        each, found = np.zeros(len(texts), np.int64), []
+        for s, e in self._segments(raw):
+            b, start, stop = self._pieces(raw[s:e])
+            if not len(start):
+                continue
+            h = self._hashes(b, start, stop)
+            if len(self.table) > self.limit:
+                self.table = IdTable()
+            at = self.table.find(h)
+            missing = np.flatnonzero(at < 0)
+            if len(missing):
+                fresh, first = np.unique(h[missing], return_index=True)
+                body, where = b.tobytes(), missing[first]
+                words = [body[i:j].decode("utf-8", "replace") for i, j in zip(start[where].tolist(), stop[where].tolist(), strict=True)]
+                self.table.add(fresh, [x.ids for x in self.tokenizer.encode_batch(words, add_special_tokens=False)])
+                at[missing] = self.table.find(h[missing])
+            ids, n = self.table.ids(at)
+            each += np.bincount(np.searchsorted(bounds, start + s, "right"), n, len(texts)).astype(np.int64)
+            found.append(ids)
+        ids = np.concatenate(found) if found else np.zeros(0, np.uint32)
+        stop = np.cumsum(each)
+        for i, j in zip((stop - each).tolist(), stop.tolist(), strict=True):
+            yield ids[i:j]
 
 
-_BLANK = {c: " " for c in (9, 10, 11, 12, 13)}
 _ENCODERS: dict[bytes, WordEncoder] = {}
 
 
 def shared_encoder(definition: str) -> WordEncoder:
+    """One encoder for each tokenizer and Python worker."""
     key = hashlib.sha256(definition.encode()).digest()
     if key not in _ENCODERS:
         _ENCODERS[key] = WordEncoder(definition)
     return _ENCODERS[key]
 
 
-def _texts(batch: pa.RecordBatch) -> list[str]:
-    return [(b or b"").decode("utf-8", "replace") for b in batch.column("text").cast(pa.binary()).to_pylist()]
+def tokenised(docs: DataFrame, definition: str, path: str) -> DataFrame:
+    """Writes and rereads doc_id and ids of every document in scan order, and in rows of their own ``counts``: how often each id occurs in a task's share."""
+    bits = np.dtype(shared_encoder(definition).dtype).itemsize * 8
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        encoder = shared_encoder(definition)
+        total, names = np.zeros(encoder.size, np.int64), ["doc_id", "ids", "counts"]
+        for batch in batches:
+            texts = [(b or b"") for b in batch.column("text").cast(pa.binary()).to_pylist()]
+            rows = []
+            for ids in encoder.encode(texts):
+                np.add.at(total, ids, 1)
+                rows.append(ids.astype(encoder.dtype).tobytes())
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(rows, pa.binary()), pa.nulls(len(rows), pa.binary())], names)
+        yield pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), pa.nulls(1, pa.binary()), pa.array([total.tobytes()], pa.binary())], names)
 
-def ranking(docs: DataFrame, definition: str, end_id: int = END_ID) -> np.ndarray:
+    rows = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, ids binary, counts binary")
+    rows.withColumn("bits", F.lit(bits)).write.option("compression", "zstd").parquet(path)
+    return docs.sparkSession.read.schema("doc_id long, ids binary, counts binary, bits int").parquet(path)
+
+
+def ranking(tokens: DataFrame, size: int, end_id: int = END_ID) -> np.ndarray:
     """Ids in order of falling frequency over the whole corpus, ties by id.  At most one number for each vocabulary entry reaches the driver."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = shared_encoder(definition)
-        total = np.zeros(encoder.size, np.int64)
+        total = np.zeros(size, np.int64)
         for batch in batches:
-            total += encoder.id_counts(_texts(batch))
-            total[end_id] += batch.num_rows
+            for c in batch.column("counts").to_pylist():
+                total += np.frombuffer(c, np.int64)
         some = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(some, pa.int32()), pa.array(total[some])], ["id", "n"])
 
-    size = shared_encoder(definition).size
-    rows = docs.select(F.col("text").cast("string")).mapInArrow(run, "id int, n long").groupBy("id").agg(F.sum("n").alias("n")).collect()
+    rows = tokens.select("counts").filter("counts IS NOT NULL").mapInArrow(run, "id int, n long").groupBy("id").agg(F.sum("n").alias("n")).collect()
     n = np.zeros(size, np.int64)
     n[[r.id for r in rows]] = [r.n for r in rows]
+    n[end_id] += tokens.filter("counts IS NULL").count()
     return np.argsort(-n, kind="stable").astype("<u4")
 
 
-def coded(docs: DataFrame, definition: str, by_rank: np.ndarray, bounds: np.ndarray, end_id: int = END_ID) -> DataFrame:
+def coded(tokens: DataFrame, by_rank: np.ndarray, bounds: np.ndarray, end_id: int = END_ID) -> DataFrame:
     """shard, doc_id, n_ids, control, data of every document; ``bounds``: the doc_ids at which a new shard begins."""
     rank_of = np.empty(len(by_rank), "<u4")
     rank_of[by_rank] = np.arange(len(by_rank))
     # a number for each vocabulary entry and each shard
-    sent = docs.sparkSession.sparkContext.broadcast((rank_of, bounds))
+    sent = tokens.sparkSession.sparkContext.broadcast((rank_of, bounds))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder, (ranks, edges) = shared_encoder(definition), sent.value
+        ranks, edges = sent.value
         for batch in batches:
             n, control, data = [], [], []
-            for ids in encoder.encode(_texts(batch)):
-                c, d = pack(ranks[np.append(ids, end_id)])
-                n.append(len(ids) + 1), control.append(c), data.append(d)
+            for ids, bits in zip(batch.column("ids").to_pylist(), batch.column("bits").to_pylist(), strict=True):
+                values = np.append(ranks[np.frombuffer(ids, f"<u{bits // 8}")], ranks[end_id])
+                c, d = pack(values)
+                n.append(len(values)), control.append(c), data.append(d)
             doc_id = batch.column("doc_id")
             shard = np.searchsorted(edges, doc_id.fill_null(np.iinfo(np.int64).min).to_numpy(zero_copy_only=False), "right")
             yield pa.RecordBatch.from_arrays([pa.array(shard, pa.int32()), doc_id, pa.array(n, pa.int32()), pa.array(control, pa.binary()), pa.array(data, pa.binary())], ["shard", "doc_id", "n_ids", "control", "data"])
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "shard int, doc_id long, n_ids int, control binary, data binary")
+    return tokens.filter("counts IS NULL").select("doc_id", "ids", "bits").mapInArrow(run, "shard int, doc_id long, n_ids int, control binary, data binary")
 
 
 def store(path: str) -> tuple[pafs.FileSystem, str]:
@@ -251,11 +369,14 @@ def write(docs: DataFrame, path: str, tokenizer: str | None = None, end_id: int
     from itemlattice import _tokenizer_assets
 
     definition = Path(tokenizer or _tokenizer_assets.path("word_bpe_49k.json")).read_text()
-    by_rank = ranking(docs, definition, end_id)
+    scratch = work_path(docs.sparkSession, "token-ids")
+    tokens = tokenised(docs, definition, scratch)
+    by_rank = ranking(tokens, shared_encoder(definition).size, end_id)
     n = docs.count()
     shards = max(1, -(-n // shard_docs))
     bounds = docs.select(F.col("doc_id").cast("long")).stat.approxQuantile("doc_id", [k / shards for k in range(1, shards)], 0.1 / shards) if shards > 1 else []
-    found = write_shards(coded(docs, definition, by_rank, np.unique(np.array(bounds, np.int64)), end_id), path).collect()
+    found = write_shards(coded(tokens, by_rank, np.unique(np.array(bounds, np.int64)), end_id), path).collect()
+    remove(docs.sparkSession, scratch)
     manifest, start = [], 0
     for r in sorted(found):
         manifest.append(r.asDict() | {"start": start})
