@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from itemlattice.llm.common import documents, text_or_empty
 
-RUN, LANES = 8, 20
+RUN, LANES = 4, 20
 PARAGRAPH = rf"\S+(?:[ \t]+\S+){{0,{RUN - 1}}}"
 MASK = (1 << 60) - 1
 BIT = 1 | 1 << 20 | 1 << 40
