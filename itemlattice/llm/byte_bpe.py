@@ -23,9 +23,10 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from itemlattice.llm.common import documents
+from itemlattice.functions.shipping import map_arrow
+from itemlattice.llm.common import documents, sliced
 
-MEMO, GROUP_CHARS = 300_000, 2_000_000
+MEMO, GROUP_CHARS = 120_000, 1_000_000
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -192,11 +193,11 @@ def _mapped(docs: DataFrame, vocabulary: str | None, pattern: str | None, schema
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         codec = shared_codec(sent.value, pattern, key)
-        for batch in batches:
+        for batch in sliced(batches):
             found = columns(codec, codec.encode_batch(as_texts(batch.column("text"))))
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *found.values()], ["doc_id", *found])
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, schema)
+    return map_arrow(docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")), run, schema)
 
 
 def encode(docs: DataFrame, vocabulary: str | None = None, pattern: str | None = None) -> DataFrame:

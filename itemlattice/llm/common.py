@@ -4,13 +4,18 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Iterable, Iterator
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: The white space that the operators' word and normalisation rules know.
 SPACES = " \t\n\u000b\f\r"
-WORD_PATTERN = r"[^\x20\x09-\x0D]+"
+#: Bytes of text that a Python worker takes up at once.
+SLICE_BYTES = 4 << 20
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -57,3 +62,14 @@ def word_count(col: Column) -> Column:
 def column_as(df: DataFrame, name: str, alias: str) -> Column:
     """Column ``name`` of ``df`` under another name, or null where it's missing."""
     return (F.col(f"`{name}`") if name in df.columns else F.lit(None)).alias(alias)
+
+
+def sliced(batches: Iterable[pa.RecordBatch], column: str = "text", limit: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
+    """The rows of ``batches`` in smaller batches of about ``limit`` bytes of ``column``, a longer value alone."""
+    for batch in batches:
+        ends = np.cumsum(pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False).astype(np.int64))
+        s = 0
+        while s < batch.num_rows:
+            e = max(s + 1, int(np.searchsorted(ends, (ends[s - 1] if s else 0) + limit, "right")))
+            yield batch.slice(s, e - s)
+            s = e

@@ -23,7 +23,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from itemlattice.llm.common import documents
+from itemlattice.functions.shipping import map_arrow
+from itemlattice.llm.common import documents, sliced
 
 DIMS, GRAMS = 1 << 13, (2, 3)
 PER_LANG, CENTROIDS, ROUNDS, SEED = 400, 4, 12, 11
@@ -119,12 +120,12 @@ def train(docs: DataFrame, per_lang: int = PER_LANG, centroids: int = CENTROIDS,
     few = F.broadcast(some.withColumn("place", rank).filter(F.col("place") <= per_lang).select("doc_id", F.col("lang").alias("known_lang")).distinct())
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in sliced(batches):
             rows = [np.minimum(counts(t or ""), 65535).astype("<u2").tobytes() for t in _texts(batch)]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("known_lang"), pa.array(rows, pa.binary())], ["doc_id", "known_lang", "grams"])
 
     taught = docs.select(F.col("doc_id").cast("long"), F.col("lang").alias("known_lang"), F.col("text").cast("string"))
-    rows = sorted(taught.join(few, ["doc_id", "known_lang"]).mapInArrow(run, "doc_id long, known_lang string, grams binary").collect())
+    rows = sorted(map_arrow(taught.join(few, ["doc_id", "known_lang"]), run, "doc_id long, known_lang string, grams binary").collect())
     grams = np.stack([np.frombuffer(r.grams, "<u2") for r in rows]) if rows else np.zeros((0, DIMS), np.uint16)
     return Centroids.fit([r.known_lang for r in rows], grams, centroids, max_distance)
 
@@ -134,11 +135,11 @@ def identify(docs: DataFrame, model: Centroids) -> DataFrame:
     sent = docs.sparkSession.sparkContext.broadcast(model)  # centroids x DIMS numbers
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in sliced(batches):
             names, scores = sent.value.predict(_texts(batch))
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(names, pa.string()), pa.array(scores)], ["doc_id", "lang_pred", "score"])
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, lang_pred string, score double")
+    return map_arrow(docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")), run, "doc_id long, lang_pred string, score double")
 
 
 def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -23,7 +23,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from itemlattice.llm.common import documents
+from itemlattice.functions.shipping import map_arrow
+from itemlattice.llm.common import documents, sliced
 
 SPAN, STEP, TAPS, FILTERS, HIDDEN = 192, 160, 5, 24, 16
 PER_CLASS, CHUNKS, STEPS, BATCH, RATE, SEED = 1500, 12, 1500, 32, 3e-3, 7
@@ -158,14 +159,14 @@ def training_sample(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLA
     picked = [known.filter(F.col("quality") == q).orderBy(F.xxhash64("doc_id"), "doc_id").limit(per_class) for q in (0, 1)]
 
     def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in sliced(batches):
             found = [cut(b or b"") for b in batch.column("text").cast(pa.binary()).to_pylist()]
             some = [x[np.unique(np.linspace(0, len(x) - 1, chunks).astype(int))].tobytes() if len(x) else b"" for x in found]
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("quality"), pa.array(some, pa.binary())], ["doc_id", "quality", "chunks"])
 
     # the picked ids are at most 2 per_class rows, whatever the input
     few = F.broadcast(picked[0].unionAll(picked[1]).select(F.col("doc_id").cast("long"), F.col("quality").cast("int")))
-    return docs.select(F.col("doc_id").cast("long"), "text").join(few, "doc_id").mapInArrow(spread, "doc_id long, quality int, chunks binary")
+    return map_arrow(docs.select(F.col("doc_id").cast("long"), "text").join(few, "doc_id"), spread, "doc_id long, quality int, chunks binary")
 
 
 def train(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS, chunks: int = CHUNKS) -> ByteCNN | Constant:
@@ -182,11 +183,11 @@ def score(docs: DataFrame, model: ByteCNN | Constant) -> DataFrame:
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in sliced(batches):
             found = sent.value.scores([b or b"" for b in batch.column("text").cast(pa.binary()).to_pylist()])
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("text_hash"), pa.array(found)], ["doc_id", "text_hash", "score"])
 
-    return docs.select(F.col("doc_id").cast("long"), F.xxhash64("text").alias("text_hash"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, text_hash long, score double")
+    return map_arrow(docs.select(F.col("doc_id").cast("long"), F.xxhash64("text").alias("text_hash"), F.col("text").cast("string")), run, "doc_id long, text_hash long, score double")
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
@@ -194,11 +195,11 @@ def keep_good(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD)
     sent = docs.sparkSession.sparkContext.broadcast(train(docs, labels))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in sliced(batches):
             found = sent.value.scores([b or b"" for b in batch.column("text").cast(pa.binary()).to_pylist()])
             yield batch.filter(pa.array(found >= threshold))
 
-    return docs.mapInArrow(run, docs.schema)
+    return map_arrow(docs, run, docs.schema)
 
 
 def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:

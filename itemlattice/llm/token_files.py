@@ -30,7 +30,8 @@ import pyarrow.fs as pafs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from itemlattice.llm.common import documents, remove, work_path
+from itemlattice.functions.shipping import map_arrow
+from itemlattice.llm.common import documents, remove, sliced, work_path
 
 MAGIC, END_ID = b"RANKTOK1", 1
 SHARD_DOCS, BLOCK_IDS, GROUP, MEMO = 4000, 1 << 18, 1 << 20, 1_500_000
@@ -242,7 +243,7 @@ def tokenised(docs: DataFrame, definition: str, path: str) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = shared_encoder(definition)
         total, names = np.zeros(encoder.size, np.int64), ["doc_id", "ids", "counts"]
-        for batch in batches:
+        for batch in sliced(batches):
             texts = [(b or b"") for b in batch.column("text").cast(pa.binary()).to_pylist()]
             rows = []
             for ids in encoder.encode(texts):
@@ -251,7 +252,7 @@ def tokenised(docs: DataFrame, definition: str, path: str) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(rows, pa.binary()), pa.nulls(len(rows), pa.binary())], names)
         yield pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), pa.nulls(1, pa.binary()), pa.array([total.tobytes()], pa.binary())], names)
 
-    rows = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, ids binary, counts binary")
+    rows = map_arrow(docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")), run, "doc_id long, ids binary, counts binary")
     rows.withColumn("bits", F.lit(bits)).write.option("compression", "zstd").parquet(path)
     return docs.sparkSession.read.schema("doc_id long, ids binary, counts binary, bits int").parquet(path)
 
@@ -267,7 +268,7 @@ def ranking(tokens: DataFrame, size: int, end_id: int = END_ID) -> np.ndarray:
         some = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(some, pa.int32()), pa.array(total[some])], ["id", "n"])
 
-    rows = tokens.select("counts").filter("counts IS NOT NULL").mapInArrow(run, "id int, n long").groupBy("id").agg(F.sum("n").alias("n")).collect()
+    rows = map_arrow(tokens.select("counts").filter("counts IS NOT NULL"), run, "id int, n long").groupBy("id").agg(F.sum("n").alias("n")).collect()
     n = np.zeros(size, np.int64)
     n[[r.id for r in rows]] = [r.n for r in rows]
     n[end_id] += tokens.filter("counts IS NULL").count()
@@ -293,7 +294,7 @@ def coded(tokens: DataFrame, by_rank: np.ndarray, bounds: np.ndarray, end_id: in
             shard = np.searchsorted(edges, doc_id.fill_null(np.iinfo(np.int64).min).to_numpy(zero_copy_only=False), "right")
             yield pa.RecordBatch.from_arrays([pa.array(shard, pa.int32()), doc_id, pa.array(n, pa.int32()), pa.array(control, pa.binary()), pa.array(data, pa.binary())], ["shard", "doc_id", "n_ids", "control", "data"])
 
-    return tokens.filter("counts IS NULL").select("doc_id", "ids", "bits").mapInArrow(run, "shard int, doc_id long, n_ids int, control binary, data binary")
+    return map_arrow(tokens.filter("counts IS NULL").select("doc_id", "ids", "bits"), run, "shard int, doc_id long, n_ids int, control binary, data binary")
 
 
 def store(path: str) -> tuple[pafs.FileSystem, str]:
@@ -358,7 +359,7 @@ def write_shards(rows: DataFrame, path: str) -> DataFrame:
             kinds = (pa.int32(), pa.string(), pa.int64(), pa.int64(), pa.int64())
             yield pa.RecordBatch.from_arrays([pa.array(v, k) for v, k in zip(zip(*done, strict=True), kinds, strict=True)], ["shard", "file", "docs", "ids", "bytes"])
 
-    return rows.repartition("shard").sortWithinPartitions("shard", "doc_id", "n_ids", "data").mapInArrow(run, "shard int, file string, docs long, ids long, bytes long")
+    return map_arrow(rows.repartition("shard").sortWithinPartitions("shard", "doc_id", "n_ids", "data"), run, "shard int, file string, docs long, ids long, bytes long")
 
 
 def write(docs: DataFrame, path: str, tokenizer: str | None = None, end_id: int = END_ID, shard_docs: int = SHARD_DOCS) -> list[dict]:
@@ -442,7 +443,7 @@ def _read(spark: SparkSession, path: str, columns: str, of) -> DataFrame:
                     yield pa.RecordBatch.from_arrays([pa.array(v, k) for v, k in zip(zip(*rows, strict=True), kinds, strict=True)], names)
 
     files = spark.createDataFrame([(m["file"], m["start"]) for m in manifest], "file string, start long")
-    return files.repartition(max(1, len(manifest))).mapInArrow(run, schema)
+    return map_arrow(files.repartition(max(1, len(manifest))), run, schema)
 
 
 def op3_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
