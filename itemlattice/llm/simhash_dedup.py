@@ -1,14 +1,15 @@
 """SimHash near-deduplication by tiled exact comparison.
 
-A fingerprint has 64 bits: a bit is 1 if it is set in over half of the hashes of the text's word shingles.  Distinct
-fingerprints are compared exactly, tile against tile, with exclusive-or and bit counts in numpy; a tile pair whose
-population counts differ by more than the radius is skipped unseen.
+A fingerprint has 64 bits, or 64 for each of several ``lanes``: a bit is 1 if it is set in over half of the hashes of
+the text's word shingles.  Distinct fingerprints are compared exactly, tile against tile, with exclusive-or and bit
+counts in numpy; a tile pair whose population counts differ by more than the radius is skipped unseen.
 
-Which tiles can meet.  Two fingerprints within ``radius`` bits agree on one of ``blocks`` > radius groups of bits, so
-each fingerprint is sent to one group for each of them, and only tiles of the same group are compared: all links are
-found, and the pairs looked at shrink by 2^(64/blocks) against comparing every tile with every other.  A group above
-``HOT`` fingerprints is dealt into parts that meet pairwise in tasks of their own.  Tiles give a spanning forest of
-their links, never all pairs.
+Which tiles can meet.  Each lane is parted into ``blocks`` groups of bits, a fingerprint is sent to one group of
+fingerprints for each of them, and only tiles of the same group are compared, so the pairs looked at shrink by
+2^(64/blocks) against comparing every tile with every other.  If there are more blocks than the radius, two fingerprints
+within it agree on one of them, and all links are found.  With a wider radius (``WIDE``) a pair is found if any block
+agrees, which is near certain for likely pairs and not for those at the edge.  A group above ``HOT`` fingerprints is
+dealt into parts that meet pairwise in tasks of their own.  Tiles give a spanning forest of their links, never all pairs.
 
 Defined results.  A null or empty text, or one of white space only, has fingerprint zero and is linked like any other.
 Null doc_ids take part; a component of nothing else has a null component_id.  Repeated rows come back once each.  An
@@ -25,44 +26,56 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from itemlattice.llm.common import documents, written
+from itemlattice.functions.shipping import map_arrow
+from itemlattice.llm.common import documents, sliced, written
 from itemlattice.llm.graph import components
 
 RADIUS, WORDS, SEED = 3, 3, 42
-TILE, HOT = 512, 4096
+#: Lanes and radius for near copies: five-word shingles shared to 0.8 or more differ in about 30 of 256 bits of three-word shingles.
+WIDE = {"lanes": 4, "radius": 40}
+BLOCKS, TILE, HOT = 4, 512, 4096
 LOWER = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
 CHUNK = 1 << 16
 
 
-def fingerprint(raw: bytes, words: int = WORDS) -> int:
-    """64-bit SimHash of a UTF-8 text."""
+def lane(hashes: np.ndarray, k: int) -> np.ndarray:
+    """The k-th hash of each shingle: the hash itself, or one made from it."""
+    if not k:
+        return hashes
+    x = (hashes ^ np.uint64(k * 0x9E3779B97F4A7C15 & (1 << 64) - 1)) * np.uint64(0xD6E8FEB86659FD93)
+    return (x ^ x >> np.uint64(32)) * np.uint64(0xD6E8FEB86659FD93)
+
+
+def fingerprint(raw: bytes, words: int = WORDS, lanes: int = 1) -> list[int]:
+    """SimHash of a UTF-8 text, 64 bits for each lane."""
     found = raw.translate(LOWER).split()
     if not found:
-        return 0
+        return [0] * lanes
     joined, digest = b" ".join(found), xxhash.xxh64_intdigest
-    if len(found) <= words:
-        return digest(joined, SEED)
     ends = np.cumsum(np.fromiter(map(len, found), np.int64, len(found)) + 1) - 1
     starts = np.concatenate([[0], ends[:-1] + 1])
-    n, counts = len(found) - words + 1, np.zeros(64, np.int64)
+    words = min(words, len(found))
+    n, counts = len(found) - words + 1, np.zeros((lanes, 64), np.int64)
     for s in range(0, n, CHUNK):
         e = min(n, s + CHUNK)
         spans = zip(starts[s:e].tolist(), ends[s + words - 1 : e + words - 1].tolist(), strict=True)
         hashes = np.fromiter((digest(joined[a:b], SEED) for a, b in spans), np.uint64, e - s)
-        counts += np.unpackbits(hashes.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(0, dtype=np.int64)
-    return int(np.packbits(2 * counts > n, bitorder="little").view(np.uint64)[0])
+        for k in range(lanes):
+            counts[k] += np.unpackbits(lane(hashes, k).view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(0, dtype=np.int64)
+    return np.packbits(2 * counts > n, axis=1, bitorder="little").view(np.uint64)[:, 0].tolist()
 
 
-def fingerprints(docs: DataFrame, words: int = WORDS) -> DataFrame:
-    """doc_id, text_hash (tells rows of one doc_id apart), fp as a signed long."""
+def fingerprints(docs: DataFrame, words: int = WORDS, lanes: int = 1) -> DataFrame:
+    """doc_id, text_hash (tells rows of one doc_id apart), fp (an array of signed longs, one a lane)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in sliced(batches):
             texts = batch.column("text").cast(pa.binary()).to_pylist()
-            values = np.fromiter((fingerprint(t or b"", words) for t in texts), np.uint64, len(texts)).view(np.int64)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("text_hash"), pa.array(values)], ["doc_id", "text_hash", "fp"])
+            values = np.array([fingerprint(t or b"", words, lanes) for t in texts], np.uint64).reshape(-1).view(np.int64)
+            fp = pa.ListArray.from_arrays(pa.array(np.arange(0, len(values) + 1, lanes, dtype=np.int32)), pa.array(values))
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("text_hash"), fp], ["doc_id", "text_hash", "fp"])
 
-    return docs.select(F.col("doc_id").cast("long"), F.xxhash64("text").alias("text_hash"), "text").mapInArrow(run, "doc_id long, text_hash long, fp long")
+    return map_arrow(docs.select(F.col("doc_id").cast("long"), F.xxhash64("text").alias("text_hash"), F.col("text").cast("string")), run, "doc_id long, text_hash long, fp array<bigint>")
 
 
 def spanning(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -81,74 +94,78 @@ def spanning(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return nodes[moved], nodes[label[moved]]
 
 
-def compare(x: np.ndarray, y: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
-    """Spanning links of all pairs of two tiles within the radius."""
-    i, j = np.nonzero(np.bitwise_count(x[:, None] ^ y[None, :]) <= radius)
-    apart = x[i] != y[j]
-    return spanning(x[i[apart]], y[j[apart]])
+def compare(a: tuple, b: tuple, radius: int) -> tuple[np.ndarray, np.ndarray]:
+    """Spanning links of all pairs of two tiles (.., nodes, lanes) within the radius."""
+    far = np.bitwise_count(a[3][0][:, None] ^ b[3][0][None, :])
+    for x, y in zip(a[3][1:], b[3][1:], strict=True):
+        far = far + np.bitwise_count(x[:, None] ^ y[None, :]).astype(np.uint16)
+    i, j = np.nonzero(far <= radius)
+    apart = a[2][i] != b[2][j]
+    return spanning(a[2][i[apart]], b[2][j[apart]])
 
 
-def tile_links(batches: Iterator[pa.RecordBatch], radius: int, tile: int) -> Iterator[pa.RecordBatch]:
-    """Rows (g, pop, fp) sorted by g and pop: tiles of the sorted run are compared with themselves and with the earlier tiles that reach into the same g."""
+def tile_links(batches: Iterator[pa.RecordBatch], radius: int, lanes: int, tile: int) -> Iterator[pa.RecordBatch]:
+    """Rows (g, pop, node, fp0, ..) sorted by g and pop: tiles of the sorted run are compared with themselves and with the earlier tiles that reach into the same g."""
     earlier: list[tuple] = []
     for batch in batches:
-        g, pop, fp = (batch.column(k).to_numpy() for k in ("g", "pop", "fp"))
-        fp, left, right = fp.view(np.uint64), [], []
-        for s in range(0, len(fp), tile):
-            now = (g[s : s + tile], pop[s : s + tile], fp[s : s + tile])
-            for old in earlier:
-                if old[0][-1] == now[0][0] and now[1][0] - old[1][-1] <= radius:
-                    a, b = compare(old[2], now[2], radius)
-                    left.append(a), right.append(b)
-            a, b = compare(now[2], now[2], radius)
-            left.append(a), right.append(b)
+        g, pop, node = (batch.column(k).to_numpy() for k in ("g", "pop", "node"))
+        fp, left, right = [batch.column(f"fp{k}").to_numpy().view(np.uint64) for k in range(lanes)], [], []
+        for s in range(0, len(node), tile):
+            now = (g[s : s + tile], pop[s : s + tile], node[s : s + tile], [x[s : s + tile] for x in fp])
+            near = [old for old in earlier if old[0][-1] == now[0][0] and now[1][0] - old[1][-1] <= radius]
+            for old in [*near, now]:
+                a, b = compare(old, now, radius)
+                left.append(a), right.append(b)
             earlier = [old for old in earlier if old[0][-1] == now[0][-1]] + [now]
         if left:
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(v).view(np.int64)) for v in (left, right)], ["a", "b"])
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(v)) for v in (left, right)], ["a", "b"])
+
 
+def node_id(lanes: int):
+    """One long that names a fingerprint."""
+    return F.element_at("fp", 1) if lanes == 1 else F.xxhash64("fp")
 
-def links(nodes: DataFrame, radius: int = RADIUS, blocks: int | None = None, tile: int = TILE, hot: int = HOT) -> DataFrame:
-    """Links (a, b) between distinct fingerprints ``fp`` that span every component of the relation "at most ``radius`` differing bits".
 
-    ``blocks`` above ``radius`` groups of bits are routed by; fewer and wider ones make fewer pairs meet.
-    """
-    blocks = blocks or radius + 1
+def links(nodes: DataFrame, radius: int = RADIUS, lanes: int = 1, blocks: int = BLOCKS, tile: int = TILE, hot: int = HOT) -> DataFrame:
+    """Links (a, b) between distinct fingerprints (node, fp) that span the components of "at most ``radius`` differing bits"."""
     edges = [round(64 * k / blocks) for k in range(blocks + 1)]
-    keys = [F.struct(F.lit(k).alias("block"), F.shiftrightunsigned("fp", a).bitwiseAND(F.lit((1 << (b - a)) - 1)).alias("bits")) for k, (a, b) in enumerate(zip(edges, edges[1:], strict=False))]
-    sent = nodes.select("fp", F.explode(F.array(*keys)).alias("k")).select("fp", "k.block", "k.bits")
+    keys = [F.struct(F.lit(n * blocks + k).alias("block"), F.shiftrightunsigned(F.element_at("fp", n + 1), a).bitwiseAND(F.lit((1 << (b - a)) - 1)).alias("bits")) for n in range(lanes) for k, (a, b) in enumerate(zip(edges, edges[1:], strict=False))]
+    each = [F.element_at("fp", n + 1).alias(f"fp{n}") for n in range(lanes)]
+    names = ["node", *(f"fp{n}" for n in range(lanes))]
+    sent = nodes.select("node", *each, F.explode(F.array(*keys)).alias("k")).select(*names, "k.block", "k.bits")
     large = sent.groupBy("block", "bits").count().filter(F.col("count") > hot).select("block", "bits", F.ceil(F.col("count") / hot).cast("int").alias("parts"))
     parts = F.coalesce("parts", F.lit(1))
-    dealt = sent.join(large, ["block", "bits"], "left").select("fp", "block", "bits", parts.alias("parts"), F.pmod(F.xxhash64("fp"), parts).cast("int").alias("own"))
-    met = dealt.select("fp", "block", "bits", "own", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("other"))
-    rows = met.select(F.xxhash64("block", "bits", F.least("own", "other"), F.greatest("own", "other")).alias("g"), F.bit_count("fp").cast("int").alias("pop"), "fp")
-    return rows.repartition("g").sortWithinPartitions("g", "pop", "fp").mapInArrow(lambda it: tile_links(it, radius, tile), "a long, b long")
+    dealt = sent.join(large, ["block", "bits"], "left").select(*names, "block", "bits", parts.alias("parts"), F.pmod(F.xxhash64("node"), parts).cast("int").alias("own"))
+    met = dealt.select(*names, "block", "bits", "own", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("other"))
+    pop = sum((F.bit_count(f"fp{n}") for n in range(1, lanes)), F.bit_count("fp0")).cast("int")
+    rows = met.select(F.xxhash64("block", "bits", F.least("own", "other"), F.greatest("own", "other")).alias("g"), pop.alias("pop"), *names)
+    return map_arrow(rows.repartition("g").sortWithinPartitions("g", "pop", "node"), lambda it: tile_links(it, radius, lanes, tile), "a long, b long")
 
 
-def near_dedup(docs: DataFrame, radius: int = RADIUS, words: int = WORDS) -> DataFrame:
+def near_dedup(docs: DataFrame, radius: int = RADIUS, words: int = WORDS, lanes: int = 1) -> DataFrame:
     """One row per document: doc_id, text_hash, fp, component_id (smallest doc_id reachable), and in ``keep_hash`` the text_hash of the row that stays."""
-    found = written(fingerprints(docs, words), "simhash")
+    found = written(fingerprints(docs, words, lanes).withColumn("node", node_id(lanes)), "simhash")
     first = F.min(F.struct(F.col("doc_id").isNull().alias("unnamed"), F.col("doc_id"), F.col("text_hash"))).alias("first")
-    nodes = written(found.groupBy("fp").agg(first), "simhash-nodes")
-    roots = components(links(nodes.select("fp"), radius)).select(F.col("node").alias("fp"), "root")
-    owned = nodes.join(roots, "fp", "left").select("fp", "first", F.coalesce("root", "fp").alias("root"))
-    owned = written(owned, "simhash-roots")
+    nodes = written(found.groupBy("node", "fp").agg(first), "simhash-nodes")
+    roots = components(links(nodes.select("node", "fp"), radius, lanes)).select("node", "root")
+    owned = written(nodes.select("node", "first").join(roots, "node", "left").select("node", "first", F.coalesce("root", "node").alias("root")), "simhash-roots")
     heads = owned.groupBy("root").agg(F.min("first").alias("head"))
-    heads = owned.select("fp", "root").join(heads, "root").select("fp", F.col("head.doc_id").alias("component_id"), F.col("head.text_hash").alias("keep_hash"))
-    return found.join(written(heads, "simhash-heads"), "fp").select("doc_id", "text_hash", "fp", "component_id", "keep_hash")
+    heads = owned.select("node", "root").join(heads, "root").select("node", F.col("head.doc_id").alias("component_id"), F.col("head.text_hash").alias("keep_hash"))
+    return found.join(written(heads, "simhash-heads"), "node").select("doc_id", "text_hash", "fp", "component_id", "keep_hash")
 
 
-def keep_one(docs: DataFrame, radius: int = RADIUS, words: int = WORDS) -> DataFrame:
-    """The rows of ``docs`` that stay, one for each component, with all their columns."""
+def keep_one(docs: DataFrame, radius: int = WIDE["radius"], words: int = WORDS, lanes: int = WIDE["lanes"]) -> DataFrame:
+    """The rows of ``docs`` that stay, one for each component of near copies, with all their columns."""
     def key(text_hash):
         return F.concat_ws(":", F.coalesce(F.col("doc_id").cast("string"), F.lit("-")), text_hash).alias("__key")
 
-    stay = near_dedup(docs, radius, words).filter(F.col("doc_id").eqNullSafe(F.col("component_id")) & (F.col("text_hash") == F.col("keep_hash")))
+    stay = near_dedup(docs, radius, words, lanes).filter(F.col("doc_id").eqNullSafe(F.col("component_id")) & (F.col("text_hash") == F.col("keep_hash")))
     keyed = docs.select(*(F.col(f"`{c}`") for c in docs.columns), key(F.xxhash64("text")))
     return keyed.join(stay.select(key(F.col("text_hash"))).distinct(), "__key", "left_semi").dropDuplicates(["__key"]).drop("__key")
 
 
 def op6_simhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return near_dedup(documents(spark, sf_dir)).select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
+    return near_dedup(documents(spark, sf_dir)).select("doc_id", F.lpad(F.lower(F.hex(F.element_at("fp", 1))), 16, "0").alias("fingerprint"), "component_id")
 
 
 QUERIES = {"op6_simhash_dedup": op6_simhash_dedup}
