@@ -25,8 +25,8 @@ def exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each near-duplicate group stays: SimHash over five-word shingles, the smallest doc_id."""
-    return simhash_dedup.keep_one(docs, words=5)
+    """One document of each near-duplicate group stays: SimHash of 256 bits, the smallest doc_id."""
+    return simhash_dedup.keep_one(docs)
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
