@@ -2,7 +2,7 @@
 
 Tier one: a minimal perfect hash over the vocabulary resolves, for a whole array of pre-tokens at once, those that are
 vocabulary entries.  Tier two: the others are merged with a heap of ranked neighbour pairs over linked byte segments,
-O(n log n) in the length of a pre-token.  A bounded two-generation memo keeps the pre-tokens that a worker has met.
+O(n log n) in the length of a pre-token.  A bounded table keeps the ids of the pre-tokens that a worker has met.
 
 Defined results.  Null text counts as empty and has no ids.  Special tokens in a text are ordinary text.  Bytes that
 are not UTF-8 count as U+FFFD.  Repeated rows come back once each; an empty table gives an empty result; only
@@ -25,8 +25,9 @@ from pyspark.sql import functions as F
 
 from itemlattice.functions.shipping import map_arrow
 from itemlattice.llm.common import documents, sliced
+from itemlattice.llm.piece_table import IdTable, PieceHasher
 
-MEMO, GROUP_CHARS = 120_000, 1_000_000
+MEMO, GROUP_CHARS = 1_000_000, 1_000_000
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -128,24 +129,17 @@ class Codec:
         self.slot_token, self.slot_id = [b""] * len(tokens), np.zeros(len(tokens), np.uint32)
         for s, t in zip(slots.tolist(), tokens, strict=True):
             self.slot_token[s], self.slot_id[s] = t, ranks[t]
-        self.by_id = {r: t for t, r in ranks.items()}
-        self.young: dict[str, bytes] = {}
-        self.old: dict[str, bytes] = {}
-
-    def _learn(self, pieces: set[str]) -> None:
-        """Puts the ids of ``pieces`` into the memo."""
-        if len(self.young) > self.limit:
-            self.old, self.young = self.young, {}
-        fresh = []
-        for p in pieces.difference(self.young):
-            if (ids := self.old.get(p)) is None:
-                fresh.append(p)
-            else:
-                self.young[p] = ids
-        raw = [p.encode() for p in fresh]
-        for p, b, s in zip(fresh, raw, self.table.find(raw).tolist(), strict=True):
-            whole = s >= 0 and self.slot_token[s] == b
-            self.young[p] = (self.slot_id[s] if whole else np.array(merge(b, self.ranks), "<u4")).tobytes()
+        self.by_id = [b""] * (max(ranks.values(), default=-1) + 1)
+        for t, r in ranks.items():
+            self.by_id[r] = t
+        self.known, self.hasher = IdTable(), PieceHasher()
+
+    def lookup(self, pieces: list[bytes]) -> list[list[int]]:
+        """Ids of each pre-token by the two tiers."""
+        out = []
+        for b, s in zip(pieces, self.table.find(pieces).tolist(), strict=True):
+            out.append([int(self.slot_id[s])] if s >= 0 and self.slot_token[s] == b else merge(b, self.ranks))
+        return out
 
     def encode_batch(self, texts: list[str]) -> Iterator[bytes]:
         """Ids of each text.  Texts are taken in groups of bounded size, a very long one alone."""
@@ -154,13 +148,29 @@ class Codec:
             e, chars = s, 0
             while e < len(texts) and (e == s or chars + len(texts[e]) <= GROUP_CHARS):
                 chars, e = chars + len(texts[e]), e + 1
-            found = [self.pattern.findall(t) for t in texts[s:e]]
-            self._learn(set().union(*found))
-            get = self.young.__getitem__
-            for pieces in found:
-                yield b"".join(map(get, pieces))
+            yield from self._encode_group(texts[s:e])
             s = e
 
+    def _encode_group(self, texts: list[str]) -> Iterator[bytes]:
+        found = [self.pattern.findall(t) for t in texts]
+        pieces = [p for x in found for p in x]
+        stop = np.cumsum(np.fromiter(map(len, pieces), np.int64, len(pieces)))
+        start = stop - np.diff(stop, prepend=0)
+        units = np.frombuffer("".join(pieces).encode("utf-32-le", "surrogatepass"), "<u4")
+        h = self.hasher.hashes(units, start, stop)
+        if len(self.known) > self.limit:
+            self.known = IdTable()
+        at = self.known.find(h)
+        missing = np.flatnonzero(at < 0)
+        if len(missing):
+            fresh, first = np.unique(h[missing], return_index=True)
+            self.known.add(fresh, self.lookup([pieces[k].encode("utf-8", "surrogatepass") for k in missing[first].tolist()]))
+            at[missing] = self.known.find(h[missing])
+        ids, each = self.known.ids(at)
+        ends = np.concatenate([[0], np.cumsum(each)])[np.cumsum([0, *map(len, found)])].tolist()
+        for i, j in zip(ends, ends[1:], strict=False):
+            yield ids[i:j].astype("<u4").tobytes()
+
     def encode(self, text: str) -> list[int]:
         return np.frombuffer(next(self.encode_batch([text])), "<u4").tolist()
 
