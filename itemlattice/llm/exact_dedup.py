@@ -87,7 +87,7 @@ def keep_first(docs: DataFrame, index: DigestIndex | None = None) -> DataFrame:
     """The rows of ``docs`` that stay, with all their columns."""
     stay = dedup(docs, index).filter("kept").select(row_key(F.col("doc_id"), F.col("digest")).alias("__key"))
     keyed = docs.withColumn("__key", row_key(F.col("doc_id"), F.unhex(F.sha2(normalised(F.col("text")), 256))))
-    return keyed.join(stay, "__key", "left_semi").dropDuplicates(["__key"]).drop("__key").select(docs.columns)
+    return keyed.join(stay, "__key", "left_semi").dropDuplicates(["__key"]).drop("__key")
 
 
 def row_key(doc_id: Column, digest: Column) -> Column:

@@ -192,14 +192,15 @@ def score(docs: DataFrame, model: ByteCNN | Constant) -> DataFrame:
 
 def keep_good(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """The rows of ``docs`` that score ``threshold`` or more, with all their columns.  Rows pass through the scoring tasks; nothing is shuffled."""
-    sent = docs.sparkSession.sparkContext.broadcast(train(docs, labels))
+    sent, at = docs.sparkSession.sparkContext.broadcast(train(docs, labels)), f"c{docs.columns.index('text')}"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in sliced(batches):
-            found = sent.value.scores([b or b"" for b in batch.column("text").cast(pa.binary()).to_pylist()])
+        for batch in sliced(batches, at):
+            found = sent.value.scores([b or b"" for b in batch.column(at).cast(pa.binary()).to_pylist()])
             yield batch.filter(pa.array(found >= threshold))
 
-    return map_arrow(docs, run, docs.schema)
+    plain = docs.toDF(*(f"c{k}" for k in range(len(docs.columns))))  # names with dots can't be handed to the workers
+    return map_arrow(plain, run, plain.schema).toDF(*docs.columns)
 
 
 def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
