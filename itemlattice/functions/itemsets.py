@@ -66,3 +66,17 @@ def k_subsets_udtf():
                 yield (list(found),)
 
     return udtf(KSubsets, returnType="subset: array<string>")
+
+
+def items_intersection():
+    """Aggregate function: the items that all arrays of a group share, in a Python worker; for groups that fit in memory."""
+    from pyspark.sql.functions import PandasUDFType, pandas_udf
+
+    @pandas_udf("array<int>", PandasUDFType.GROUPED_AGG)
+    def shared(sets):
+        left = None
+        for s in sets:
+            left = set(s) if left is None else left & set(s)
+        return sorted(int(i) for i in left or ())
+
+    return shared

@@ -40,7 +40,7 @@ def closed_each_level(context: Context, minsup: float | int | Threshold, *, coun
     found = None
     for level, record in zip(run.levels, run.records, strict=False):
         began = time.monotonic()
-        own = dedup(close(run.encoded, level.sets, level.kept * level.size))
+        own = dedup(close(run.encoded, level.sets, level.kept * level.size, level.kept))
         found = own if found is None else found.unionByName(own)
         record["seconds"] += time.monotonic() - began
     closed = found.dropDuplicates(["id"]) if found is not None else run.sets()
@@ -114,9 +114,8 @@ def maximal_bidirectional(context: Context, minsup: float | int | Threshold, max
     def count(sets: list[tuple]) -> dict[tuple, int]:
         if not sets:
             return {}
-        df = spark.createDataFrame([(k, list(s)) for k, s in enumerate(sets)], "id long, items array<int>")
-        got = {r.id: r.support for r in support.count(encoded, df, rows=sum(map(len, sets))).collect()}
-        return {s: got.get(k, 0) for k, s in enumerate(sets)}
+        got = support.count_local(encoded, sets)
+        return {s: got.get(s, 0) for s in sets}
 
     top, sure = {tuple(range(encoded.m))} if encoded.m else set(), {}
     level, size = [(i,) for i in range(encoded.m)], 1

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections import defaultdict
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -30,3 +32,25 @@ def subset_check(candidates: DataFrame, sets: DataFrame, size: int) -> DataFrame
     known = sets.select(F.col("id").alias("sub_id"), F.col("items").alias("known"), "support")
     met = parts.join(known, "sub_id").filter("sub = known").groupBy("id").agg(F.count(F.lit(1)).alias("met"), F.min("support").alias("least"))
     return candidates.join(met, "id", "left").withColumn("min_sub", F.when(F.col("met") == size + 1, F.col("least"))).select("id", "items", "min_sub")
+
+
+def propose(sets: dict[tuple[int, ...], int], limit: int) -> tuple[int, dict[tuple[int, ...], int]] | None:
+    """Both steps for sets of one size that the driver holds: how many unions there are, and those with all subsets, with ``min_sub``.
+
+    None if over ``limit`` unions would be made.
+    """
+    groups = defaultdict(list)
+    for s in sorted(sets):
+        groups[s[:-1]].append(s[-1])
+    joined = sum(len(x) * (len(x) - 1) // 2 for x in groups.values())
+    if joined > limit:
+        return None
+    found = {}
+    for prefix, last in groups.items():
+        for k, a in enumerate(last):
+            for b in last[k + 1 :]:
+                union = (*prefix, a, b)
+                supports = [sets.get(union[:i] + union[i + 1 :]) for i in range(len(union))]
+                if None not in supports:
+                    found[union] = min(supports)
+    return joined, found

@@ -11,22 +11,33 @@ from __future__ import annotations
 import time
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+import pyarrow as pa
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from itemlattice.operators import candidates as cand
 from itemlattice.operators import support
-from itemlattice.operators.closure import close, close_by_intersection, dedup
-from itemlattice.plans.context import Context, Encoded, Threshold
-from itemlattice.plans.storage import stored
+from itemlattice.operators.closure import close, close_by_aggregate, close_by_intersection, dedup
+from itemlattice.plans.context import LOCAL_SETS, Context, Encoded, Threshold
+from itemlattice.plans.storage import local_table, stored
+
+#: Unions of two sets that the driver may make for one level.
+UNIONS = 2_000_000
 
 
-@dataclass
 class Level:
-    size: int
-    sets: DataFrame
-    """(id, items, support)"""
-    kept: int
+    """Itemsets of one size: on the driver while there are at most ``LOCAL_SETS`` (``rows``: items to support), else a table."""
+
+    def __init__(self, spark: SparkSession, size: int, kept: int, rows: dict[tuple[int, ...], int] | None = None, table: DataFrame | None = None):
+        self.spark, self.size, self.kept, self.rows, self.table = spark, size, kept, rows, table
+
+    @property
+    def sets(self) -> DataFrame:
+        """(id, items, support)"""
+        if self.table is None:
+            columns = {"items": (map(list, self.rows), pa.list_(pa.int32())), "support": (self.rows.values(), pa.int64())}
+            self.table = local_table(self.spark, columns).select(F.xxhash64("items").alias("id"), "items", "support")
+        return self.table
 
 
 @dataclass
@@ -52,7 +63,11 @@ class Run:
 
     def sets(self, low: int = 1, high: int | None = None) -> DataFrame:
         """(id, items, support) of the levels with low <= size < high."""
-        found = [level.sets for level in self.levels if level.size >= low and (high is None or level.size < high)]
+        own = [level for level in self.levels if level.size >= low and (high is None or level.size < high)]
+        if own and all(level.rows is not None for level in own):
+            together = {k: v for level in own for k, v in level.rows.items()}
+            return Level(self.encoded.spark, 0, len(together), together).sets
+        found = [level.sets for level in own]
         out = self.encoded.spark.createDataFrame([], "id long, items array<int>, support long")
         for df in found:
             out = out.unionByName(df)
@@ -69,51 +84,77 @@ class Capped(RuntimeError):
 
 def first_level(encoded: Encoded, run: Run) -> Level:
     began = time.monotonic()
-    sets = encoded.items.select(F.xxhash64(F.array("item_id")).alias("id"), F.array("item_id").alias("items"), "support")
     run.note(1, began, candidates=encoded.distinct_items, after_subset_check=encoded.distinct_items, counted=encoded.distinct_items, frequent=encoded.m, kept=encoded.m)
-    return Level(1, sets, encoded.m)
+    if encoded.known is not None:
+        return Level(encoded.spark, 1, encoded.m, {(k,): n for k, (_, n) in enumerate(encoded.known)})
+    sets = encoded.items.select(F.xxhash64(F.array("item_id")).alias("id"), F.array("item_id").alias("items"), "support")
+    return Level(encoded.spark, 1, encoded.m, None, sets)
 
 
 def next_level(encoded: Encoded, level: Level, run: Run, counting: str, equal_support: bool, max_candidates: int | None) -> Level:
-    """One level up: join, subset check, one counting pass, both prunes.  Two writes; the driver sees only their counts."""
+    """One level up: join, subset check, one counting pass, both prunes.
+
+    Small levels are joined on the driver, so a level is one query over the data.  Large ones stay tables, and the driver
+    sees their counts only.
+    """
+    pairs = level.kept * (level.kept - 1) // 2
+    if level.size == 1 and max_candidates is not None and pairs > max_candidates:
+        raise Capped(f"{pairs} candidates of size 2")
+    if level.rows is not None and (proposed := cand.propose(level.rows, support.PAIR_LIMIT if level.size == 1 else UNIONS)) is not None:
+        return _next_local(encoded, level, run, proposed, counting, equal_support, max_candidates)
+    return _next_table(encoded, level, run, counting, equal_support, max_candidates)
+
+
+def _next_local(encoded: Encoded, level: Level, run: Run, proposed: tuple[int, dict], counting: str, equal_support: bool, max_candidates: int | None) -> Level:
+    began, size, (joined, least) = time.monotonic(), level.size + 1, proposed
+    n = {"candidates": joined, "after_subset_check": len(least)}
+    if max_candidates is not None and len(least) > max_candidates:
+        run.note(size, began, **n)
+        raise Capped(f"{len(least)} candidates of size {size}")
+    if not least:
+        run.note(size, began, **n)
+        return Level(encoded.spark, size, 0, {})
+    counted = support.count_local(encoded, list(least), counting)
+    frequent = {s: k for s, k in counted.items() if k >= encoded.min_count}
+    kept = {s: k for s, k in frequent.items() if not equal_support or k < least[s]}
+    return _noted(run, Level(encoded.spark, size, len(kept), kept), began, n, len(frequent), len(frequent) - len(kept))
+
+
+def _noted(run: Run, level: Level, began: float, n: dict, frequent: int, merged: int) -> Level:
+    run.note(level.size, began, **n, counted=n["after_subset_check"], frequent=frequent, merged=merged, kept=frequent - merged)
+    if merged and not run.merge_size:
+        run.merge_size = level.size
+    if level.rows is not None and level.kept > LOCAL_SETS:
+        return Level(level.spark, level.size, level.kept, None, stored(level.sets, "level"))
+    return level
+
+
+def _next_table(encoded: Encoded, level: Level, run: Run, counting: str, equal_support: bool, max_candidates: int | None) -> Level:
     began, size = time.monotonic(), level.size
     pairs = level.kept * (level.kept - 1) // 2
     if size == 1:
-        if max_candidates is not None and pairs > max_candidates:
-            raise Capped(f"{pairs} candidates of size 2")
         n = {"candidates": pairs, "after_subset_check": pairs}
-        if not pairs:
-            run.note(2, began)
-            return Level(2, level.sets.limit(0), 0)
         one = level.sets.select(F.element_at("items", 1).alias("item_id"), "support")
-        if pairs > support.PAIR_LIMIT:
-            counted = support.count_pairs(encoded)
-        else:
-            proposed = stored(cand.join_prefix(level.sets, 1), "candidates")
-            counted = proposed.join(support.count(encoded, proposed, counting, 2 * pairs), "id").select("items", "support")
-        least = counted.select("items", "support", F.element_at("items", 1).alias("item_id"))
-        least = least.join(one.withColumnRenamed("support", "s1"), "item_id").drop("item_id").withColumn("item_id", F.element_at("items", 2)).join(one.withColumnRenamed("support", "s2"), "item_id")
+        least = support.count_pairs(encoded).withColumn("item_id", F.element_at("items", 1)).join(one.withColumnRenamed("support", "s1"), "item_id")
+        least = least.withColumn("item_id", F.element_at("items", 2)).join(one.withColumnRenamed("support", "s2"), "item_id")
         judged = least.select(F.xxhash64("items").alias("id"), "items", "support", F.least("s1", "s2").alias("min_sub"))
     else:
         joined = cand.subset_check(cand.join_prefix(level.sets, size), level.sets, size)
-        all_, seen = stored(joined, "candidates", candidates=F.count(F.lit(1)), after_subset_check=F.count("min_sub"))
-        n = seen
-        if max_candidates is not None and seen["after_subset_check"] > max_candidates:
+        every, n = stored(joined, "candidates", candidates=F.count(F.lit(1)), after_subset_check=F.count("min_sub"))
+        if max_candidates is not None and n["after_subset_check"] > max_candidates:
             run.note(size + 1, began, **n)
-            raise Capped(f"{seen['after_subset_check']} candidates of size {size + 1}")
-        if not seen["after_subset_check"]:
+            raise Capped(f"{n['after_subset_check']} candidates of size {size + 1}")
+        if not n["after_subset_check"]:
             run.note(size + 1, began, **n)
-            return Level(size + 1, level.sets.limit(0), 0)
-        proposed = all_.filter("min_sub IS NOT NULL")
-        judged = proposed.join(support.count(encoded, proposed, counting, (size + 1) * seen["after_subset_check"]), "id").select("id", "items", "support", "min_sub")
+            return Level(encoded.spark, size + 1, 0, {})
+        proposed = every.filter("min_sub IS NOT NULL")
+        judged = proposed.join(support.count(encoded, proposed, counting, (size + 1) * n["after_subset_check"]), "id").select("id", "items", "support", "min_sub")
     frequent = judged.filter(F.col("support") >= encoded.min_count).withColumn("merged", F.col("support") == F.col("min_sub"))
     found, seen = stored(frequent, "level", frequent=F.count(F.lit(1)), merged=F.sum(F.col("merged").cast("long")))
     merged = seen["merged"] if equal_support else 0
-    run.note(size + 1, began, **n, counted=n["after_subset_check"], frequent=seen["frequent"], merged=merged, kept=seen["frequent"] - merged)
-    if merged and not run.merge_size:
-        run.merge_size = size + 1
-    kept = found.filter("NOT merged") if equal_support else found
-    return Level(size + 1, kept.select("id", "items", "support"), seen["frequent"] - merged)
+    kept = (found.filter("NOT merged") if equal_support else found).select("id", "items", "support")
+    rows = {tuple(r["items"]): r.support for r in kept.collect()} if seen["frequent"] - merged <= LOCAL_SETS else None
+    return _noted(run, Level(encoded.spark, size + 1, seen["frequent"] - merged, rows, kept), began, n, seen["frequent"], merged)
 
 
 def search(encoded: Encoded, name: str, counting: str = "auto", equal_support: bool = True, max_candidates: int | None = None, max_size: int | None = None) -> Run:
@@ -182,10 +223,10 @@ def mine_closed(
     as_they_are = run.sets(1, low).withColumn("closure", F.col("items"))
     need = sum(level.kept for level in run.levels if level.size >= low)
     if need:
-        sets = stored(run.sets(low), "to-close")
+        sets = run.sets(low)
         rows = sum(level.kept * level.size for level in run.levels if level.size >= low)
-        how = {"count": close, "intersection": close_by_intersection}[closing]
-        closed, seen = stored(how(encoded, sets, rows), "closed", n=F.count(F.lit(1)))
+        how = {"count": close, "intersection": close_by_intersection, "aggregate": close_by_aggregate}[closing]
+        closed, seen = stored(how(encoded, sets, rows, need), "closed", n=F.count(F.lit(1)))
         run.passes += 1
         run.records.append(dict.fromkeys(("candidates", "after_subset_check", "counted", "frequent", "merged"), 0) | {"kept": seen["n"], "run": name, "level": 0, "pass": run.passes, "seconds": time.monotonic() - began})
         run.records[-1] = {k: run.records[-1][k] for k in ("run", "level", "candidates", "after_subset_check", "counted", "frequent", "merged", "kept", "pass", "seconds")}

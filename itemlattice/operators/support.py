@@ -13,12 +13,14 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from itemlattice.functions.shipping import map_arrow
 from itemlattice.plans.context import Context, Encoded
+from itemlattice.plans.storage import local_table
 
 #: Rows of exploded candidates up to which they're broadcast (about 16 bytes each).
 BROADCAST_ROWS = 4_000_000
@@ -26,30 +28,39 @@ BROADCAST_ROWS = 4_000_000
 PAIR_LIMIT = 200_000
 
 
-def _exploded(candidates: DataFrame, rows: int | None) -> DataFrame:
+def exploded(candidates: DataFrame, rows: int | None) -> DataFrame:
+    """(id, size, item_id) of the candidates, broadcast if their items are known to be few."""
     parts = candidates.select("id", F.size("items").alias("size"), F.explode("items").alias("item_id"))
     return F.broadcast(parts) if rows is not None and rows <= BROADCAST_ROWS else parts
 
 
-def occurrences(encoded: Encoded, candidates: DataFrame, rows: int | None = None) -> DataFrame:
-    """(id, word, bits): the objects that carry all items of a candidate."""
-    both = encoded.words.join(_exploded(candidates, rows), "item_id")
+def local_parts(encoded: Encoded, sets: list[tuple[int, ...]]) -> DataFrame:
+    """The same of itemsets on the driver; the id is the place in the list."""
+    size = [len(s) for s in sets]
+    ids, sizes = (np.repeat(x, size) for x in (np.arange(len(sets)), np.array(size, np.int32)))
+    items = np.fromiter((i for s in sets for i in s), np.int32, len(ids))
+    return F.broadcast(local_table(encoded.spark, {"id": (ids, pa.int64()), "size": (sizes, pa.int32()), "item_id": (items, pa.int32())}))
+
+
+def occurrences(encoded: Encoded, parts: DataFrame) -> DataFrame:
+    """(id, word, bits): the objects that carry all items of a candidate.  Words lie together by bucket: nothing is exchanged."""
+    both = encoded.words.join(parts, "item_id")
     met = both.groupBy("word", "id").agg(F.bit_and("bits").alias("bits"), F.count(F.lit(1)).alias("parts"), F.first("size").alias("size"))
     return met.filter("parts = size AND bits <> 0").select("id", "word", "bits")
 
 
-def _words(encoded: Encoded, candidates: DataFrame, rows: int | None) -> DataFrame:
-    return occurrences(encoded, candidates, rows).groupBy("id").agg(F.sum(F.bit_count("bits")).cast("long").alias("support"))
+def _words(encoded: Encoded, parts: DataFrame) -> DataFrame:
+    return occurrences(encoded, parts).groupBy("id").agg(F.sum(F.bit_count("bits")).cast("long").alias("support"))
 
 
-def _bitmap(encoded: Encoded, candidates: DataFrame, rows: int | None) -> DataFrame:
-    both = encoded.bitmaps.join(_exploded(candidates, rows), "item_id")
+def _bitmap(encoded: Encoded, parts: DataFrame) -> DataFrame:
+    both = encoded.bitmaps.join(parts, "item_id")
     met = both.groupBy("bucket", "id").agg(F.bitmap_and_agg("bits").alias("bits"), F.count(F.lit(1)).alias("parts"), F.first("size").alias("size"))
     return met.filter("parts = size").groupBy("id").agg(F.sum(F.bitmap_count("bits")).alias("support"))
 
 
-def _relational(encoded: Encoded, candidates: DataFrame, rows: int | None) -> DataFrame:
-    met = encoded.cells.join(_exploded(candidates, rows), "item_id").groupBy("id", "pos").agg(F.count(F.lit(1)).alias("parts"), F.first("size").alias("size"))
+def _relational(encoded: Encoded, parts: DataFrame) -> DataFrame:
+    met = encoded.cells.join(parts, "item_id").groupBy("id", "pos").agg(F.count(F.lit(1)).alias("parts"), F.first("size").alias("size"))
     return met.filter("parts = size").groupBy("id").agg(F.count(F.lit(1)).alias("support"))
 
 
@@ -77,10 +88,8 @@ def contained(tree: dict, items: list[int]) -> Iterator[int]:
                     stack.append((below, at + 1))
 
 
-def _trie(encoded: Encoded, candidates: DataFrame, rows: int | None) -> DataFrame:
-    if rows is None or rows > BROADCAST_ROWS:
-        raise ValueError("the candidates are too many to broadcast as a prefix tree; use words or bitmap")
-    tree = encoded.spark.sparkContext.broadcast(prefix_tree([(r.id, r["items"]) for r in candidates.select("id", "items").collect()]))
+def _trie(encoded: Encoded, sets: list[tuple[int, list[int]]]) -> DataFrame:
+    tree = encoded.spark.sparkContext.broadcast(prefix_tree(sets))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         found: dict[int, int] = {}
@@ -103,7 +112,19 @@ def choose(encoded: Encoded) -> str:
 
 def count(encoded: Encoded, candidates: DataFrame, strategy: str = "auto", rows: int | None = None) -> DataFrame:
     """(id, support) of the candidates that occur at all.  rows: number of their items in total, if known."""
-    return STRATEGIES[choose(encoded) if strategy == "auto" else strategy](encoded, candidates, rows)
+    strategy = choose(encoded) if strategy == "auto" else strategy
+    if strategy != "trie":
+        return STRATEGIES[strategy](encoded, exploded(candidates, rows))
+    if rows is None or rows > BROADCAST_ROWS:
+        raise ValueError("the candidates are too many to broadcast as a prefix tree; use words or bitmap")
+    return _trie(encoded, [(r.id, r["items"]) for r in candidates.select("id", "items").collect()])
+
+
+def count_local(encoded: Encoded, sets: list[tuple[int, ...]], strategy: str = "auto") -> dict[tuple[int, ...], int]:
+    """Supports of itemsets on the driver, in one query over the data; those that never occur are left out."""
+    strategy = choose(encoded) if strategy == "auto" else strategy
+    found = _trie(encoded, [(k, list(s)) for k, s in enumerate(sets)]) if strategy == "trie" else STRATEGIES[strategy](encoded, local_parts(encoded, sets))
+    return {sets[r.id]: r.support for r in found.collect()}
 
 
 def count_pairs(encoded: Encoded) -> DataFrame:

@@ -6,12 +6,15 @@ import math
 from dataclasses import dataclass
 from functools import cached_property
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from itemlattice.plans.storage import bucketed, stored
+from itemlattice.plans.storage import bucketed, local_table, stored
 
 BUCKETS = 8
+#: Itemsets that the driver may hold; levels and dictionaries above it stay tables.
+LOCAL_SETS = 50_000
 
 
 @dataclass(frozen=True)
@@ -42,9 +45,19 @@ class Context:
         self.pairs, self.name = stored(tidy, f"{name}-pairs"), name
 
     @cached_property
+    def _positions(self) -> tuple[DataFrame, dict]:
+        objects = self.pairs.select("oid").distinct().repartitionByRange("oid").sortWithinPartitions("oid")
+        return stored(objects.withColumn("pos", F.monotonically_increasing_id()), "positions", n=F.count(F.lit(1)))
+
+    @property
+    def positions(self) -> DataFrame:
+        """(oid, pos): dense within the ranges that the objects were sorted in; stored, so a lost task can't number them anew."""
+        return self._positions[0]
+
+    @property
     def n(self) -> int:
         """Objects with at least one item."""
-        return self.pairs.select("oid").distinct().count()
+        return self._positions[1]["n"]
 
     @cached_property
     def item_supports(self) -> DataFrame:
@@ -57,29 +70,30 @@ class Context:
 class Encoded:
     """A context restricted to its frequent items, which get ids in lexicographic order.
 
-    A closure of a frequent itemset holds frequent items only, so nothing is lost.  Objects get positions that are dense
-    within the ranges they were sorted in; they're stored before use, so a lost task can't number them anew.
+    A closure of a frequent itemset holds frequent items only, so nothing is lost.
     """
 
     def __init__(self, context: Context, min_count: int):
         self.context, self.spark, self.n, self.min_count = context, context.spark, context.n, min_count
-        supports, seen = stored(context.item_supports, "item-supports", distinct_items=F.count(F.lit(1)))
+        often = F.col("support") >= min_count
+        supports, seen = stored(context.item_supports, "item-supports", distinct_items=F.count(F.lit(1)), m=F.count_if(often), ones=F.sum(F.when(often, F.col("support"))))
         self.distinct_items: int = seen["distinct_items"]
-        frequent = supports.filter(F.col("support") >= min_count)
-        # one row for each frequent item
-        numbered = frequent.select((F.row_number().over(Window.orderBy("item")) - 1).alias("item_id"), "item", "support")
-        self.items, seen = stored(numbered, "items", m=F.count(F.lit(1)), ones=F.sum("support"))
         self.m: int = seen["m"]
+        frequent = supports.filter(often)
+        #: (item, support) of the frequent items in order, if they're few enough for the driver.
+        self.known: list[tuple[str, int]] | None = sorted((r["item"], r["support"]) for r in frequent.collect()) if self.m <= LOCAL_SETS else None
+        if self.known is None:
+            self.items = stored(frequent.select((F.row_number().over(Window.orderBy("item")) - 1).alias("item_id"), "item", "support"), "items")
+        else:
+            self.items = local_table(self.spark, {"item_id": (range(self.m), pa.int32()), "item": ([i for i, _ in self.known], pa.string()), "support": ([n for _, n in self.known], pa.int64())})
         #: Share of the cells that are set, over frequent items.
         self.density = seen["ones"] / max(1, self.n * self.m)
 
     @cached_property
     def cells(self) -> DataFrame:
         """(pos, item_id): the pairs of frequent items."""
-        objects = self.context.pairs.select("oid").distinct().repartitionByRange("oid").sortWithinPartitions("oid")
-        places = stored(objects.withColumn("pos", F.monotonically_increasing_id()), "positions")
         known = self.context.pairs.join(F.broadcast(self.items) if self.m <= 1_000_000 else self.items, "item")
-        return stored(known.select("oid", "item_id").join(places, "oid").select("oid", "pos", "item_id"), "cells")
+        return stored(known.select("oid", "item_id").join(self.context.positions, "oid").select("oid", "pos", "item_id"), "cells")
 
     @cached_property
     def words(self) -> DataFrame:

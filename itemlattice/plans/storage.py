@@ -5,6 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
@@ -19,7 +20,19 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def new_path(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark)}/itemlattice/{name}-{uuid.uuid4().hex}"
+    """A new path in this application's part of the shared folder; every call gives another one."""
+    return f"{shared_dir(spark)}/itemlattice/{spark.sparkContext.applicationId}/{name}-{uuid.uuid4().hex}"
+
+
+def clear(spark: SparkSession) -> None:
+    """Deletes all that this application has stored: call it when its results have been used."""
+    remove(spark, f"{shared_dir(spark)}/itemlattice/{spark.sparkContext.applicationId}")
+
+
+def remove(spark: SparkSession, path: str) -> None:
+    """Deletes a folder through Hadoop's file system, whatever store it is in."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
 
 
 def stored(df: DataFrame, name: str, **measures) -> DataFrame | tuple[DataFrame, dict]:
@@ -39,3 +52,8 @@ def bucketed(df: DataFrame, name: str, key: str, buckets: int) -> DataFrame:
     path = new_path(df.sparkSession, name)
     df.repartition(buckets, F.col(key)).write.format("parquet").bucketBy(buckets, key).option("path", path).saveAsTable(table)
     return df.sparkSession.table(table)
+
+
+def local_table(spark: SparkSession, columns: dict) -> DataFrame:
+    """Columns of the driver, name: (values, Arrow type), as a table that needs no job to be read."""
+    return spark.createDataFrame(pa.table({k: pa.array(list(v), kind) for k, (v, kind) in columns.items()}))

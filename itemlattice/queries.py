@@ -400,7 +400,7 @@ def closed_singles(spark: SparkSession, sf_dir: str) -> Mined:
     context = Context(workloads.census20(spark, sf_dir), "census20")
     encoded = context.encode(0.025)
     run = search(encoded, "singles", max_size=1)
-    return Mined(run, run.sets(), close(encoded, run.sets(), encoded.m))
+    return Mined(run, run.sets(), close(encoded, run.sets(), encoded.m, encoded.m))
 
 
 # --- measures ---------------------------------------------------------------------------------------------------------

@@ -25,7 +25,7 @@ def test_miner_against_brute_force(spark, seed):
     assert top == {s for s in every if not any(set(s.split(",")) < set(t.split(",")) for t in every)}
 
 
-@pytest.mark.parametrize("options", [{"counting": s} for s in STRATEGIES] + [{"closure_skip": False}, {"equal_support": False}, {"closing": "intersection"}], ids=str)
+@pytest.mark.parametrize("options", [{"counting": s} for s in STRATEGIES] + [{"closure_skip": False}, {"equal_support": False}, {"closing": "intersection"}, {"closing": "aggregate"}], ids=str)
 def test_variants_agree(spark, options):
     objects = random_objects(8)
     assert rows(mine_closed(context(spark, objects), 2, **options).itemsets(), "itemset", "support") == closed(objects, 2)
