@@ -1,9 +1,7 @@
-"""Shared folder, written tables and column helpers of the training-data operators."""
+"""Written tables and column helpers of the training-data operators."""
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -12,37 +10,20 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from itemlattice.plans.storage import new_path as work_path
+from itemlattice.plans.storage import remove, stored
+
+__all__ = ["SLICE_BYTES", "SPACES", "documents", "remove", "sliced", "text_or_empty", "word_count", "work_path", "written"]
+
 #: The white space that the operators' word and normalisation rules know.
 SPACES = " \t\n\u000b\f\r"
 #: Bytes of text that a Python worker takes up at once.
 SLICE_BYTES = 4 << 20
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: ``spark.checkpoint.dir`` of the session, a fresh temporary one where it is unset (tests)."""
-    found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not found:
-        found = tempfile.mkdtemp(prefix="itemlattice-")
-        spark.sparkContext.setCheckpointDir(found)
-    return found if "://" in found else f"file://{found}"
-
-
-def work_path(spark: SparkSession, name: str) -> str:
-    """A new path under the shared folder; every call gives another one."""
-    return f"{shared_dir(spark).rstrip('/')}/itemlattice/{name}-{uuid.uuid4().hex}"
-
-
 def written(df: DataFrame, name: str) -> DataFrame:
     """``df`` as a Parquet table in the shared folder: cuts the lineage and outlives lost executors."""
-    path = work_path(df.sparkSession, name)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
-
-
-def remove(spark: SparkSession, path: str) -> None:
-    """Deletes a folder through Hadoop's file system, whatever store it is in."""
-    at = spark._jvm.org.apache.hadoop.fs.Path(path)
-    at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+    return stored(df, name)
 
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -59,11 +40,6 @@ def word_count(col: Column) -> Column:
     return F.regexp_count(col, F.lit(r"(?<![^\x20\x09-\x0D])[^\x20\x09-\x0D]")).cast("long")
 
 
-def column_as(df: DataFrame, name: str, alias: str) -> Column:
-    """Column ``name`` of ``df`` under another name, or null where it's missing."""
-    return (F.col(f"`{name}`") if name in df.columns else F.lit(None)).alias(alias)
-
-
 def sliced(batches: Iterable[pa.RecordBatch], column: str = "text", limit: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
     """The rows of ``batches`` in smaller batches of about ``limit`` bytes of ``column``, a longer value alone."""
     for batch in batches:
