@@ -12,6 +12,8 @@ TEXT = r"SELECT doc_id AS oid, unnest(list_distinct(regexp_extract_all(lower(tex
 RARE = f"SELECT oid, item FROM ({TEXT}) WHERE length(item) >= 8"
 TAGS = "SELECT page_id AS oid, unnest(list_distinct(regexp_extract_all(lower(html), '<([a-z0-9]+)', 1))) AS item FROM pages"
 SIGNS = "SELECT vec_id AS oid, 'd' || k AS item FROM (SELECT vec_id, unnest(embedding) AS value, generate_subscripts(embedding, 1) AS k FROM embeddings) WHERE value > 0.1"
+CONVERSATIONS = r"""SELECT conv_id AS oid, 'role=' || role AS item FROM conversations UNION ALL SELECT conv_id, 'turns=' || CAST(floor(turn / 4) AS BIGINT) FROM conversations
+UNION ALL SELECT conv_id, unnest(list_distinct(regexp_extract_all(lower(text), '\p{L}+'))) FROM conversations"""
 LATE = f"""
 SELECT * FROM (SELECT DISTINCT oid, item FROM ({BRAND}))
 UNION ALL SELECT oid, 'ZZ' FROM (SELECT DISTINCT oid, item FROM ({BRAND})) WHERE item IN ('Brand#1', 'Brand#10', 'Brand#11') GROUP BY oid HAVING count(*) = 3

@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from itemlattice.plans.storage import bucketed, local_table, stored
 
-BUCKETS = 8
+BUCKETS, BUCKET_ROWS = 8, 4_000_000
 #: Itemsets that the driver may hold; levels and dictionaries above it stay tables.
 LOCAL_SETS = 50_000
 
@@ -88,6 +88,8 @@ class Encoded:
             self.items = local_table(self.spark, {"item_id": (range(self.m), pa.int32()), "item": ([i for i, _ in self.known], pa.string()), "support": ([n for _, n in self.known], pa.int64())})
         #: Share of the cells that are set, over frequent items.
         self.density = seen["ones"] / max(1, self.n * self.m)
+        #: Buckets of the encoded tables: more with the rows that they can have.
+        self.buckets = max(BUCKETS, math.ceil(min(seen["ones"], self.m * self.n / 64) / BUCKET_ROWS))
 
     @cached_property
     def cells(self) -> DataFrame:
@@ -99,13 +101,13 @@ class Encoded:
     def words(self) -> DataFrame:
         """(item_id, word, bits): 64 positions to a word, words without objects left out; bucketed by word."""
         bit = F.expr("shiftleft(1L, CAST(pos & 63 AS INT))")
-        return bucketed(self.cells.groupBy("item_id", F.shiftright("pos", 6).alias("word")).agg(F.bit_or(bit).alias("bits")), "words", "word", BUCKETS)
+        return bucketed(self.cells.groupBy("item_id", F.shiftright("pos", 6).alias("word")).agg(F.bit_or(bit).alias("bits")), "words", "word", self.buckets)
 
     @cached_property
     def bitmaps(self) -> DataFrame:
         """(item_id, bucket, bits): 32,768 positions to a bitmap of 4 KB; bucketed by bucket."""
         bits = F.bitmap_construct_agg(F.bitmap_bit_position("pos"))
-        return bucketed(self.cells.groupBy("item_id", F.bitmap_bucket_number("pos").alias("bucket")).agg(bits.alias("bits")), "bitmaps", "bucket", BUCKETS)
+        return bucketed(self.cells.groupBy("item_id", F.bitmap_bucket_number("pos").alias("bucket")).agg(bits.alias("bits")), "bitmaps", "bucket", self.buckets)
 
     @cached_property
     def transactions(self) -> DataFrame:

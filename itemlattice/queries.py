@@ -176,7 +176,7 @@ def closed_tags(spark, sf_dir):
     return mined(spark, sf_dir, "html_tags", 1.0).itemsets()
 
 
-@query("closed_conversations")
+@query("closed_conversations", oracle.closed(oracle.CONVERSATIONS, 0.5))
 def closed_conversations(spark, sf_dir):
     return mined(spark, sf_dir, "conversation_words", 0.5).itemsets()
 
