@@ -25,8 +25,8 @@ def _ends(seen: DataFrame) -> DataFrame:
     return known.groupBy("id").agg(F.min(F.col("word") * 64 + F.col("lowest")).alias("first"), F.max(F.col("word") * 64 + F.col("second")).alias("last"))
 
 
-def close(encoded: Encoded, sets: DataFrame, rows: int | None = None, count: int | None = None) -> DataFrame:
-    """Adds ``closure`` to (id, items, support).  rows: items of all sets, count: sets, if known.
+def extra_items(encoded: Encoded, sets: DataFrame, rows: int | None = None, count: int | None = None) -> DataFrame:
+    """(id, item_id): the closures of (id, items, support); items of the sets themselves may be among them.  rows: items of all sets, count: sets, if known.
 
     An item is in the closure exactly if adding it keeps the support.  For few sets every item is counted with every set,
     where the words lie: only counts are exchanged.  For many, only items of the set's first and last object are tried.
@@ -45,8 +45,12 @@ def close(encoded: Encoded, sets: DataFrame, rows: int | None = None, count: int
         met = seen.join(extra, "id").join(encoded.words.withColumnRenamed("bits", "item_bits"), ["word", "item_id"])
     counted = met.groupBy("id", "item_id").agg(F.sum(F.expr("bit_count(bits & item_bits)")).alias("both"))
     supports = sets.select("id", "support")
-    kept = counted.join(F.broadcast(supports) if rows is not None and rows <= BROADCAST_ROWS else supports, "id").filter("both = support")
-    added = kept.groupBy("id").agg(F.collect_set("item_id").alias("added"))
+    return counted.join(F.broadcast(supports) if rows is not None and rows <= BROADCAST_ROWS else supports, "id").filter("both = support").select("id", "item_id")
+
+
+def close(encoded: Encoded, sets: DataFrame, rows: int | None = None, count: int | None = None) -> DataFrame:
+    """Adds ``closure`` to (id, items, support)."""
+    added = extra_items(encoded, sets, rows, count).groupBy("id").agg(F.collect_set("item_id").alias("added"))
     closure = F.array_sort(F.array_union("items", F.coalesce("added", F.expr("array()").cast("array<int>"))))
     return sets.join(added, "id", "left").select(*sets.columns, closure.alias("closure"))
 

@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 
 from itemlattice.operators import candidates as cand
 from itemlattice.operators import support
-from itemlattice.operators.closure import close, close_by_aggregate, close_by_intersection, dedup
+from itemlattice.operators.closure import close, close_by_aggregate, close_by_intersection, dedup, extra_items
 from itemlattice.plans.context import LOCAL_SETS, Context, Encoded, Threshold
 from itemlattice.plans.storage import local_table, stored
 
@@ -218,23 +218,38 @@ def mine_closed(
     encoded = context.encode(minsup)
     run = search(encoded, name, counting, equal_support, max_candidates)
     began = time.monotonic()
-    skip = closure_skip and equal_support
-    low = split_by_merge(run)[0] if skip else 1
-    as_they_are = run.sets(1, low).withColumn("closure", F.col("items"))
-    need = sum(level.kept for level in run.levels if level.size >= low)
+    low = split_by_merge(run)[0] if closure_skip and equal_support else 1
+    open_ = [level for level in run.levels if level.size >= low]
+    need, rows = sum(level.kept for level in open_), sum(level.kept * level.size for level in open_)
+    if closing == "count" and all(level.rows is not None for level in run.levels) and sum(level.kept for level in run.levels) <= LOCAL_SETS:
+        mined = _closed_local(run, low, need, rows)
+    else:
+        generators = run.sets(1, low).withColumn("closure", F.col("items"))
+        if need:
+            how = {"count": close, "intersection": close_by_intersection, "aggregate": close_by_aggregate}[closing]
+            generators = generators.unionByName(stored(how(encoded, run.sets(low), rows, need), "closed").select(generators.columns))
+        mined = Mined(run, stored(dedup(generators), "frequent-closed"), generators)
     if need:
-        sets = run.sets(low)
-        rows = sum(level.kept * level.size for level in run.levels if level.size >= low)
-        how = {"count": close, "intersection": close_by_intersection, "aggregate": close_by_aggregate}[closing]
-        closed, seen = stored(how(encoded, sets, rows, need), "closed", n=F.count(F.lit(1)))
         run.passes += 1
-        run.records.append(dict.fromkeys(("candidates", "after_subset_check", "counted", "frequent", "merged"), 0) | {"kept": seen["n"], "run": name, "level": 0, "pass": run.passes, "seconds": time.monotonic() - began})
-        run.records[-1] = {k: run.records[-1][k] for k in ("run", "level", "candidates", "after_subset_check", "counted", "frequent", "merged", "kept", "pass", "seconds")}
-        generators = as_they_are.unionByName(closed.select(as_they_are.columns))
-    else:
-        generators = as_they_are
-    distinct = stored(dedup(generators), "frequent-closed")
-    if include_bottom and not encoded.items.filter(F.col("support") == encoded.n).limit(1).count() and encoded.n:
-        bottom = encoded.spark.createDataFrame([(0, [], encoded.n)], "id long, items array<int>, support long")
-        distinct = distinct.unionByName(bottom.withColumn("id", F.xxhash64("items")))
-    return Mined(run, distinct, generators)
+        zero = dict.fromkeys(("candidates", "after_subset_check", "counted", "frequent", "merged"), 0)
+        run.records.append({"run": run.name, "level": 0, **zero, "kept": need, "pass": run.passes, "seconds": time.monotonic() - began})
+    if include_bottom and encoded.n and not encoded.items.filter(F.col("support") == encoded.n).limit(1).count():
+        bottom = local_table(encoded.spark, {"items": ([[]], pa.list_(pa.int32())), "support": ([encoded.n], pa.int64())})
+        mined.closed = mined.closed.unionByName(bottom.select(F.xxhash64("items").alias("id"), "items", "support"))
+    return mined
+
+
+def _closed_local(run: Run, low: int, need: int, rows: int) -> Mined:
+    """The closing pass for generators that the driver holds: one query gives what their closures add."""
+    encoded = run.encoded
+    every = [(s, n, level.size) for level in run.levels for s, n in level.rows.items()]
+    closures = {s: list(s) for s, _, _ in every}
+    if need:
+        asked = [(s, n) for s, n, size in every if size >= low]
+        columns = {"id": (range(need), pa.int64()), "items": ([list(s) for s, _ in asked], pa.list_(pa.int32())), "support": ([n for _, n in asked], pa.int64())}
+        for r in extra_items(encoded, local_table(encoded.spark, columns), rows, need).collect():
+            closures[asked[r.id][0]].append(r.item_id)
+    closures = {s: tuple(sorted(set(c))) for s, c in closures.items()}
+    generators = local_table(encoded.spark, {"items": ([list(s) for s, _, _ in every], pa.list_(pa.int32())), "support": ([n for _, n, _ in every], pa.int64()), "closure": ([list(closures[s]) for s, _, _ in every], pa.list_(pa.int32()))})
+    distinct = Level(encoded.spark, 0, 0, {closures[s]: n for s, n, _ in every}).sets
+    return Mined(run, distinct, generators.select(F.xxhash64("items").alias("id"), "items", "support", "closure"))
