@@ -149,9 +149,10 @@ def near_dedup(docs: DataFrame, radius: int = RADIUS, words: int = WORDS, lanes:
     nodes = written(found.groupBy("node", "fp").agg(first), "simhash-nodes")
     roots = components(links(nodes.select("node", "fp"), radius, lanes)).select("node", "root")
     owned = written(nodes.select("node", "first").join(roots, "node", "left").select("node", "first", F.coalesce("root", "node").alias("root")), "simhash-roots")
-    heads = owned.groupBy("root").agg(F.min("first").alias("head"))
-    heads = owned.select("node", "root").join(heads, "root").select("node", F.col("head.doc_id").alias("component_id"), F.col("head.text_hash").alias("keep_hash"))
-    return found.join(written(heads, "simhash-heads"), "node").select("doc_id", "text_hash", "fp", "component_id", "keep_hash")
+    # written first: both sides of the join are then plain tables, and a component of any size can be split
+    heads = written(owned.groupBy("root").agg(F.min("first").alias("head")), "simhash-heads")
+    names = owned.select("node", "root").join(heads, "root").select("node", F.col("head.doc_id").alias("component_id"), F.col("head.text_hash").alias("keep_hash"))
+    return found.join(written(names, "simhash-names"), "node").select("doc_id", "text_hash", "fp", "component_id", "keep_hash")
 
 
 def keep_one(docs: DataFrame, radius: int = WIDE["radius"], words: int = WORDS, lanes: int = WIDE["lanes"]) -> DataFrame:
