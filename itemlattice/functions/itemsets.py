@@ -14,7 +14,7 @@ def is_subset(a: Column, b: Column) -> Column:
 
 def proper_subsets(items: Column) -> Column:
     """All non-empty proper subsets of a sorted array, as an array of arrays; at most 30 items."""
-    masks = F.sequence(F.lit(1).cast("long"), F.shiftleft(F.lit(1).cast("long"), 0) * F.pow(F.lit(2.0), F.size(items)).cast("long") - 2)
+    masks = F.sequence(F.lit(1).cast("long"), F.pow(F.lit(2.0), F.size(items)).cast("long") - 2)
     within = lambda mask: F.filter(items, lambda x, i: F.floor(mask / F.pow(F.lit(2.0), i)).cast("long") % 2 == 1)
     return F.when(F.size(items) >= 2, F.transform(masks, within)).otherwise(F.expr("array()"))
 
@@ -38,9 +38,10 @@ def containment(small: DataFrame, big: DataFrame, strict: bool = True) -> DataFr
     keyed = small.join(rarest, "id").select(F.col("id").alias("small_id"), F.col("items").alias("a"), F.col("rarest.key").alias("key"))
     sizes = F.size("b") > F.size("a") if strict else F.size("b") >= F.size("a")
     found = keyed.join(parts, "key").filter(sizes & is_subset(F.col("a"), F.col("b"))).select("small_id", "big_id")
+    # the empty set, a row at most, lies in all others
     empty = small.filter(F.size("items") == 0).select(F.col("id").alias("small_id"))
     rest = big.filter(F.size("items") > 0) if strict else big
-    return found.unionByName(empty.join(F.broadcast(rest.select(F.col("id").alias("big_id")))) if strict else empty.join(rest.select(F.col("id").alias("big_id"))))
+    return found.unionByName(empty.join(rest.select(F.col("id").alias("big_id"))))
 
 
 def register(spark: SparkSession) -> None:

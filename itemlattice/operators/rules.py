@@ -57,7 +57,6 @@ def pseudo_closed(closed: DataFrame, n: int) -> DataFrame:
     Sizes go upwards; at each size a set falls if an accepted smaller one lies in it and its closure doesn't.  The empty
     set is one if some item is in all ``n`` objects.
     """
-    spark = closed.sparkSession
     sets = closures(frequent(closed).select("id", "items"), closed)
     open_ = stored(sets.filter("items <> closure").select("id", "items", F.col("closure_support").alias("support"), "closure"), "not-closed")
     bottom = closed.filter(F.col("support") == n).orderBy(F.size("items")).limit(1).select(F.xxhash64(F.expr("array()").cast("array<int>")).alias("id"), F.expr("array()").cast("array<int>").alias("items"), "support", F.col("items").alias("closure"))
@@ -68,7 +67,7 @@ def pseudo_closed(closed: DataFrame, n: int) -> DataFrame:
         broken = inside.join(accepted.select(F.col("id").alias("small_id"), F.col("closure").alias("c")), "small_id").join(own.select(F.col("id").alias("big_id"), "items"), "big_id")
         broken = broken.filter(~is_subset(F.col("c"), F.col("items"))).select(F.col("big_id").alias("id"))
         accepted = stored(accepted.unionByName(own.join(broken, "id", "left_anti")), "pseudo")
-    return accepted if accepted.columns else spark.createDataFrame([], accepted.schema)
+    return accepted
 
 
 def pseudo_closed_lectic(closed: list[tuple[frozenset, int]], n: int) -> list[tuple[frozenset, frozenset]]:
