@@ -141,6 +141,8 @@ class ByteCNN:
 
 
 class Constant:
+    """The model of a sample that doesn't hold both classes."""
+
     def __init__(self, score: float):
         self.score = score
 
