@@ -25,7 +25,7 @@ def exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each near-duplicate group stays: SimHash of 256 bits, the smallest doc_id."""
+    """One document of each near-duplicate group stays, the smallest doc_id: five-word shingles alike to 0.8, each pair confirmed on its sets."""
     return simhash_dedup.keep_one(docs)
 
 

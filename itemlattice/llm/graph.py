@@ -2,12 +2,29 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from itemlattice.llm.common import written
 
 
+def spanning(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs (node, smallest node of its component) of the graph with edges x-y, without the roots themselves."""
+    nodes, at = np.unique(np.concatenate([x, y]), return_inverse=True)
+    i, j, label = at[: len(x)], at[len(x) :], np.arange(len(nodes))
+    while True:
+        least, new = np.minimum(label[i], label[j]), label.copy()
+        np.minimum.at(new, i, least)
+        np.minimum.at(new, j, least)
+        new = new[new]
+        if (new == label).all():
+            break
+        label = new
+    moved = label != np.arange(len(nodes))
+    return nodes[moved], nodes[label[moved]]
+
+
 def _large_star(edges: DataFrame) -> DataFrame:
     """Every node hands its larger neighbours the smallest node it sees."""
     both = edges.select("a", "b").union(edges.select("b", "a")).toDF("u", "v")

@@ -1,0 +1,181 @@
+"""All pairs of texts whose sets of word shingles have a Jaccard similarity of ``least`` or more, without loss.
+
+A text is the set of the 64-bit hashes of its runs of ``words`` words.  Candidates are found by a rule that no such pair
+escapes, and each is confirmed on the two sets before it counts:
+
+* All shingles are put in one order, those common in a sample last.  Of two sets of sizes a and b with similarity t or
+  more, each has a shingle in its first a - ceil(t a) + 1 (b - ceil(t b) + 1) that both share, whatever the order is; so
+  only these are exchanged, and those of one text alone fall away.  The sample decides the cost, never the result.
+* A sketch has one bit for each of 512 remainders, flipped once a shingle.  Sketches of two sets differ in no more bits
+  than the sets in elements, and sets of similarity t differ in at most (a + b)(1 - t) / (1 + t): pairs beyond go unseen.
+
+Pairs are looked for twice.  First a spanning forest of the candidates is confirmed, which joins large groups; then all
+candidates that still lie in different components.  So a large group gives few rows and no link between components is missed.
+"""
+
+from __future__ import annotations
+
+from collections.abc import Iterator
+from math import ceil
+
+import numpy as np
+import pyarrow as pa
+import xxhash
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from itemlattice.functions.shipping import map_arrow
+from itemlattice.llm.common import sliced, written
+from itemlattice.llm.graph import components, spanning
+
+#: Similarity as a fraction, words of a shingle, longs of a sketch, rows of a key above which it's dealt into parts.
+LEAST, WORDS, LANES, HOT, SEED = (4, 5), 5, 8, 4096, 42
+#: One text in so many is sampled for the order; shingles as often in the sample come last, up to so many.
+SAMPLE, COMMON, LATE = 16, 4, 200_000
+LOWER = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
+SKETCH = [f"s{k}" for k in range(LANES)]
+
+
+def shingles(raw: bytes, words: int = WORDS) -> np.ndarray:
+    """Distinct hashes, sorted; a text of fewer words is one shingle, one without words has none."""
+    found = raw.translate(LOWER).split()
+    if not found:
+        return np.zeros(0, np.uint64)
+    joined, digest = b" ".join(found), xxhash.xxh64_intdigest
+    ends = np.cumsum(np.fromiter(map(len, found), np.int64, len(found)) + 1) - 1
+    starts = np.concatenate([[0], ends[:-1] + 1])
+    words = min(words, len(found))
+    n = len(found) - words + 1
+    return np.unique(np.fromiter((digest(joined[a:b], SEED) for a, b in zip(starts[:n].tolist(), ends[words - 1 :].tolist(), strict=True)), np.uint64, n))
+
+
+def sketch(hashes: np.ndarray) -> np.ndarray:
+    """The sketch's longs: bit k is 1 if an odd number of hashes has remainder k."""
+    odd = np.bincount((hashes % np.uint64(64 * LANES)).astype(np.int64), minlength=64 * LANES) & 1
+    return np.packbits(odd.astype(bool), bitorder="little").view(np.int64)
+
+
+def prefix(hashes: np.ndarray, late: np.ndarray, least: tuple[int, int] = LEAST) -> np.ndarray:
+    """The first shingles of a sorted set, common ones counted last, of which a similar set shares one."""
+    if not len(hashes):
+        return hashes
+    at = np.minimum(np.searchsorted(late, hashes), max(len(late) - 1, 0))
+    common = late[at] == hashes if len(late) else np.zeros(len(hashes), bool)
+    keep = len(hashes) - ceil(len(hashes) * least[0] / least[1] - 1e-9) + 1
+    return np.concatenate([hashes[~common], hashes[common]])[:keep]
+
+
+def lists(arrays: list[np.ndarray]) -> pa.ListArray:
+    ends = np.concatenate([[0], np.cumsum([len(a) for a in arrays])]).astype(np.int32)
+    return pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.zeros(0, np.uint64), *arrays]).view(np.int64)))
+
+
+def sets(docs: DataFrame, words: int) -> DataFrame:
+    """text_hash, hashes."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in sliced(batches):
+            found = [shingles(t or b"", words) for t in batch.column("text").cast(pa.binary()).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column("text_hash"), lists(found)], ["text_hash", "hashes"])
+
+    return map_arrow(docs.select("text_hash", "text"), run, "text_hash long, hashes array<long>")
+
+
+def sketched(docs: DataFrame, words: int, least: tuple[int, int], late: np.ndarray) -> DataFrame:
+    """doc_id, text_hash, node (names a set), n, the sketch, prefix."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in sliced(batches):
+            found = [shingles(t or b"", words) for t in batch.column("text").cast(pa.binary()).to_pylist()]
+            node = np.array([xxhash.xxh64_intdigest(h.tobytes()) for h in found], np.uint64).view(np.int64)
+            bits = np.array([sketch(h) for h in found], np.int64).reshape(-1, LANES)
+            columns = [pa.array(node), pa.array([len(h) for h in found], pa.int64()), *(pa.array(np.ascontiguousarray(bits[:, k])) for k in range(LANES))]
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("text_hash"), *columns, lists([prefix(h, late, least) for h in found])], ["doc_id", "text_hash", "node", "n", *SKETCH, "prefix"])
+
+    each = ", ".join(f"{s} long" for s in SKETCH)
+    return map_arrow(docs.select("doc_id", "text_hash", "text"), run, f"doc_id long, text_hash long, node long, n long, {each}, prefix array<long>")
+
+
+def near(g: np.ndarray, n: np.ndarray, root: np.ndarray, bits: list[np.ndarray], least: tuple[int, int]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Positions (i, j) of the candidates of sorted groups g: sizes and sketches allow the similarity, roots differ."""
+    up, down, i, d = least[0], least[1], np.arange(len(g)), 1
+    while True:
+        i = i[: np.searchsorted(i, len(g) - d)]
+        i = i[g[i] == g[i + d]]
+        if not len(i):
+            return
+        j = i + d
+        fits = (root[i] != root[j]) & (np.minimum(n[i], n[j]) * down >= np.maximum(n[i], n[j]) * up)
+        a, b = i[fits], j[fits]
+        far = sum(np.bitwise_count((x[a] ^ x[b]).view(np.uint64)).astype(np.int64) for x in bits)
+        close = far * (down + up) <= (n[a] + n[b]) * (down - up)
+        yield a[close], b[close]
+        d += 1
+
+
+def group_links(batches: Iterator[pa.RecordBatch], least: tuple[int, int], forest: bool) -> Iterator[pa.RecordBatch]:
+    """Candidates of rows (g, node, root, n, sketch) sorted by g; a group is held whole. With ``forest`` only links that span them."""
+
+    def links(t: pa.Table) -> pa.RecordBatch:
+        g, node, root, n, *bits = (t.column(c).to_numpy() for c in ("g", "node", "root", "n", *SKETCH))
+        found = [(node[i], node[j]) for i, j in near(g, n, root, bits, least)]
+        a, b = (np.concatenate([np.zeros(0, np.int64), *v]) for v in (zip(*found, strict=True) if found else ((), ())))
+        a, b = spanning(a, b) if forest and len(a) else np.unique([np.minimum(a, b), np.maximum(a, b)], axis=1)
+        return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
+
+    held: list[pa.RecordBatch] = []
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        g = batch.column("g").to_numpy()
+        start = int(np.searchsorted(g, g[-1]))  # the last group can go on in the next batch
+        if start:
+            yield links(pa.Table.from_batches([*held, batch.slice(0, start)]))
+            held = []
+        elif held and held[-1].column("g")[0] != batch.column("g")[0]:
+            yield links(pa.Table.from_batches(held))
+            held = []
+        held.append(batch.slice(start))
+    if held:
+        yield links(pa.Table.from_batches(held))
+
+
+def candidates(shared: DataFrame, least: tuple[int, int], hot: int, forest: bool) -> DataFrame:
+    """Distinct candidates (a, b) of rows (h, parts, node, root, n, sketch); keys above ``hot`` rows are dealt into parts that meet pairwise."""
+    names = ["node", "root", "n", *SKETCH]
+    met = shared.withColumn("own", F.pmod(F.xxhash64("node"), "parts")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    rows = met.select(F.xxhash64("h", F.least("own", "other"), F.greatest("own", "other")).alias("g"), *names)
+    return map_arrow(rows.repartition("g").sortWithinPartitions("g", "node"), lambda it: group_links(it, least, forest), "a long, b long").distinct()
+
+
+def confirmed(pairs: DataFrame, found: DataFrame, least: tuple[int, int]) -> DataFrame:
+    """The pairs whose sets (node, hashes) are as similar as asked."""
+    both = pairs.join(found.select(F.col("node").alias("a"), F.col("hashes").alias("x")), "a").join(found.select(F.col("node").alias("b"), F.col("hashes").alias("y")), "b")
+    shared, total = F.size(F.array_intersect("x", "y")), F.size("x") + F.size("y")
+    return both.filter(shared * (least[0] + least[1]) >= total * least[0]).select("a", "b")
+
+
+def groups(docs: DataFrame, words: int = WORDS, least: tuple[int, int] = LEAST, hot: int = HOT) -> DataFrame:
+    """doc_id, text_hash, node and root, the same for all rows that similar pairs connect; ``docs`` has doc_id and text."""
+    texts = docs.select(F.col("doc_id").cast("long"), F.xxhash64("text").alias("text_hash"), F.col("text").cast("string"))
+    sample = sets(texts.filter(F.pmod("text_hash", F.lit(SAMPLE)) == 0), words).select(F.explode("hashes").alias("h")).groupBy("h").count()
+    # the order may be any; this one keeps shingles of common passages from becoming keys
+    late = np.sort(np.array([r.h for r in sample.filter(F.col("count") >= COMMON).orderBy(F.desc("count"), "h").limit(LATE).collect()], np.int64).view(np.uint64))
+    rows = written(sketched(texts, words, least, late), "shingle-rows")
+    own = rows.groupBy("node").agg(F.min("text_hash").alias("text_hash"), F.first("n").alias("n"), *(F.first(s).alias(s) for s in SKETCH))
+    nodes = written(own, "shingle-nodes")
+    keys = rows.select("node", F.explode("prefix").alias("h")).distinct()
+    often = written(keys.groupBy("h").count().filter("count > 1").select("h", F.ceil(F.col("count") / hot).cast("int").alias("parts")), "shingle-often")
+    shared = written(keys.join(often, "h").join(nodes.drop("text_hash"), "node"), "shingle-keys")
+    first = written(candidates(shared.withColumn("root", F.col("node")), least, hot, True), "shingle-forest")
+    ends = first.select(F.col("a").alias("node")).union(first.select("b")).distinct()
+    wanted = written(nodes.join(ends, "node").select("node", "text_hash"), "shingle-wanted")
+    some = texts.join(wanted.select("text_hash"), "text_hash", "left_semi")
+    found = written(sets(some, words).dropDuplicates(["text_hash"]).join(wanted, "text_hash").select("node", "hashes"), "shingle-sets")
+    sure = written(confirmed(first, found, least), "shingle-links")
+    roots = written(components(sure), "shingle-roots")
+    apart = shared.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    more = confirmed(written(candidates(apart, least, hot, False), "shingle-apart"), found, least)
+    last = written(components(written(sure.union(more), "shingle-links")), "shingle-roots")
+    named = nodes.select("node").join(last, "node", "left").select("node", F.coalesce("root", "node").alias("root"))
+    return rows.select("doc_id", "text_hash", "node").join(named, "node")

@@ -7,8 +7,7 @@ counts in numpy; a tile pair whose population counts differ by more than the rad
 Which tiles can meet.  Each lane is parted into ``blocks`` groups of bits, a fingerprint is sent to one group of
 fingerprints for each of them, and only tiles of the same group are compared, so the pairs looked at shrink by
 2^(64/blocks) against comparing every tile with every other.  If there are more blocks than the radius, two fingerprints
-within it agree on one of them, and all links are found.  With a wider radius (``WIDE``) a pair is found if any block
-agrees, which is near certain for likely pairs and not for those at the edge.  A group above ``HOT`` fingerprints is
+within it agree on one of them, and all links are found; a wider radius needs more blocks.  A group above ``HOT`` fingerprints is
 dealt into parts that meet pairwise in tasks of their own.  Tiles give a spanning forest of their links, never all pairs.
 
 Defined results.  A null or empty text, or one of white space only, has fingerprint zero and is linked like any other.
@@ -27,12 +26,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from itemlattice.functions.shipping import map_arrow
+from itemlattice.llm import shingle_join
 from itemlattice.llm.common import documents, sliced, written
-from itemlattice.llm.graph import components
+from itemlattice.llm.graph import components, spanning
 
 RADIUS, WORDS, SEED = 3, 3, 42
-#: Lanes and radius for near copies: five-word shingles shared to 0.8 or more differ in about 30 of 256 bits of three-word shingles.
-WIDE = {"lanes": 4, "radius": 40}
 BLOCKS, TILE, HOT = 4, 512, 4096
 LOWER = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
 CHUNK = 1 << 16
@@ -78,22 +76,6 @@ def fingerprints(docs: DataFrame, words: int = WORDS, lanes: int = 1) -> DataFra
     return map_arrow(docs.select(F.col("doc_id").cast("long"), F.xxhash64("text").alias("text_hash"), F.col("text").cast("string")), run, "doc_id long, text_hash long, fp array<bigint>")
 
 
-def spanning(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Pairs (node, smallest node of its component) of the graph with edges x-y, without the roots themselves."""
-    nodes, at = np.unique(np.concatenate([x, y]), return_inverse=True)
-    i, j, label = at[: len(x)], at[len(x) :], np.arange(len(nodes))
-    while True:
-        least, new = np.minimum(label[i], label[j]), label.copy()
-        np.minimum.at(new, i, least)
-        np.minimum.at(new, j, least)
-        new = new[new]
-        if (new == label).all():
-            break
-        label = new
-    moved = label != np.arange(len(nodes))
-    return nodes[moved], nodes[label[moved]]
-
-
 def compare(a: tuple, b: tuple, radius: int) -> tuple[np.ndarray, np.ndarray]:
     """Spanning links of all pairs of two tiles (.., nodes, lanes) within the radius."""
     far = np.bitwise_count(a[3][0][:, None] ^ b[3][0][None, :])
@@ -155,12 +137,13 @@ def near_dedup(docs: DataFrame, radius: int = RADIUS, words: int = WORDS, lanes:
     return found.join(written(names, "simhash-names"), "node").select("doc_id", "text_hash", "fp", "component_id", "keep_hash")
 
 
-def keep_one(docs: DataFrame, radius: int = WIDE["radius"], words: int = WORDS, lanes: int = WIDE["lanes"]) -> DataFrame:
-    """The rows of ``docs`` that stay, one for each component of near copies, with all their columns."""
+def keep_one(docs: DataFrame, words: int = shingle_join.WORDS, least: tuple[int, int] = shingle_join.LEAST) -> DataFrame:
+    """The rows of ``docs`` that stay, one for each component of pairs whose ``words``-word shingles are alike to ``least``, with all their columns."""
     def key(text_hash):
         return F.concat_ws(":", F.coalesce(F.col("doc_id").cast("string"), F.lit("-")), text_hash).alias("__key")
 
-    stay = near_dedup(docs, radius, words, lanes).filter(F.col("doc_id").eqNullSafe(F.col("component_id")) & (F.col("text_hash") == F.col("keep_hash")))
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("unnamed"), F.col("doc_id"), F.col("text_hash"))).alias("first")
+    stay = written(shingle_join.groups(docs, words, least).groupBy("root").agg(first).select("first.doc_id", "first.text_hash"), "near-kept")
     keyed = docs.select(*(F.col(f"`{c}`") for c in docs.columns), key(F.xxhash64("text")))
     return keyed.join(stay.select(key(F.col("text_hash"))).distinct(), "__key", "left_semi").dropDuplicates(["__key"]).drop("__key")
 

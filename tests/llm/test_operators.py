@@ -14,7 +14,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from itemlattice.llm import byte_bpe, chat_format, exact_dedup, language_id, multiset_hash, quality_cnn, shard_store, simhash_dedup, source_mix, token_files
+from itemlattice.llm import byte_bpe, chat_format, exact_dedup, language_id, multiset_hash, quality_cnn, shard_store, shingle_join, simhash_dedup, source_mix, token_files
 from itemlattice.llm.graph import components
 from tests.llm.data import awkward, empty, rows, words
 
@@ -426,3 +426,63 @@ def test_language(spark):
     nothing = language_id.train(docs.filter("lang IS NULL"))
     assert {r.lang_pred for r in language_id.identify(docs, nothing).collect()} == {"und"}
     assert language_id.identify(empty(spark), model).count() == 0
+
+
+# --- near copies of the pipeline
+
+
+def five_words(t: str) -> set:
+    w = t.lower().split()
+    return {tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))} if w else set()
+
+
+def jaccard(a: str, b: str) -> float:
+    x, y = five_words(a), five_words(b)
+    return len(x & y) / len(x | y) if x | y else 1.0
+
+
+def altered(seed: int, text: str, at_least: float, block: bool) -> str:
+    """``text`` with as many changed words, in one passage or scattered, as leave five-word similarity ``at_least``."""
+    r, w = random.Random(seed), text.split()
+    first = 10 if len(w) > 100 else 0  # in a short text only words at an end change few shingles
+    order = list(range(first, len(w))) if block or not first else r.sample(range(len(w)), len(w))
+    best = text
+    for k, p in enumerate(order):
+        w[p] = f"new{seed}x{k}"
+        if jaccard(text, " ".join(w)) < at_least:
+            return best
+        best = " ".join(w)
+    return best
+
+
+def kept_by_brute_force(docs: list[tuple[int, str]]) -> set:
+    label = {d: d for d, _ in docs}
+    pairs = [(a, b) for k, (a, s) in enumerate(docs) for b, t in docs[:k] if jaccard(s, t) >= 0.8]
+    while new := [(a, b) for a, b in pairs if label[a] != label[b]]:
+        for a, b in new:
+            label[a] = label[b] = min(label[a], label[b])
+    return {d for d, root in label.items() if d == root}
+
+
+def test_near_copies_are_all_found(spark):
+    """Isolated pairs at five-word similarity 0.8 to 0.9, changed in one passage or in scattered words; short texts too."""
+    docs = []
+    for k, (least, block, n) in enumerate([(s, b, n) for s in (0.8, 0.82, 0.85, 0.9) for b in (True, False) for n in (40, 120, 300, 300, 700)]):
+        base = words(1000 + k, n)
+        docs += [(2 * k, base), (2 * k + 1, altered(k, base, least, block))]
+    assert sum(0.8 <= jaccard(docs[k][1], docs[k + 1][1]) < 1 for k in range(0, len(docs), 2)) == len(docs) // 2
+    kept = {r.doc_id for r in simhash_dedup.keep_one(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    assert kept == kept_by_brute_force(docs) == set(range(0, len(docs), 2))
+
+
+def test_hot_keys_of_near_copies(spark):
+    """Keys dealt into parts, and chains of links that a first forest misses, give the components of brute force."""
+    base, docs = words(7, 120).split(), []
+    for k in range(60):
+        r = random.Random(k)
+        docs.append((k, " ".join(base[r.randint(0, 22) :] + words(k, r.randint(0, 8)).split())))
+    frame = spark.createDataFrame(docs, "doc_id long, text string")
+    groups = {}
+    for r in shingle_join.groups(frame, hot=7).collect():
+        groups.setdefault(r.root, set()).add(r.doc_id)
+    assert {min(g) for g in groups.values()} == kept_by_brute_force(docs)
