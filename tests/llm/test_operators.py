@@ -475,6 +475,20 @@ def test_near_copies_are_all_found(spark):
     assert kept == kept_by_brute_force(docs) == set(range(0, len(docs), 2))
 
 
+def test_texts_below_the_similarity_stay(spark):
+    """Pairs just below 0.8, and texts that share a line repeated many times or a common passage, are no copies."""
+    docs = []
+    for k, (least, block) in enumerate([(s, b) for s in (0.65, 0.7, 0.75) for b in (True, False)] * 5):
+        base = words(2000 + k, 300)
+        docs += [(2 * k, base), (2 * k + 1, altered(k, base, least, block))]
+    assert all(0.6 < jaccard(docs[k][1], docs[k + 1][1]) < 0.8 for k in range(0, len(docs), 2))
+    line, passage = words(1, 6), words(2, 60)
+    docs += [(1000 + k, "\n".join([words(3000 + k, 30), *[line] * 60])) for k in range(10)]
+    docs += [(2000 + k, words(4000 + k, 40) + " " + passage) for k in range(100)]
+    kept = {r.doc_id for r in simhash_dedup.keep_one(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    assert kept == kept_by_brute_force(docs) == {d for d, _ in docs}
+
+
 def test_hot_keys_of_near_copies(spark):
     """Keys dealt into parts, and chains of links that a first forest misses, give the components of brute force."""
     base, docs = words(7, 120).split(), []
