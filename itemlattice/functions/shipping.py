@@ -9,6 +9,8 @@ from pathlib import Path
 from pyspark.sql import DataFrame, SparkSession
 
 _SHIPPED: set[str] = set()
+#: Bytes of rows that Spark sends to a Python worker at once; its own default keeps 64 MB for each task in both processes.
+_BATCH, BATCH_BYTES = "spark.sql.execution.arrow.maxBytesPerBatch", 4 << 20
 
 
 def ship(spark: SparkSession) -> None:
@@ -26,6 +28,10 @@ def ship(spark: SparkSession) -> None:
 
 
 def map_arrow(df: DataFrame, function, schema) -> DataFrame:
-    """``mapInArrow`` with the package at hand in the workers."""
-    ship(df.sparkSession)
+    """``mapInArrow`` with the package at hand in the workers, and rows sent by their bytes: one row at least."""
+    spark = df.sparkSession
+    ship(spark)
+    now = (spark.conf.get(_BATCH, None) or "").removesuffix("b")
+    if not now.isdigit() or not 0 < int(now) <= BATCH_BYTES:
+        spark.conf.set(_BATCH, str(BATCH_BYTES))
     return df.mapInArrow(function, schema)
