@@ -10,7 +10,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from itemlattice.llm import byte_bpe, exact_dedup, quality_cnn, simhash_dedup, source_mix
+from itemlattice.llm import byte_bpe, exact_dedup, near_copies as simhash, quality_cnn, source_mix
 from itemlattice.llm.common import written
 
 
@@ -25,8 +25,8 @@ def exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each near-duplicate group stays, the smallest doc_id: five-word shingles alike to 0.8, each pair confirmed on its sets."""
-    return simhash_dedup.keep_one(docs)
+    """One document of each near-duplicate group stays, the smallest doc_id: SimHash fingerprints of five-word shingles, each pair confirmed to be alike to 0.8."""
+    return simhash.keep_one(docs)
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -1,39 +1,62 @@
-"""All pairs of texts whose sets of word shingles have a Jaccard similarity of ``least`` or more, without loss.
-
-A text is the set of the 64-bit hashes of its runs of ``words`` words.  Candidates are found by a rule that no such pair
-escapes, and each is confirmed on the two sets before it counts:
-
-* All shingles are put in one order, those common in a sample last.  Of two sets of sizes a and b with similarity t or
-  more, each has a shingle in its first a - ceil(t a) + 1 (b - ceil(t b) + 1) that both share, whatever the order is; so
-  only these are exchanged, and those of one text alone fall away.  The sample decides the cost, never the result.
-* A sketch has one bit for each of 512 remainders, flipped once a shingle.  Sketches of two sets differ in no more bits
-  than the sets in elements, and sets of similarity t differ in at most (a + b)(1 - t) / (1 + t): pairs beyond go unseen.
-
-Pairs are looked for twice.  First a spanning forest of the candidates is confirmed, which joins large groups; then all
-candidates that still lie in different components.  So a large group gives few rows and no link between components is missed.
+"""SimHash near-dedup with confirmed pairs: one document for each group of texts alike to ``least`` or more.
+
+A text is the set of the 64-bit hashes of its runs of ``words`` words; two texts are alike if their sets' Jaccard
+similarity is ``least`` or more.  Each set has a SimHash fingerprint of 64 bits in each of ``LANES`` lanes.
+
+* Which fingerprints meet.  All shingles are put in one order, those common in a sample last.  Of two sets of sizes a and
+  b alike to t, each has a shingle in its first a - ceil(t a) + 1 (b - ceil(t b) + 1) that both share, whatever the order
+  is; so the texts that share one of these make a group, and every pair wanted is in some group.  The sample decides the
+  cost, never the result.
+* Fingerprints of a group are compared exactly, tile against tile, by exclusive-or and bit counts; tiles whose population
+  counts differ beyond the radius, and tiles of one component, are skipped.  A bit differs with a chance of at most 0.1875
+  for sets alike to 0.8 (``chance``; 0.152 for large ones), so that of 256 bits more than ``RADIUS`` differ for fewer than
+  one such pair in a million.
+* Every pair within the radius is confirmed on the two whole sets before it links anything.
+
+Large groups would give all their pairs, so links are looked for in rounds.  In the first ones each component looks at the
+head of its groups only and asks for its nearest one; this joins the copies of one text at a cost that is linear in
+them.  The last round takes all pairs within the radius that still lie in different components.
+
+Defined results.  Null text counts as empty; all texts without words are one group.  A text of fewer words is one shingle.
+A null doc_id comes after all others.  Of rows that repeat doc_id and text one stays.  An empty table gives an empty
+result.  Only ``doc_id`` and ``text`` are read; other columns are kept, whatever their names.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
-from math import ceil
+from math import ceil, comb
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from itemlattice.functions.shipping import map_arrow
-from itemlattice.llm.common import sliced, written
-from itemlattice.llm.graph import components, spanning
+from itemlattice.llm.common import first_rows, scratch, sliced, written
+from itemlattice.llm.graph import components
+from itemlattice.llm.simhash_dedup import LOWER, distance, folded
 
-#: Similarity as a fraction, words of a shingle, longs of a sketch, rows of a key above which it's dealt into parts.
-LEAST, WORDS, LANES, HOT, SEED = (4, 5), 5, 8, 4096, 42
+#: Similarity as a fraction, words of a shingle, lanes and radius of the fingerprints, rows of a key above which it's dealt into parts.
+LEAST, WORDS, LANES, RADIUS, HOT, SEED, TILE = (4, 5), 5, 4, 82, 4096, 42, 512
 #: One text in so many is sampled for the order; shingles as often in the sample come last, up to so many.
 SAMPLE, COMMON, LATE = 16, 4, 200_000
-LOWER = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
-SKETCH = [f"s{k}" for k in range(LANES)]
+#: Rows of (text, pair) up to which they're broadcast to where the texts are read; above, both are shuffled.
+SENT = 200_000
+ROUNDS = 2
+FPS = [f"fp{k}" for k in range(LANES)]
+
+
+def chance(common: int, first: int, second: int) -> float:
+    """That a bit differs between sets with ``common`` shared elements and so many of their own, hashes being random."""
+
+    def over(k: int, own: int) -> float:
+        """That the bit is 1, with ``k`` ones among the shared."""
+        return sum(comb(own, j) for j in range(own + 1) if 2 * (k + j) > common + own) / 2**own
+
+    each = ((comb(common, k) / 2**common, over(k, first), over(k, second)) for k in range(common + 1))
+    return sum(p * (x * (1 - y) + y * (1 - x)) for p, x, y in each)
 
 
 def shingles(raw: bytes, words: int = WORDS) -> np.ndarray:
@@ -49,20 +72,25 @@ def shingles(raw: bytes, words: int = WORDS) -> np.ndarray:
     return np.unique(np.fromiter((digest(joined[a:b], SEED) for a, b in zip(starts[:n].tolist(), ends[words - 1 :].tolist(), strict=True)), np.uint64, n))
 
 
-def sketch(hashes: np.ndarray) -> np.ndarray:
-    """The sketch's longs: bit k is 1 if an odd number of hashes has remainder k."""
-    odd = np.bincount((hashes % np.uint64(64 * LANES)).astype(np.int64), minlength=64 * LANES) & 1
-    return np.packbits(odd.astype(bool), bitorder="little").view(np.int64)
+class Order:
+    """The common shingles of a sample, by how often they occur; all others come before them."""
 
+    def __init__(self, hashes: np.ndarray, counts: np.ndarray):
+        at = np.argsort(hashes)
+        self.hashes, self.place = hashes[at], np.lexsort((hashes, counts)).argsort()[at]
 
-def prefix(hashes: np.ndarray, late: np.ndarray, least: tuple[int, int] = LEAST) -> np.ndarray:
-    """The first shingles of a sorted set, common ones counted last, of which a similar set shares one."""
-    if not len(hashes):
-        return hashes
-    at = np.minimum(np.searchsorted(late, hashes), max(len(late) - 1, 0))
-    common = late[at] == hashes if len(late) else np.zeros(len(hashes), bool)
-    keep = len(hashes) - ceil(len(hashes) * least[0] / least[1] - 1e-9) + 1
-    return np.concatenate([hashes[~common], hashes[common]])[:keep]
+    def prefix(self, own: np.ndarray, least: tuple[int, int] = LEAST) -> tuple[np.ndarray, np.ndarray]:
+        """The first shingles of a sorted set, of which a similar set shares one: the rare and the common among them."""
+        if not len(own):
+            return own, own
+        keep = len(own) - ceil(len(own) * least[0] / least[1] - 1e-9) + 1
+        if not len(self.hashes):
+            return own[:keep], own[:0]
+        at = np.minimum(np.searchsorted(self.hashes, own), len(self.hashes) - 1)
+        common = self.hashes[at] == own
+        rare = own[~common][:keep]
+        last = own[common][np.argsort(self.place[at[common]])]
+        return rare, last[: keep - len(rare)]
 
 
 def lists(arrays: list[np.ndarray]) -> pa.ListArray:
@@ -70,112 +98,175 @@ def lists(arrays: list[np.ndarray]) -> pa.ListArray:
     return pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.zeros(0, np.uint64), *arrays]).view(np.int64)))
 
 
-def sets(docs: DataFrame, words: int) -> DataFrame:
-    """text_hash, hashes."""
+def _sets(batch: pa.RecordBatch, words: int) -> list[np.ndarray]:
+    return [shingles(t or b"", words) for t in batch.column("text").cast(pa.binary()).to_pylist()]
+
+
+def common_shingles(texts: DataFrame, words: int) -> Order:
+    """From a sample of the texts.  At most ``LATE`` numbers and their counts reach the driver and the workers."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in sliced(batches):
-            found = [shingles(t or b"", words) for t in batch.column("text").cast(pa.binary()).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column("text_hash"), lists(found)], ["text_hash", "hashes"])
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([np.zeros(0, np.uint64), *_sets(batch, words)]).view(np.int64))], ["h"])
 
-    return map_arrow(docs.select("text_hash", "text"), run, "text_hash long, hashes array<long>")
+    sample = map_arrow(texts.filter(F.pmod("text_hash", F.lit(SAMPLE)) == 0).select("text"), run, "h long").groupBy("h").count()
+    found = sample.filter(F.col("count") >= COMMON).orderBy(F.desc("count"), "h").limit(LATE).collect()
+    return Order(np.array([r["h"] for r in found], np.int64).view(np.uint64), np.array([r["count"] for r in found], np.int64))
 
 
-def sketched(docs: DataFrame, words: int, least: tuple[int, int], late: np.ndarray) -> DataFrame:
-    """doc_id, text_hash, node (names a set), n, the sketch, prefix."""
+def signed(texts: DataFrame, words: int, least: tuple[int, int], order: Order) -> DataFrame:
+    """doc_id, text_hash, node (names a set), n, the fingerprint, and the prefix: rare and common."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in sliced(batches):
-            found = [shingles(t or b"", words) for t in batch.column("text").cast(pa.binary()).to_pylist()]
+            found = _sets(batch, words)
             node = np.array([xxhash.xxh64_intdigest(h.tobytes()) for h in found], np.uint64).view(np.int64)
-            bits = np.array([sketch(h) for h in found], np.int64).reshape(-1, LANES)
+            bits = np.array([folded(h, LANES) for h in found], np.uint64).reshape(-1, LANES).view(np.int64)
+            first = [order.prefix(h, least) for h in found]
             columns = [pa.array(node), pa.array([len(h) for h in found], pa.int64()), *(pa.array(np.ascontiguousarray(bits[:, k])) for k in range(LANES))]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("text_hash"), *columns, lists([prefix(h, late, least) for h in found])], ["doc_id", "text_hash", "node", "n", *SKETCH, "prefix"])
-
-    each = ", ".join(f"{s} long" for s in SKETCH)
-    return map_arrow(docs.select("doc_id", "text_hash", "text"), run, f"doc_id long, text_hash long, node long, n long, {each}, prefix array<long>")
-
-
-def near(g: np.ndarray, n: np.ndarray, root: np.ndarray, bits: list[np.ndarray], least: tuple[int, int]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """Positions (i, j) of the candidates of sorted groups g: sizes and sketches allow the similarity, roots differ."""
-    up, down, i, d = least[0], least[1], np.arange(len(g)), 1
-    while True:
-        i = i[: np.searchsorted(i, len(g) - d)]
-        i = i[g[i] == g[i + d]]
-        if not len(i):
-            return
-        j = i + d
-        fits = (root[i] != root[j]) & (np.minimum(n[i], n[j]) * down >= np.maximum(n[i], n[j]) * up)
-        a, b = i[fits], j[fits]
-        far = sum(np.bitwise_count((x[a] ^ x[b]).view(np.uint64)).astype(np.int64) for x in bits)
-        close = far * (down + up) <= (n[a] + n[b]) * (down - up)
-        yield a[close], b[close]
-        d += 1
-
-
-def group_links(batches: Iterator[pa.RecordBatch], least: tuple[int, int], forest: bool) -> Iterator[pa.RecordBatch]:
-    """Candidates of rows (g, node, root, n, sketch) sorted by g; a group is held whole. With ``forest`` only links that span them."""
-
-    def links(t: pa.Table) -> pa.RecordBatch:
-        g, node, root, n, *bits = (t.column(c).to_numpy() for c in ("g", "node", "root", "n", *SKETCH))
-        found = [(node[i], node[j]) for i, j in near(g, n, root, bits, least)]
-        a, b = (np.concatenate([np.zeros(0, np.int64), *v]) for v in (zip(*found, strict=True) if found else ((), ())))
-        a, b = spanning(a, b) if forest and len(a) else np.unique([np.minimum(a, b), np.maximum(a, b)], axis=1)
-        return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
-
-    held: list[pa.RecordBatch] = []
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("text_hash"), *columns, *(lists([f[k] for f in first]) for k in range(2))], ["doc_id", "text_hash", "node", "n", *FPS, "rare", "common"])
+
+    each = ", ".join(f"{c} long" for c in FPS)
+    return map_arrow(texts, run, f"doc_id long, text_hash long, node long, n long, {each}, rare array<long>, common array<long>")
+
+
+def shared_keys(nodes: DataFrame, hot: int) -> DataFrame:
+    """h, parts, node, n, fingerprint: the shingles that several nodes have in their prefixes.
+
+    Rare shingles are counted where they meet.  Common ones, which a large part of all texts can have, are at most
+    ``LATE`` and pre-aggregated, and their counts are joined where the nodes are.
+    """
+    parts = F.ceil(F.col("count") / hot).cast("int").alias("parts")
+    rare = nodes.select(F.explode("rare").alias("h"), "node").withColumn("count", F.count(F.lit(1)).over(Window.partitionBy("h"))).filter("count > 1").select("node", "h", parts)
+    common = nodes.select(F.explode("common").alias("h"), "node")
+    often = F.broadcast(common.groupBy("h").count().filter("count > 1").select("h", parts))
+    return rare.unionByName(common.join(often, "h").select("node", "h", "parts")).join(nodes.select("node", "n", *FPS), "node")
+
+
+def _fits(n: np.ndarray, m: np.ndarray, least: tuple[int, int]) -> np.ndarray:
+    """Whether sets of such sizes can be as similar."""
+    return np.minimum(n, m) * least[1] >= np.maximum(n, m) * least[0]
+
+
+def head_links(batches: Iterator[pa.RecordBatch], radius: int, least: tuple[int, int]) -> Iterator[pa.RecordBatch]:
+    """Of rows (g, root, node, n, fingerprint) sorted so: those of another component than their group's head and within the radius of it."""
+    held = None
     for batch in batches:
-        if not batch.num_rows:
+        g, root, node, n, *fp = (batch.column(c).to_numpy() for c in ("g", "root", "node", "n", *FPS))
+        if not len(g):
             continue
-        g = batch.column("g").to_numpy()
-        start = int(np.searchsorted(g, g[-1]))  # the last group can go on in the next batch
-        if start:
-            yield links(pa.Table.from_batches([*held, batch.slice(0, start)]))
-            held = []
-        elif held and held[-1].column("g")[0] != batch.column("g")[0]:
-            yield links(pa.Table.from_batches(held))
-            held = []
-        held.append(batch.slice(start))
-    if held:
-        yield links(pa.Table.from_batches(held))
-
-
-def candidates(shared: DataFrame, least: tuple[int, int], hot: int, forest: bool) -> DataFrame:
-    """Distinct candidates (a, b) of rows (h, parts, node, root, n, sketch); keys above ``hot`` rows are dealt into parts that meet pairwise."""
-    names = ["node", "root", "n", *SKETCH]
-    met = shared.withColumn("own", F.pmod(F.xxhash64("node"), "parts")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-    rows = met.select(F.xxhash64("h", F.least("own", "other"), F.greatest("own", "other")).alias("g"), *names)
-    return map_arrow(rows.repartition("g").sortWithinPartitions("g", "node"), lambda it: group_links(it, least, forest), "a long, b long").distinct()
-
-
-def confirmed(pairs: DataFrame, found: DataFrame, least: tuple[int, int]) -> DataFrame:
-    """The pairs whose sets (node, hashes) are as similar as asked."""
-    both = pairs.join(found.select(F.col("node").alias("a"), F.col("hashes").alias("x")), "a").join(found.select(F.col("node").alias("b"), F.col("hashes").alias("y")), "b")
-    shared, total = F.size(F.array_intersect("x", "y")), F.size("x") + F.size("y")
-    return both.filter(shared * (least[0] + least[1]) >= total * least[0]).select("a", "b")
-
-
-def groups(docs: DataFrame, words: int = WORDS, least: tuple[int, int] = LEAST, hot: int = HOT) -> DataFrame:
-    """doc_id, text_hash, node and root, the same for all rows that similar pairs connect; ``docs`` has doc_id and text."""
+        now = [g, root, node, n, *(x.view(np.uint64) for x in fp)]
+        new = np.concatenate([[True], g[1:] != g[:-1]])
+        at = np.maximum.accumulate(np.where(new, np.arange(len(g)), 0))
+        head = [x[at] for x in now]
+        if held is not None and held[0] == g[0]:
+            for x, y in zip(head, held, strict=True):
+                x[at == 0] = y
+        far = distance([x[None] for x in now[4:]], [x[None] for x in head[4:]])[0]
+        ok = (far <= radius) & (root != head[1]) & _fits(n, head[3], least)
+        yield pa.RecordBatch.from_arrays([pa.array(root[ok]), pa.array(far[ok].astype(np.int32)), pa.array(node[ok]), pa.array(head[2][ok])], ["root", "far", "a", "b"])
+        held = [x[-1] for x in head]
+
+
+def pair_links(batches: Iterator[pa.RecordBatch], radius: int, least: tuple[int, int], tile: int) -> Iterator[pa.RecordBatch]:
+    """Of rows (g, root, pop, node, n, fingerprint) sorted so: all pairs of a group within the radius whose components differ."""
+    earlier: list[tuple] = []
+    for batch in batches:
+        g, root, pop, node, n, *fp = (batch.column(c).to_numpy() for c in ("g", "root", "pop", "node", "n", *FPS))
+        fp, left, right = [x.view(np.uint64) for x in fp], [], []
+        for s in range(0, len(g), tile):
+            now = tuple(x[s : s + tile] for x in (g, root, pop, node, n)) + ([x[s : s + tile] for x in fp],)
+            span = (now[2].min(), now[2].max())
+            for old in [*(t for t in earlier if t[0][0][-1] == now[0][0]), (now, span)]:
+                (h, r, _, m, k, q), (low, high) = old
+                if low - span[1] > radius or span[0] - high > radius or r[0] == r[-1] == now[1][0] == now[1][-1] and h[0] == now[0][-1]:
+                    continue
+                far = distance([x[:, None] for x in q], [x[None, :] for x in now[5]])
+                i, j = np.nonzero(far <= radius)
+                ok = (h[i] == now[0][j]) & (r[i] != now[1][j]) & _fits(k[i], now[4][j], least)
+                left.append(m[i[ok]]), right.append(now[3][j[ok]])
+            earlier = [t for t in earlier if t[0][0][-1] == now[0][-1]] + [(now, span)]
+        if left:
+            a, b = np.unique([(x := np.concatenate(left)).clip(max=(y := np.concatenate(right))), np.maximum(x, y)], axis=1)
+            yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
+
+
+def nearest_heads(rows: DataFrame, radius: int, least: tuple[int, int]) -> DataFrame:
+    """For each component the nearest head (a: its own node, b: the head) that its nodes have met."""
+    dealt = rows.withColumn("g", F.xxhash64("h", F.pmod(F.xxhash64("node"), "parts"))).select("g", "root", "node", "n", *FPS)
+    found = map_arrow(dealt.repartition("g").sortWithinPartitions("g", "root", "node"), lambda it: head_links(it, radius, least), "root long, far int, a long, b long")
+    return found.groupBy("root").agg(F.min(F.struct("far", "b", "a")).alias("near")).select("near.a", "near.b")
+
+
+def all_pairs(rows: DataFrame, radius: int, least: tuple[int, int], tile: int) -> DataFrame:
+    """Distinct pairs (a, b) within the radius; keys dealt into parts have them meet pairwise."""
+    met = rows.withColumn("own", F.pmod(F.xxhash64("node"), "parts")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    pop = sum((F.bit_count(c) for c in FPS[1:]), F.bit_count(FPS[0])).cast("int").alias("pop")
+    dealt = met.select(F.xxhash64("h", F.least("own", "other"), F.greatest("own", "other")).alias("g"), "root", pop, "node", "n", *FPS)
+    return map_arrow(dealt.repartition("g").sortWithinPartitions("g", "root", "pop", "node"), lambda it: pair_links(it, radius, least, tile), "a long, b long").distinct()
+
+
+def similar(batches: Iterator[pa.RecordBatch], least: tuple[int, int]) -> Iterator[pa.RecordBatch]:
+    """Pairs (node, key) of rows (key, part, place, node, hashes) sorted so, where place 0 holds the key's own set."""
+    at, own = None, np.zeros(0, np.int64)
+    for batch in batches:
+        key, part, place, node = (batch.column(c).to_pylist() for c in ("key", "part", "place", "node"))
+        column = batch.column("hashes")
+        ends, flat = column.offsets.to_numpy(), column.values.to_numpy().view(np.uint64)
+        out = []
+        for k in range(len(key)):
+            now = flat[ends[k] : ends[k + 1]]
+            if not place[k]:
+                at, own = (key[k], part[k]), now.copy()
+            elif at == (key[k], part[k]):
+                shared = int((own[np.minimum(np.searchsorted(own, now), max(len(own) - 1, 0))] == now).sum()) if len(own) else 0
+                if shared * (least[0] + least[1]) >= (len(own) + len(now)) * least[0]:
+                    out.append((node[k], key[k]))
+        yield pa.RecordBatch.from_arrays([pa.array([p[k] for p in out], pa.int64()) for k in range(2)], ["a", "b"])
+
+
+def confirmed(pairs: DataFrame, nodes: DataFrame, texts: DataFrame, words: int, least: tuple[int, int], hot: int) -> DataFrame:
+    """The pairs whose whole sets are as similar as asked.
+
+    Each ``a`` is sent to its ``b``, one set beside another in memory; a ``b`` of many pairs is dealt into parts.
+    """
+    many = pairs.groupBy("b").agg(F.ceil(F.count(F.lit(1)) / hot).cast("int").alias("parts"))
+    asked = pairs.join(many, "b").select(F.col("a").alias("node"), F.col("b").alias("key"), F.pmod(F.xxhash64("a"), "parts").cast("int").alias("part"), F.lit(1).alias("place"))
+    heads = many.select(F.col("b").alias("node"), F.col("b").alias("key"), F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.lit(0).alias("place"))
+    orders = written(asked.unionByName(heads).join(nodes.select("node", F.col("first.doc_id").alias("of"), F.col("first.text_hash").alias("hash")), "node"), "near-orders")
+    few = F.broadcast(orders) if orders.count() <= SENT else orders
+    found = texts.join(few, (F.col("text_hash") == F.col("hash")) & F.col("doc_id").eqNullSafe(F.col("of"))).select("key", "part", "place", "node", "text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in sliced(batches):
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("key", "part", "place", "node")), lists(_sets(batch, words))], ["key", "part", "place", "node", "hashes"])
+
+    sets = map_arrow(found, run, "key long, part int, place int, node long, hashes array<long>")
+    return map_arrow(sets.repartition("key", "part").sortWithinPartitions("key", "part", "place", "node"), lambda it: similar(it, least), "a long, b long")
+
+
+def groups(docs: DataFrame, words: int = WORDS, least: tuple[int, int] = LEAST, hot: int = HOT, radius: int = RADIUS, tile: int = TILE) -> DataFrame:
+    """doc_id, text_hash, root of every row: the same root for all rows that similar pairs connect."""
     texts = docs.select(F.col("doc_id").cast("long"), F.xxhash64("text").alias("text_hash"), F.col("text").cast("string"))
-    sample = sets(texts.filter(F.pmod("text_hash", F.lit(SAMPLE)) == 0), words).select(F.explode("hashes").alias("h")).groupBy("h").count()
-    # the order may be any; this one keeps shingles of common passages from becoming keys
-    late = np.sort(np.array([r.h for r in sample.filter(F.col("count") >= COMMON).orderBy(F.desc("count"), "h").limit(LATE).collect()], np.int64).view(np.uint64))
-    rows = written(sketched(texts, words, least, late), "shingle-rows")
-    own = rows.groupBy("node").agg(F.min("text_hash").alias("text_hash"), F.first("n").alias("n"), *(F.first(s).alias(s) for s in SKETCH))
-    nodes = written(own, "shingle-nodes")
-    keys = rows.select("node", F.explode("prefix").alias("h")).distinct()
-    often = written(keys.groupBy("h").count().filter("count > 1").select("h", F.ceil(F.col("count") / hot).cast("int").alias("parts")), "shingle-often")
-    shared = written(keys.join(often, "h").join(nodes.drop("text_hash"), "node"), "shingle-keys")
-    first = written(candidates(shared.withColumn("root", F.col("node")), least, hot, True), "shingle-forest")
-    ends = first.select(F.col("a").alias("node")).union(first.select("b")).distinct()
-    wanted = written(nodes.join(ends, "node").select("node", "text_hash"), "shingle-wanted")
-    some = texts.join(wanted.select("text_hash"), "text_hash", "left_semi")
-    found = written(sets(some, words).dropDuplicates(["text_hash"]).join(wanted, "text_hash").select("node", "hashes"), "shingle-sets")
-    sure = written(confirmed(first, found, least), "shingle-links")
-    roots = written(components(sure), "shingle-roots")
-    apart = shared.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
-    more = confirmed(written(candidates(apart, least, hot, False), "shingle-apart"), found, least)
-    last = written(components(written(sure.union(more), "shingle-links")), "shingle-roots")
-    named = nodes.select("node").join(last, "node", "left").select("node", F.coalesce("root", "node").alias("root"))
-    return rows.select("doc_id", "text_hash", "node").join(named, "node")
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("unnamed"), F.col("doc_id"), F.col("text_hash"))).alias("first")
+    with scratch(docs.sparkSession):
+        rows = written(signed(texts, words, least, common_shingles(texts, words)), "near-signed")
+        nodes = written(rows.groupBy("node").agg(first, *(F.first(c).alias(c) for c in ("n", *FPS, "rare", "common"))), "near-nodes")
+        shared = written(shared_keys(nodes, hot), "near-keys")
+        links, roots = None, None
+        for k in range(ROUNDS + 1):
+            known = shared.withColumn("root", F.col("node")) if roots is None else shared.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+            pairs = written(nearest_heads(known, radius, least) if k < ROUNDS else all_pairs(known, radius, least, tile), "near-pairs")
+            sure = confirmed(pairs, nodes, texts, words, least, hot)
+            links = written(sure if links is None else links.union(sure), "near-links")
+            roots = written(components(links), "near-roots")
+        named = nodes.select("node").join(roots, "node", "left").select("node", F.coalesce("root", "node").alias("root"))
+        return written(rows.select("doc_id", "text_hash", "node").join(named, "node").select("doc_id", "text_hash", "root"), "near-groups", keep=True)
+
+
+def keep_one(docs: DataFrame, words: int = WORDS, least: tuple[int, int] = LEAST) -> DataFrame:
+    """The rows of ``docs`` that stay, one for each group, with all their columns: the smallest doc_id."""
+    rows = groups(docs, words, least).groupBy("root", "doc_id", "text_hash").agg(F.count(F.lit(1)).alias("rows"))
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("unnamed"), F.col("doc_id"), F.col("text_hash"), F.col("rows"))).alias("first")
+    stay = rows.groupBy("root").agg(first).select("first.doc_id", "first.text_hash", "first.rows")
+    return first_rows(docs, written(stay, "near-kept"))

@@ -26,7 +26,6 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from itemlattice.functions.shipping import map_arrow
-from itemlattice.llm import shingle_join
 from itemlattice.llm.common import documents, sliced, written
 from itemlattice.llm.graph import components, spanning
 
@@ -44,6 +43,15 @@ def lane(hashes: np.ndarray, k: int) -> np.ndarray:
     return (x ^ x >> np.uint64(32)) * np.uint64(0xD6E8FEB86659FD93)
 
 
+def folded(hashes: np.ndarray, lanes: int = 1) -> list[int]:
+    """The fingerprint of a sequence of hashes, 64 bits for each lane; of none it's zero."""
+    counts = np.zeros((lanes, 64), np.int64)
+    for s in range(0, len(hashes), CHUNK):
+        for k in range(lanes):
+            counts[k] += np.unpackbits(lane(hashes[s : s + CHUNK], k).view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(0, dtype=np.int64)
+    return np.packbits(2 * counts > len(hashes), axis=1, bitorder="little").view(np.uint64)[:, 0].tolist()
+
+
 def fingerprint(raw: bytes, words: int = WORDS, lanes: int = 1) -> list[int]:
     """SimHash of a UTF-8 text, 64 bits for each lane."""
     found = raw.translate(LOWER).split()
@@ -53,14 +61,16 @@ def fingerprint(raw: bytes, words: int = WORDS, lanes: int = 1) -> list[int]:
     ends = np.cumsum(np.fromiter(map(len, found), np.int64, len(found)) + 1) - 1
     starts = np.concatenate([[0], ends[:-1] + 1])
     words = min(words, len(found))
-    n, counts = len(found) - words + 1, np.zeros((lanes, 64), np.int64)
-    for s in range(0, n, CHUNK):
-        e = min(n, s + CHUNK)
-        spans = zip(starts[s:e].tolist(), ends[s + words - 1 : e + words - 1].tolist(), strict=True)
-        hashes = np.fromiter((digest(joined[a:b], SEED) for a, b in spans), np.uint64, e - s)
-        for k in range(lanes):
-            counts[k] += np.unpackbits(lane(hashes, k).view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(0, dtype=np.int64)
-    return np.packbits(2 * counts > n, axis=1, bitorder="little").view(np.uint64)[:, 0].tolist()
+    spans = zip(starts[: len(found) - words + 1].tolist(), ends[words - 1 :].tolist(), strict=True)
+    return folded(np.fromiter((digest(joined[a:b], SEED) for a, b in spans), np.uint64, len(found) - words + 1), lanes)
+
+
+def distance(a: list[np.ndarray], b: list[np.ndarray]) -> np.ndarray:
+    """Differing bits of fingerprints that are given lane by lane, in arrays that broadcast."""
+    far = np.bitwise_count(a[0] ^ b[0])
+    for x, y in zip(a[1:], b[1:], strict=True):
+        far = far + np.bitwise_count(x ^ y).astype(np.uint16)
+    return far
 
 
 def fingerprints(docs: DataFrame, words: int = WORDS, lanes: int = 1) -> DataFrame:
@@ -78,10 +88,7 @@ def fingerprints(docs: DataFrame, words: int = WORDS, lanes: int = 1) -> DataFra
 
 def compare(a: tuple, b: tuple, radius: int) -> tuple[np.ndarray, np.ndarray]:
     """Spanning links of all pairs of two tiles (.., nodes, lanes) within the radius."""
-    far = np.bitwise_count(a[3][0][:, None] ^ b[3][0][None, :])
-    for x, y in zip(a[3][1:], b[3][1:], strict=True):
-        far = far + np.bitwise_count(x[:, None] ^ y[None, :]).astype(np.uint16)
-    i, j = np.nonzero(far <= radius)
+    i, j = np.nonzero(distance([x[:, None] for x in a[3]], [x[None, :] for x in b[3]]) <= radius)
     apart = a[2][i] != b[2][j]
     return spanning(a[2][i[apart]], b[2][j[apart]])
 
@@ -137,17 +144,6 @@ def near_dedup(docs: DataFrame, radius: int = RADIUS, words: int = WORDS, lanes:
     return found.join(written(names, "simhash-names"), "node").select("doc_id", "text_hash", "fp", "component_id", "keep_hash")
 
 
-def keep_one(docs: DataFrame, words: int = shingle_join.WORDS, least: tuple[int, int] = shingle_join.LEAST) -> DataFrame:
-    """The rows of ``docs`` that stay, one for each component of pairs whose ``words``-word shingles are alike to ``least``, with all their columns."""
-    def key(text_hash):
-        return F.concat_ws(":", F.coalesce(F.col("doc_id").cast("string"), F.lit("-")), text_hash).alias("__key")
-
-    first = F.min(F.struct(F.col("doc_id").isNull().alias("unnamed"), F.col("doc_id"), F.col("text_hash"))).alias("first")
-    stay = written(shingle_join.groups(docs, words, least).groupBy("root").agg(first).select("first.doc_id", "first.text_hash"), "near-kept")
-    keyed = docs.select(*(F.col(f"`{c}`") for c in docs.columns), key(F.xxhash64("text")))
-    return keyed.join(stay.select(key(F.col("text_hash"))).distinct(), "__key", "left_semi").dropDuplicates(["__key"]).drop("__key")
-
-
 def op6_simhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup(documents(spark, sf_dir)).select("doc_id", F.lpad(F.lower(F.hex(F.element_at("fp", 1))), 16, "0").alias("fingerprint"), "component_id")
 

@@ -14,7 +14,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from itemlattice.llm import byte_bpe, chat_format, exact_dedup, language_id, multiset_hash, quality_cnn, shard_store, shingle_join, simhash_dedup, source_mix, token_files
+from itemlattice.llm import byte_bpe, chat_format, exact_dedup, language_id, multiset_hash, near_copies, quality_cnn, shard_store, simhash_dedup, source_mix, token_files
 from itemlattice.llm.graph import components
 from tests.llm.data import awkward, empty, rows, words
 
@@ -87,10 +87,10 @@ def test_exact_dedup(spark):
 def test_exact_dedup_index_is_persistent(spark, tmp_path):
     index = exact_dedup.DigestIndex(spark, f"file://{tmp_path}/index")
     df = spark.createDataFrame([(1, "a b"), (2, "c")], "doc_id long, text string")
-    assert {r.doc_id for r in index.ingest(df).collect() if r.kept} == {1, 2}
-    again = exact_dedup.DigestIndex.open(spark, f"file://{tmp_path}/index")
+    assert {r.doc_id for r in index.ingest(exact_dedup.digests(df)).collect() if r.kept} == {1, 2}
+    again = exact_dedup.DigestIndex(spark, f"file://{tmp_path}/index")
     more = spark.createDataFrame([(3, "ab"), (4, "d"), (5, "d")], "doc_id long, text string")
-    got = {r.doc_id: (r.kept, r.keep_id) for r in again.ingest(more).collect()}
+    got = {r.doc_id: (r.kept, r.keep_id) for r in again.ingest(exact_dedup.digests(more)).collect()}
     assert got == {3: (False, 1), 4: (True, 4), 5: (False, 4)}
     assert again.read().count() == 3
 
@@ -245,11 +245,11 @@ def test_simhash(spark):
     assert Counter((r.doc_id, r.fp[0] % (1 << 64)) for r in got) == wanted
     zero = {r.doc_id for r in got if r.fp[0] == 0}
     assert zero == {4, 5, 6, None} and {r.component_id for r in got if r.fp[0] == 0} == {4}
-    kept = simhash_dedup.keep_one(awkward(spark))
+    kept = near_copies.keep_one(awkward(spark))
     assert kept.columns == awkward(spark).columns
     ids = [r.doc_id for r in kept.collect()]
     assert 0 in ids and not {1, 2, 3} & set(ids) and {8, 9, 10, 11, -5} <= set(ids) and len([i for i in ids if i in (4, 5, 6)]) == 1
-    assert simhash_dedup.near_dedup(empty(spark)).count() == 0 and simhash_dedup.keep_one(empty(spark)).count() == 0
+    assert simhash_dedup.near_dedup(empty(spark)).count() == 0 and near_copies.keep_one(empty(spark)).count() == 0
 
 
 @pytest.mark.parametrize(("tile", "hot"), [(4, 5), (16, 1000), (512, 4096)])
@@ -471,7 +471,7 @@ def test_near_copies_are_all_found(spark):
         base = words(1000 + k, n)
         docs += [(2 * k, base), (2 * k + 1, altered(k, base, least, block))]
     assert sum(0.8 <= jaccard(docs[k][1], docs[k + 1][1]) < 1 for k in range(0, len(docs), 2)) == len(docs) // 2
-    kept = {r.doc_id for r in simhash_dedup.keep_one(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    kept = {r.doc_id for r in near_copies.keep_one(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
     assert kept == kept_by_brute_force(docs) == set(range(0, len(docs), 2))
 
 
@@ -485,7 +485,7 @@ def test_texts_below_the_similarity_stay(spark):
     line, passage = words(1, 6), words(2, 60)
     docs += [(1000 + k, "\n".join([words(3000 + k, 30), *[line] * 60])) for k in range(10)]
     docs += [(2000 + k, words(4000 + k, 40) + " " + passage) for k in range(100)]
-    kept = {r.doc_id for r in simhash_dedup.keep_one(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    kept = {r.doc_id for r in near_copies.keep_one(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
     assert kept == kept_by_brute_force(docs) == {d for d, _ in docs}
 
 
@@ -497,6 +497,6 @@ def test_hot_keys_of_near_copies(spark):
         docs.append((k, " ".join(base[r.randint(0, 22) :] + words(k, r.randint(0, 8)).split())))
     frame = spark.createDataFrame(docs, "doc_id long, text string")
     groups = {}
-    for r in shingle_join.groups(frame, hot=7).collect():
+    for r in near_copies.groups(frame, hot=7).collect():
         groups.setdefault(r.root, set()).add(r.doc_id)
     assert {min(g) for g in groups.values()} == kept_by_brute_force(docs)
