@@ -2,7 +2,8 @@
 
 Tier one: a minimal perfect hash over the vocabulary resolves, for a whole array of pre-tokens at once, those that are
 vocabulary entries.  Tier two: the others are merged with a heap of ranked neighbour pairs over linked byte segments,
-O(n log n) in the length of a pre-token.  A bounded table keeps the ids of the pre-tokens that a worker has met.
+O(n log n) in the length of a pre-token.  A bounded table keeps the ids of the pre-tokens that a worker has met, each
+compared byte for byte before its ids are used.
 
 Defined results.  Null text counts as empty and has no ids.  Special tokens in a text are ordinary text.  Bytes that
 are not UTF-8 count as U+FFFD.  Repeated rows come back once each; an empty table gives an empty result; only
@@ -25,7 +26,7 @@ from pyspark.sql import functions as F
 
 from itemlattice.functions.shipping import map_arrow
 from itemlattice.llm.common import documents, sliced
-from itemlattice.llm.piece_table import IdTable, PieceHasher
+from itemlattice.llm.piece_table import IdTable
 
 MEMO, GROUP_CHARS = 1_000_000, 1_000_000
 
@@ -132,7 +133,7 @@ class Codec:
         self.by_id = [b""] * (max(ranks.values(), default=-1) + 1)
         for t, r in ranks.items():
             self.by_id[r] = t
-        self.known, self.hasher = IdTable(), PieceHasher()
+        self.known = IdTable()
 
     def lookup(self, pieces: list[bytes]) -> list[list[int]]:
         """Ids of each pre-token by the two tiers."""
@@ -155,18 +156,14 @@ class Codec:
         found = [self.pattern.findall(t) for t in texts]
         pieces = [p for x in found for p in x]
         stop = np.cumsum(np.fromiter(map(len, pieces), np.int64, len(pieces)))
-        start = stop - np.diff(stop, prepend=0)
-        units = np.frombuffer("".join(pieces).encode("utf-32-le", "surrogatepass"), "<u4")
-        h = self.hasher.hashes(units, start, stop)
-        if len(self.known) > self.limit:
+        joined = "".join(pieces)
+        raw = np.frombuffer(joined.encode("utf-8", "surrogatepass"), np.uint8)
+        if len(raw) > len(joined):  # code points to bytes
+            points = np.frombuffer(joined.encode("utf-32-le", "surrogatepass"), "<u4")
+            stop = np.cumsum(1 + (points > 0x7F).astype(np.int64) + (points > 0x7FF) + (points > 0xFFFF))[stop - 1]
+        if self.known.full(self.limit):
             self.known = IdTable()
-        at = self.known.find(h)
-        missing = np.flatnonzero(at < 0)
-        if len(missing):
-            fresh, first = np.unique(h[missing], return_index=True)
-            self.known.add(fresh, self.lookup([pieces[k].encode("utf-8", "surrogatepass") for k in missing[first].tolist()]))
-            at[missing] = self.known.find(h[missing])
-        ids, each = self.known.ids(at)
+        ids, each = self.known.ids_of(raw, np.concatenate([[0], stop[:-1]]) if len(stop) else stop, stop, self.lookup)
         ends = np.concatenate([[0], np.cumsum(each)])[np.cumsum([0, *map(len, found)])].tolist()
         for i, j in zip(ends, ends[1:], strict=False):
             yield ids[i:j].astype("<u4").tobytes()

@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 
 from itemlattice.functions.shipping import map_arrow
 from itemlattice.llm.common import documents, remove, sliced, work_path
-from itemlattice.llm.piece_table import IdTable, PieceHasher
+from itemlattice.llm.piece_table import IdTable
 
 MAGIC, END_ID = b"RANKTOK1", 1
 SHARD_DOCS, BLOCK_IDS, GROUP, MEMO = 4000, 1 << 18, 1 << 20, 1_500_000
@@ -88,7 +88,10 @@ class WordEncoder:
         self.tokenizer, self.limit = Tokenizer.from_str(definition), limit
         self.size = self.tokenizer.get_vocab_size(with_added_tokens=True)
         self.dtype = "<u2" if self.size <= 1 << 16 else "<u4"
-        self.table, self.hasher = IdTable(), PieceHasher()
+        self.table = IdTable()
+
+    def _library(self, pieces: list[bytes]) -> list[list[int]]:
+        return [x.ids for x in self.tokenizer.encode_batch([p.decode("utf-8", "replace") for p in pieces], add_special_tokens=False)]
 
     def _pieces(self, raw: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Bytes as they are encoded, and the ends of each piece."""
@@ -130,18 +133,9 @@ class WordEncoder:
             b, start, stop = self._pieces(raw[s:e])
             if not len(start):
                 continue
-            h = self.hasher.hashes(b, start, stop)
-            if len(self.table) > self.limit:
+            if self.table.full(self.limit):
                 self.table = IdTable()
-            at = self.table.find(h)
-            missing = np.flatnonzero(at < 0)
-            if len(missing):
-                fresh, first = np.unique(h[missing], return_index=True)
-                body, where = b.tobytes(), missing[first]
-                words = [body[i:j].decode("utf-8", "replace") for i, j in zip(start[where].tolist(), stop[where].tolist(), strict=True)]
-                self.table.add(fresh, [x.ids for x in self.tokenizer.encode_batch(words, add_special_tokens=False)])
-                at[missing] = self.table.find(h[missing])
-            ids, n = self.table.ids(at)
+            ids, n = self.table.ids_of(b, start, stop, self._library)
             each += np.bincount(np.searchsorted(bounds, start + s, "right"), n, len(texts)).astype(np.int64)
             found.append(ids)
         ids = np.concatenate(found) if found else np.zeros(0, np.uint32)
