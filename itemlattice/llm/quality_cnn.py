@@ -6,7 +6,8 @@ over the chunk goes through one dense layer, and the mean and the maximum over t
 probability.  Convolution over one-hot bytes is a sum of table rows, so no embedding is stored.
 
 Fitting takes a bounded, documented sample: at most ``per_class`` labelled documents of each class outside the held-out
-fold, ``chunks`` chunks of each, spread evenly over the document.  Scoring reads every byte of every document.
+fold, as whole texts.  Each time a document comes up in a batch, ``chunks`` of its chunks are drawn from all that it has,
+so a step's cost doesn't depend on the length of its documents.  Scoring reads every byte of every document.
 
 Defined results.  Null text counts as empty; a text without bytes gets the score of the combining layer for no
 evidence.  With no labelled rows of both classes, each score is the share of class 1 (0.5 without labels).  A null
@@ -118,22 +119,22 @@ class ByteCNN:
             np.add.at(d_tables[k], (chunks[rows, top + k], cols), d_pooled)
         return [d_tables, d_pooled.sum(0), pooled.T @ d_hidden, d_hidden.sum(0), both.T @ slope, slope.sum(keepdims=True)]
 
-    def fit(self, docs: list[np.ndarray], labels: np.ndarray, steps: int = STEPS, rate: float = RATE, seed: int = SEED) -> ByteCNN:
-        """Adam over about ``steps`` batches of documents, in whole passes; both classes weigh the same.  docs: chunks of each, one at least."""
+    def fit(self, texts: list[bytes], labels: np.ndarray, steps: int = STEPS, chunks: int = CHUNKS, rate: float = RATE, seed: int = SEED) -> ByteCNN:
+        """Adam over about ``steps`` batches of texts, none empty, in whole passes; both classes weigh the same."""
         rng = np.random.default_rng(seed)
         weight = np.where(labels == 1, 0.5 / labels.mean(), 0.5 / (1 - labels.mean()))
         m, v, t = [np.zeros_like(p) for p in self.p], [np.zeros_like(p) for p in self.p], 0
-        passes = -(-steps // -(-len(docs) // BATCH))
-        steps = passes * -(-len(docs) // BATCH)
+        passes = -(-steps // -(-len(texts) // BATCH))
+        steps = passes * -(-len(texts) // BATCH)
         for _ in range(passes):
-            order = rng.permutation(len(docs))
+            order = rng.permutation(len(texts))
             for s in range(0, len(order), BATCH):
                 own = order[s : s + BATCH]
-                chunks = np.concatenate([docs[i] for i in own])
-                owner = np.repeat(np.arange(len(own)), [len(docs[i]) for i in own])
+                drawn = [x if len(x) <= chunks else x[np.sort(rng.choice(len(x), chunks, replace=False))] for x in (cut(texts[i]) for i in own)]
+                some, owner = np.concatenate(drawn), np.repeat(np.arange(len(own)), [len(x) for x in drawn])
                 t += 1
                 now = rate * (1 - t / (steps + 1))
-                for k, g in enumerate(self.gradients(chunks, owner, labels[own], weight[own])):
+                for k, g in enumerate(self.gradients(some, owner, labels[own], weight[own])):
                     m[k] = 0.9 * m[k] + 0.1 * g
                     v[k] = 0.999 * v[k] + 0.001 * g * g
                     self.p[k] -= now * (m[k] / (1 - 0.9**t)) / (np.sqrt(v[k] / (1 - 0.999**t)) + 1e-8)
@@ -154,30 +155,23 @@ def held_out(doc_id: Column, folds: int = FOLDS, fold: int = HELD_OUT) -> Column
     return F.coalesce(F.crc32(doc_id.cast("string")) % folds == fold, F.lit(False))
 
 
-def training_sample(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS, chunks: int = CHUNKS) -> DataFrame:
-    """quality, chunks (binary): at most ``per_class`` documents of each class outside the held-out fold, the smallest by a hash of doc_id."""
+def training_sample(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS) -> DataFrame:
+    """doc_id, quality, text: at most ``per_class`` documents of each class outside the held-out fold, the smallest by a hash of doc_id."""
     known = labels.filter(F.col("doc_id").isNotNull() & F.col("quality").isin(0, 1) & ~held_out(F.col("doc_id")))
     known = known.groupBy("doc_id").agg(F.max("quality").alias("quality"))
     picked = [known.filter(F.col("quality") == q).orderBy(F.xxhash64("doc_id"), "doc_id").limit(per_class) for q in (0, 1)]
-
-    def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in sliced(batches):
-            found = [cut(b or b"") for b in batch.column("text").cast(pa.binary()).to_pylist()]
-            some = [x[np.unique(np.linspace(0, len(x) - 1, chunks).astype(int))].tobytes() if len(x) else b"" for x in found]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("quality"), pa.array(some, pa.binary())], ["doc_id", "quality", "chunks"])
-
     # the picked ids are at most 2 per_class rows, whatever the input
     few = F.broadcast(picked[0].unionAll(picked[1]).select(F.col("doc_id").cast("long"), F.col("quality").cast("int")))
-    return map_arrow(docs.select(F.col("doc_id").cast("long"), "text").join(few, "doc_id"), spread, "doc_id long, quality int, chunks binary")
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("binary")).join(few, "doc_id").select("doc_id", "quality", "text")
 
 
 def train(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS, chunks: int = CHUNKS) -> ByteCNN | Constant:
-    rows = sorted(training_sample(docs, labels, per_class, chunks).collect())
-    rows = [r for r in rows if r.chunks]
+    rows = [r for r in training_sample(docs, labels, per_class).collect() if r.text]
+    rows.sort(key=lambda r: (r.doc_id, r.quality, bytes(r.text)))
     y = np.array([r.quality for r in rows], np.float32)
     if len(set(y.tolist())) < 2:
         return Constant(float(y.mean()) if len(y) else 0.5)
-    return ByteCNN().fit([np.frombuffer(r.chunks, np.uint8).reshape(-1, SPAN) for r in rows], y)
+    return ByteCNN().fit([bytes(r.text) for r in rows], y, chunks=chunks)
 
 
 def score(docs: DataFrame, model: ByteCNN | Constant) -> DataFrame:
