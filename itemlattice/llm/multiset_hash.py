@@ -1,13 +1,14 @@
 """Document fingerprints: a homomorphic multiset hash of a document's paragraphs.
 
-Each paragraph (a line; lines of over ``RUN`` words are hashed in runs of so many) becomes a wide vector of numbers, and
-a document's fingerprint is the sum of its paragraphs' vectors modulo 2^60 in each word.  So the order of paragraphs
+A paragraph is a line that isn't blank, without the white space around it.  It becomes a wide vector of numbers, and a
+document's fingerprint is the sum of its paragraphs' vectors modulo 2^60 in each word.  So the order of paragraphs
 doesn't matter, equal multisets have equal fingerprints, and a paragraph is added or removed by adding or subtracting
 its own vector, without the document.
 
-The words: the number of paragraphs; two sums of whole hashes, for equality; ``2 * LANES`` words of three 20-bit lanes,
-each the sum of one bit of the hashes.  A lane minus half the number of paragraphs is a sum of random signs, so scalar
-products of two such vectors estimate how many paragraphs two documents share: the likeness.
+The words: the number of paragraphs; two sums of hashes of whole paragraphs, for equality; the number of the paragraphs'
+runs (of ``RUN`` words, what is left over being one, too); and ``2 * LANES`` words of two 30-bit lanes, each the sum of
+one bit of the runs' hashes.  A text has fewer runs than a lane can count.  A lane minus half the number of runs is a sum
+of random signs, so scalar products of two such vectors estimate how many runs two documents share: the likeness.
 
 Defined results.  Null text counts as empty; a text without words is the empty multiset, and two of them have likeness
 1.  White space between paragraphs doesn't count.  A null doc_id comes before all others, equal ones are ordered by
@@ -25,15 +26,16 @@ from pyspark.sql import functions as F
 
 from itemlattice.llm.common import documents, text_or_empty
 
-RUN, LANES = 4, 20
-PARAGRAPH = rf"\S+(?:[ \t]+\S+){{0,{RUN - 1}}}"
+RUN, LANES = 4, 30
+PARAGRAPH, RUNS = r"\S(?:[^\n]*\S)?", rf"\S+(?:[^\S\n]+\S+){{0,{RUN - 1}}}"
 MASK = (1 << 60) - 1
-BIT = 1 | 1 << 20 | 1 << 40
+BIT = 1 | 1 << 30
+#: Documents of a range, and ranges at most: 100 TB in so many are 1.5 GB a task, which sorts by spilling.
 PART_DOCS, MAX_PARTS = 2000, 1 << 16
 
 
-def paragraphs(text: Column) -> Column:
-    return F.regexp_extract_all(text, F.lit(PARAGRAPH), F.lit(0))
+def parts(text: Column, pattern: str) -> Column:
+    return F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
 
 
 def _sum(values: Column, of) -> Column:
@@ -42,12 +44,13 @@ def _sum(values: Column, of) -> Column:
 
 def with_fingerprint(df: DataFrame, text: str, name: str) -> DataFrame:
     """Adds column ``name``: the words of the fingerprint of column ``text``, an array of longs."""
-    first, second = F.col(f"__{name}_a"), F.col(f"__{name}_b")
-    df = df.withColumn(f"__{name}_a", F.transform(paragraphs(F.col(text)), lambda p: F.xxhash64(p)))
-    df = df.withColumn(f"__{name}_b", F.transform(first, lambda h: F.xxhash64(h)))
-    sums = [_sum(h, lambda x: x.bitwiseAND(F.lit(MASK))) for h in (first, second)]
-    lanes = [_sum(h, lambda x, i=i: F.shiftrightunsigned(x, i).bitwiseAND(F.lit(BIT))) for h in (first, second) for i in range(LANES)]
-    return df.withColumn(name, F.array(F.size(first).cast("long"), *sums, *lanes)).drop(f"__{name}_a", f"__{name}_b")
+    whole, first, second = (f"__{name}_{x}" for x in "pab")
+    df = df.withColumn(whole, F.transform(parts(F.col(text), PARAGRAPH), lambda p: F.xxhash64(p)))
+    df = df.withColumn(first, F.transform(parts(F.col(text), RUNS), lambda p: F.xxhash64(p)))
+    df = df.withColumn(second, F.transform(first, lambda h: F.xxhash64(h)))
+    sums = [_sum(F.col(whole), lambda x, f=f: f(x).bitwiseAND(F.lit(MASK))) for f in (lambda x: x, lambda x: F.xxhash64(x))]
+    lanes = [_sum(F.col(h), lambda x, i=i: F.shiftrightunsigned(x, i).bitwiseAND(F.lit(BIT))) for h in (first, second) for i in range(LANES)]
+    return df.withColumn(name, F.array(F.size(whole).cast("long"), *sums, F.size(first).cast("long"), *lanes)).drop(whole, first, second)
 
 
 def add(a: Column, b: Column) -> Column:
@@ -71,9 +74,9 @@ def from_text(hexed: Column) -> Column:
 
 def signs(words: Column) -> Column:
     """The lanes as sums of random signs, an array of doubles."""
-    one = F.lit((1 << 20) - 1)
-    lanes = F.flatten(F.transform(F.slice(words, 4, 2 * LANES), lambda w: F.array(*(F.shiftright(w, s).bitwiseAND(one) for s in (0, 20, 40)))))
-    return F.transform(lanes, lambda c: (2 * c - words[0]).cast("double"))
+    one = F.lit((1 << 30) - 1)
+    lanes = F.flatten(F.transform(F.slice(words, 5, 2 * LANES), lambda w: F.array(*(F.shiftright(w, s).bitwiseAND(one) for s in (0, 30)))))
+    return F.transform(lanes, lambda c: (2 * c - words[3]).cast("double"))
 
 
 def product(a: Column, b: Column) -> Column:
@@ -108,8 +111,8 @@ def with_next(docs: DataFrame, part_docs: int = PART_DOCS) -> DataFrame:
     """
     key = F.coalesce(F.col("doc_id").cast("long"), F.lit(-(1 << 63))).alias("key")
     ids = docs.select(key)
-    parts = min(MAX_PARTS, max(1, math.ceil(ids.count() / part_docs)))
-    bounds = sorted({int(b) for b in ids.stat.approxQuantile("key", [k / parts for k in range(1, parts)], 0.1 / parts)}) if parts > 1 else []
+    number = min(MAX_PARTS, max(1, math.ceil(ids.count() / part_docs)))
+    bounds = sorted({int(b) for b in ids.stat.approxQuantile("key", [k / number for k in range(1, number)], 0.1 / number)}) if number > 1 else []
     firsts = sorted(tuple(r) for r in ids.groupBy(_part(F.col("key"), bounds).alias("part")).agg(F.min("key")).collect())
     before = {part: firsts[k - 1][0] for k, (part, _) in enumerate(firsts)}
     first, prior = [None] * (len(bounds) + 1), [0] * (len(bounds) + 1)
