@@ -111,11 +111,37 @@ def as_events(conversations: DataFrame) -> DataFrame:
     return conversations.select("conv_id", "turn", "role", "text").select("conv_id", F.col("turn").alias("seq"), F.lit("message").alias("kind"), n.cast("string").alias("message_id"), "role", "text")
 
 
+def as_log(conversations: DataFrame) -> DataFrame:
+    """The log that a chat service would have kept of the rows of (conv_id, turn, role, text), which fold gives back.
+
+    An assistant's turn is a message whose draft is streamed, then regenerated and streamed anew in two deltas.  Of the
+    others every second one arrives in two parts, and the rest are edited into their last form.  After every fifth turn
+    comes a message that is deleted.  Events of a turn follow one another in ``seq``.
+    """
+    n = F.row_number().over(Window.partitionBy("conv_id").orderBy("turn", "role", "text"))
+    rows = conversations.select("conv_id", "turn", "role", "text").withColumn("n", n)
+    text = F.coalesce("text", F.lit(""))
+    half = F.floor(F.char_length(text) / 2).cast("int")
+    left, right, other = F.substring(text, F.lit(1), half), F.substring(text, half + 1, F.char_length(text)), F.lit(None).cast("string")
+
+    def event(k: int, kind: str, text: Column, role: Column = other, message: str = "") -> Column:
+        return F.struct(F.lit(k).alias("k"), F.lit(kind).alias("kind"), F.concat(F.col("n").cast("string"), F.lit(message)).alias("message_id"), role.alias("role"), text.alias("text"))
+
+    role = F.col("role")
+    answered = F.array(event(0, "message", F.lit(""), role), event(1, "delta", right), event(2, "regenerate", other, role), event(3, "delta", left), event(4, "delta", right))
+    said = F.array(event(0, "message", left, role), event(1, "delta", right))
+    edited = F.array(event(0, "message", right, role), event(1, "edit", text, role))
+    gone = F.array(event(5, "message", left, role, "x"), event(6, "delete", other, other, "x"))
+    events = F.when(role == "assistant", answered).when(F.col("n") % 2 == 0, said).otherwise(edited)
+    rows = rows.withColumn("e", F.explode(F.concat(events, F.when(F.col("n") % 5 == 0, gone).otherwise(F.slice(gone, 1, 0)))))
+    return rows.select("conv_id", (F.col("n").cast("long") * 8 + F.col("e.k")).alias("seq"), "e.kind", "e.message_id", "e.role", "e.text")
+
+
 def op1_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     said = "</s>[INST] ok [/INST]"
     rows = spark.read.parquet(f"{sf_dir}/conversations.parquet").select(F.col("conv_id").cast("long"), F.col("turn").cast("long"), "role", "text")
     more = spark.range(2).select(F.lit(-7).cast("long").alias("conv_id"), F.col("id").alias("turn"), F.element_at(F.array(F.lit("user"), F.lit("assistant")), (F.col("id") + 1).cast("int")).alias("role"), F.lit(said).alias("text"))
-    out = render(fold(as_events(rows.unionByName(more))))
+    out = render(fold(as_log(rows.unionByName(more))))
     turns, loss = read_turns(F.col("formatted")), read_loss(F.col("formatted"), F.col("loss_spans"))
     back = out.select("conv_id", "formatted", turns.alias("turns"), loss.alias("loss"))
     said_all = F.concat_ws("", F.transform("turns", lambda t: F.concat(t.role, F.lit("\n"), t.text, F.lit("\n"))))
