@@ -14,7 +14,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from itemlattice.llm import byte_bpe, chat_format, exact_dedup, language_id, multiset_hash, near_copies, quality_cnn, shard_store, simhash_dedup, source_mix, token_files
+from itemlattice.llm import byte_bpe, chat_format, exact_dedup, language_id, multiset_hash, near_copies, piece_table, quality_cnn, shard_store, simhash_dedup, source_mix, token_files
 from itemlattice.llm.graph import components
 from tests.llm.data import awkward, empty, rows, words
 
@@ -57,6 +57,49 @@ def test_chat_round_trip(spark, template):
     assert chat_format.render(chat_format.fold(events(spark, []))).count() == 0
 
 
+def folded_by_hand(log: list[tuple]) -> dict:
+    """Messages of (seq, kind, message_id, role, text), one event after another."""
+    order = {"message": 0, "edit": 0, "regenerate": 0, "delta": 1, "delete": 2}
+    found: dict = {}
+    for seq, kind, message, role, text in sorted(log, key=lambda e: (e[0], order[e[1]], e[4] or "")):
+        place, said, by = found.get(message, (seq, None, ""))
+        if order[kind] == 0:
+            said, by = text or "", role or ""
+        elif kind == "delta" and (said is not None or message not in found):
+            said, by = (said or "") + (text or ""), by or role or ""
+        elif kind == "delete":
+            said = None
+        found[message] = (place, said, by)
+    return {p: (r, t) for p, t, r in found.values() if t is not None}
+
+
+@pytest.mark.parametrize("seed", range(3))
+def test_chat_fold_against_brute_force(spark, seed):
+    """Random logs with a start for every message; no deltas follow a deletion before the next start."""
+    r, logs = random.Random(seed), {}
+    for conv in range(8):
+        log, live = [], {}
+        for seq in range(1, 60):
+            message = r.choice("abcdef")
+            kind = r.choice(["edit", "regenerate", "delta", "delta", "delete"]) if live.get(message) else "message"
+            live[message] = kind != "delete"
+            log.append((seq, kind, message, r.choice(["user", "assistant"]) if kind != "delta" else None, r.choice(["", "x", "hey ", "</s>", None])))
+        logs[conv] = log
+    rows_ = [(conv, *e) for conv, log in logs.items() for e in log]
+    r.shuffle(rows_)
+    got = {(x.conv_id, x.place): (x.role, x.text) for x in chat_format.fold(events(spark, rows_)).collect()}
+    assert got == {(conv, p): said for conv, log in logs.items() for p, said in folded_by_hand(log).items()}
+
+
+def test_chat_log_gives_its_turns_back(spark):
+    said = [(c, t, role, text) for c in range(3) for t, (role, text) in enumerate([("user", "hello"), ("assistant", "é日本🎉!"), (None, None), ("assistant", ""), ("user", "a"), ("tool", "<s>"), ("assistant", "x" * 3001)])]
+    conv = spark.createDataFrame([*said, (0, 0, "user", "hello"), (None, None, None, None)], "conv_id long, turn long, role string, text string")
+    log = chat_format.as_log(conv)
+    assert {r.kind for r in log.select("kind").distinct().collect()} == {"message", "delta", "edit", "regenerate", "delete"}
+    plain, folded = (sorted((r.conv_id, r.formatted, r.n_turns) for r in chat_format.render(chat_format.fold(e)).collect() if r.conv_id is not None) for e in (chat_format.as_events(conv), log))
+    assert plain == folded and len(folded) == 3
+
+
 def test_chat_repeated_rows(spark):
     conv = spark.createDataFrame([(1, 0, "user", "a"), (1, 0, "user", "a"), (1, None, None, None)], "conv_id long, turn long, role string, text string")
     assert chat_format.render(chat_format.fold(chat_format.as_events(conv))).first().n_turns == 3
@@ -95,6 +138,34 @@ def test_exact_dedup_index_is_persistent(spark, tmp_path):
     assert again.read().count() == 3
 
 
+def test_exact_dedup_batch_again(spark, tmp_path):
+    """A batch that is taken again gets its answer again and appends nothing; its digests count against other batches."""
+    index = exact_dedup.DigestIndex(spark, f"file://{tmp_path}/index")
+    df = exact_dedup.digests(spark.createDataFrame([(1, "a b"), (2, "c"), (3, "c")], "doc_id long, text string"))
+    first, again = (sorted((r.doc_id, r.keep_id, r.kept) for r in index.ingest(df, "one").collect()) for _ in range(2))
+    assert first == again == [(1, 1, True), (2, 2, True), (3, 2, False)] and index.read().count() == 2
+    assert not any(r.kept for r in index.ingest(df, "two").collect()) and index.read().count() == 2
+    index.close()
+
+
+def test_exact_dedup_index_grows(spark, tmp_path):
+    """Buckets that have outgrown their rows are laid out anew, with one file each, and lose nothing."""
+    index = exact_dedup.DigestIndex(spark, f"file://{tmp_path}/index", bucket_rows=4)
+    for k, (a, b, new) in enumerate([(0, 20, 20), (100, 250, 150), (200, 350, 100)]):
+        df = spark.range(a, b).select(F.col("id").alias("doc_id"), F.col("id").cast("string").alias("text"))
+        assert sum(r.kept for r in index.ingest(exact_dedup.digests(df), str(k)).collect()) == new
+    again = exact_dedup.DigestIndex(spark, f"file://{tmp_path}/index", bucket_rows=4)
+    assert again.buckets == index.buckets == 64 and again.read().count() == 270 and again.version == index.version == 2
+
+
+@pytest.mark.parametrize("name", ["stay_id", "stay_hash", "stay_rows", "Stay_ID"])
+def test_rows_stay_with_any_columns(spark, name):
+    """Columns named like working columns pass through the dedup stages."""
+    docs = awkward(spark).withColumn(name, F.lit("mine"))
+    for keep in (exact_dedup.keep_first, near_copies.keep_one):
+        assert {r[name] for r in keep(docs).collect()} == {"mine"}
+
+
 # --- 3: token files
 
 
@@ -298,6 +369,22 @@ def test_quality(spark):
     assert all(h == (zlib.crc32(str(k).encode()) % 5 == 0) for k, h in marks.items())
 
 
+def test_quality_against_brute_force():
+    """Scores of fitted filters, place by place and chunk by chunk."""
+    texts_ = [t.encode() for t in ("", "a", "ab\ncd", words(1, 60), words(2, 400), "é" * 300)]
+    model = quality_cnn.ByteCNN(5).fit([t for t in texts_ if t], np.array([0, 1, 0, 1, 1], np.float32), steps=20)
+    tables, bias, dense, dense_bias, out, out_bias = (p.astype(np.float64) for p in model.p)
+    for t, got in zip(texts_, model.scores(texts_), strict=True):
+        vectors, s = [], 0
+        while t and (s == 0 or s + quality_cnn.SPAN - quality_cnn.STEP < len(t)):
+            chunk = t[s : s + quality_cnn.SPAN].ljust(quality_cnn.SPAN, b"\0")
+            each = [sum(tables[k, chunk[i + k]] for k in range(quality_cnn.TAPS)) for i in range(quality_cnn.SPAN - quality_cnn.TAPS + 1)]
+            vectors.append(np.maximum(np.tanh(np.max(each, 0) + bias) @ dense + dense_bias, 0))
+            s += quality_cnn.STEP
+        both = np.concatenate([np.mean(vectors, 0), np.max(vectors, 0)]) if vectors else np.zeros(2 * quality_cnn.HIDDEN)
+        assert abs(got - 1 / (1 + np.exp(-(both @ out + out_bias[0])))) < 1e-5
+
+
 def test_quality_gradients():
     """Against differences, on a small batch."""
     model, r = quality_cnn.ByteCNN(3), np.random.default_rng(0)
@@ -335,12 +422,22 @@ def test_chunks_cover_everything():
 
 
 def test_multiset_hash_against_brute_force(spark):
-    def fp(t):
-        parts = re.findall(r"[^ \t\n\x0b\f\r]+(?:[ \t]+[^ \t\n\x0b\f\r]+){0,3}", t)
-        a = [xxhash.xxh64_intdigest(p.encode(), 42) for p in parts]
-        b = [xxhash.xxh64_intdigest(struct.pack("<Q", h), 42) for h in a]
+    def words_of(t):
+        lines = [x.strip() for x in re.split("\n", t) if x.strip()]
+        runs = [p for p in re.findall(r"[^ \t\n\x0b\f\r]+(?:[ \t\x0b\f\r]+[^ \t\n\x0b\f\r]+){0,3}", t)]
+        p = [xxhash.xxh64_intdigest(x.encode(), 42) for x in lines]
+        a = [xxhash.xxh64_intdigest(x.encode(), 42) for x in runs]
+        again = lambda hs: [xxhash.xxh64_intdigest(struct.pack("<Q", h), 42) for h in hs]
         m = multiset_hash.MASK
-        return "".join(f"{x:015x}" for x in [len(parts), *(sum(h & m for h in x) & m for x in (a, b)), *(sum(h >> i & multiset_hash.BIT for h in x) & m for x in (a, b) for i in range(20))])
+        lanes = [sum(h >> i & multiset_hash.BIT for h in x) & m for x in (a, again(a)) for i in range(30)]
+        return [len(lines), *(sum(h & m for h in x) & m for x in (p, again(p))), len(runs), *lanes]
+
+    def fp(t):
+        return "".join(f"{x:015x}" for x in words_of(t))
+
+    def likeness(t, u):
+        x, y = (np.array([2 * (w >> s & (1 << 30) - 1) - v[3] for w in v[4:] for s in (0, 30)], float) for v in (words_of(t), words_of(u)))
+        return 1.0 if x @ x + y @ y == 0 else min(1.0, max(0.0, 2 * (x @ y) / (x @ x + y @ y)))
 
     ordered = sorted(((d, t) for d, t in texts()), key=lambda x: (x[0] is not None, x[0] or 0, x[1].encode()))
     for part_docs in (2000, 2):
@@ -353,11 +450,21 @@ def test_multiset_hash_against_brute_force(spark):
         for k in options:
             t, after = ordered[k][1], ordered[(k + 1) % len(ordered)][1]
             e = t[: len(t) - len(t) // 2] + after[: len(t) // 2]
-            edits[hashlib.sha256(e.encode()).hexdigest()] = (fp(t), fp(e))
-        assert (r.fingerprint, r.edited_fingerprint) == edits[r.edited_sha256] and 0 <= r.near_edited <= 1 and 0 <= r.near_next <= 1
+            edits[hashlib.sha256(e.encode()).hexdigest()] = (fp(t), fp(e), likeness(t, e), likeness(t, after))
+        *prints, edited, beside = edits[r.edited_sha256]
+        assert [r.fingerprint, r.edited_fingerprint] == prints and abs(r.near_edited - edited) < 1e-9 and abs(r.near_next - beside) < 1e-9
     assert multiset_hash.compare_edits(empty(spark)).count() == 0
 
 
+def test_multiset_hash_tells_paragraphs_apart(spark):
+    """Runs of a line in another order, or a line broken at a run's end, are other paragraphs; many equal runs don't spill over."""
+    pairs = [("a b c d e f g h", "e f g h a b c d"), ("a b c d e", "a b c d\ne"), ("x y\nz", "z\r\n \nx y"), ("q\n" * 1_200_000, "q\n" * 1_200_000 + "r")]
+    df = multiset_hash.with_fingerprint(multiset_hash.with_fingerprint(spark.createDataFrame(pairs, "a string, b string"), "a", "fa"), "b", "fb")
+    near = multiset_hash.likeness(*(multiset_hash.product(multiset_hash.signs(F.col(x)), multiset_hash.signs(F.col(y))) for x, y in (("fa", "fb"), ("fa", "fa"), ("fb", "fb"))))
+    got = [(r.same, r.near) for r in df.select((F.col("fa") == F.col("fb")).alias("same"), near.alias("near")).collect()]
+    assert [g[0] for g in got] == [False, False, True, False] and got[0][1] == 1 and got[3][1] > 0.999
+
+
 def test_multiset_hash_is_homomorphic(spark):
     lines = [words(k, 9) for k in range(5)]
     df = spark.createDataFrame([("\n".join(lines), "\n".join(lines[::-1]), "\n".join(lines[:3]), "\n".join(lines[3:]))], "a string, b string, c string, d string")
@@ -397,6 +504,49 @@ def test_bpe_is_the_library(spark, codec):
     assert {r.doc_id: r.n_tokens for r in byte_bpe.encode(awkward(spark)).collect()}[7] == 1
 
 
+def colliding() -> list[str]:
+    """Words of a and b that every polynomial hash modulo 2^64 takes for each other, and words about as long as a table's longest."""
+    found = []
+    for n in (10, 11, 12):
+        one = "a"
+        for _ in range(n):
+            one += one.translate(str.maketrans("ab", "ba"))
+        found += [one, one.translate(str.maketrans("ab", "ba"))]
+    return found + ["x" * n for n in range(60, 70)] + ["é" * n for n in range(28, 36)]
+
+
+def test_colliding_pieces(codec):
+    from itemlattice import _tokenizer_assets
+    import tiktoken
+    from tokenizers import Tokenizer
+
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    library = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=codec.ranks, special_tokens={})
+    for t, ids in zip(colliding(), codec.encode_batch(colliding()), strict=True):
+        assert np.frombuffer(ids, "<u4").tolist() == library.encode_ordinary(t)
+    words_library, own = Tokenizer.from_file(path), token_files.WordEncoder(open(path).read())
+    for t, ids in zip(colliding(), own.encode([t.encode() for t in colliding()]), strict=True):
+        assert ids.tolist() == words_library.encode(t, add_special_tokens=False).ids
+
+
+def test_pieces_of_one_hash(monkeypatch):
+    """With hashes that all collide, each piece still has its own ids."""
+    kind = piece_table.Pieces
+
+    class Same(kind):
+        def __init__(self, *parts):
+            super().__init__(*parts)
+            self.hashes = np.full(len(self.hashes), 7, np.uint64)
+
+    monkeypatch.setattr(piece_table, "Pieces", Same)
+    table, r = piece_table.IdTable(bits=2), random.Random(1)
+    for _ in range(4):
+        pieces = [bytes(r.choices(b"ab", k=r.choice([1, 2, 8, 9, 70]))) for _ in range(40)]
+        ends = np.cumsum([len(p) for p in pieces])
+        ids, each = table.ids_of(np.frombuffer(b"".join(pieces), np.uint8), ends - [len(p) for p in pieces], ends, lambda new: [list(p[:5]) for p in new])
+        assert ids.tolist() == [c for p in pieces for c in p[:5]] and each.tolist() == [min(5, len(p)) for p in pieces]
+
+
 def test_perfect_hash():
     for n in (0, 1, 2, 5, 1000):
         keys = [f"k{k}".encode() for k in range(n)]
@@ -418,16 +568,71 @@ def test_language(spark):
     assert sorted(set(model.langs)) == ["de", "en", "fr"] and len(model.langs) == 12
     got = {r.doc_id: r for r in language_id.identify(docs, model).collect()}
     held = [k for k in range(300) if zlib.crc32(str(k).encode()) % 4 == 2]
-    assert sum(got[k].lang_pred == ("en", "de", "fr")[k % 3] for k in held) >= 0.97 * len(held)
-    odd = language_id.identify(awkward(spark), model).collect()
+    nearest = {r.doc_id: r for r in language_id.identify(docs, model, reject=False).collect()}
+    assert sum(nearest[k].lang_pred == ("en", "de", "fr")[k % 3] for k in held) >= 0.97 * len(held)
+    assert all(got[k].lang_pred == ("und" if got[k].rejected else nearest[k].lang_pred) and got[k].score == nearest[k].score for k in got)
+    odd = language_id.identify(awkward(spark), model, reject=False).collect()
     assert len(odd) == len(rows()) and {r.doc_id for r in odd if r.lang_pred == "und"} == {4, 5, 6, 10, None} and all(0 <= r.score <= 1 for r in odd)
-    far = language_id.Centroids(model.langs, model.weights, model.points, max_distance=0.5)
-    assert far.predict(["zzzz qqqq xxxx"])[0] == ["und"]
+    foreign = ["这是一个中文句子，用来测试语言识别。", "Это русское предложение для проверки.", "zzzz qqqq xxxx"]
+    assert [far for t in foreign for far in model.predict([t])[2].tolist()] == [True] * 3
+    unknown = spark.createDataFrame(list(enumerate(foreign)), "doc_id long, text string")
+    assert {r.lang_pred for r in language_id.identify(unknown, model).collect()} == {"und"}
+    assert {(r.lang_pred == "und", r.rejected) for r in language_id.identify(unknown, model, reject=False).collect()} == {(False, True)}
+    assert sum(got[k].rejected for k in held) <= 0.05 * len(held)
     nothing = language_id.train(docs.filter("lang IS NULL"))
     assert {r.lang_pred for r in language_id.identify(docs, nothing).collect()} == {"und"}
     assert language_id.identify(empty(spark), model).count() == 0
 
 
+def grams_by_hand(text: str) -> Counter:
+    """Hashed bytes of two and three letters, one by one."""
+    body = " " + " ".join(x.decode("latin-1") for x in re.findall(rb"[A-Za-z\x80-\xff]+", text.lower().encode())) + " "
+    out: Counter = Counter()
+    for n in (2, 3):
+        for k in range(len(body) - n + 1):
+            code = n
+            for c in body[k : k + n]:
+                code = (code * 257 + ord(c)) % (1 << 32)
+            out[code * 2654435761 % (1 << 32) >> 19] += 1
+    return out
+
+
+def test_language_against_brute_force():
+    """The whole fit's outcome is given; vectors, cosines, the nearest centroid and the verdict are computed one by one."""
+    texts_ = [words(k, 40) + (" über straße" if k % 2 else " été où") for k in range(40)] + ["x", "12 !!", "", "这是", words(9, 3000)]
+    rows_ = [(np.array(sorted(g), np.int64), np.array([g[d] for d in sorted(g)])) for g in map(grams_by_hand, texts_[:40])]
+    model = language_id.Centroids.fit(["de" if k % 2 else "fr" for k in range(40)], rows_)
+    df = Counter(d for at, _ in rows_ for d in at.tolist())
+    names, scores, far = model.predict(texts_)
+    for k, t in enumerate(texts_):
+        if not any(map(str.isalpha, t)):
+            assert (names[k], scores[k], far[k]) == ("und", 0, True)
+            continue
+        g = grams_by_hand(t)
+        v = {d: np.log1p(n) * (np.log(41 / (1 + df[d])) + 1) for d, n in g.items()}
+        norm = sum(x * x for x in v.values()) ** 0.5
+        near = [sum(x * float(point[d]) for d, x in v.items()) / norm for point in model.points]
+        best = max(range(len(near)), key=near.__getitem__)
+        assert names[k] == model.langs[best] or abs(near[best] - near[model.langs.index(names[k])]) < 1e-5
+        assert abs(scores[k] - min(1, max(0, near[best]))) < 1e-5
+        radius = model.radii[best][min(23, sum(g.values()).bit_length() - 1)]
+        assert far[k] == (1 - near[best] > radius) or abs(1 - near[best] - radius) < 1e-5
+
+
+def test_language_sample_is_bounded(spark):
+    """No more than asked for of any language or in all, and a language of few documents whole."""
+    docs = spark.createDataFrame([(k, words(k, 5), "big" if k % 20 else "small") for k in range(2000)], "doc_id long, text string, lang string")
+    asked, fit = [], language_id.Centroids.fit
+    language_id.Centroids.fit = classmethod(lambda cls, langs, rows, *a: asked.append(Counter(langs)) or fit(langs, rows, *a))
+    try:
+        language_id.train(docs, per_lang=100)
+        language_id.train(docs, per_lang=100, total=40)
+    finally:
+        language_id.Centroids.fit = fit
+    small = sum(zlib.crc32(str(k).encode()) % 4 != 2 for k in range(0, 2000, 20))
+    assert asked == [{"big": 100, "small": small}, {"big": 20, "small": 20}]
+
+
 # --- near copies of the pipeline
 
 
