@@ -7,10 +7,10 @@ from dataclasses import dataclass
 from functools import cached_property
 
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from itemlattice.plans.storage import bucketed, local_table, stored
+from itemlattice.plans.storage import bucketed, local_table, numbered, stored
 
 BUCKETS, BUCKET_ROWS = 8, 4_000_000
 #: Itemsets that the driver may hold; levels and dictionaries above it stay tables.
@@ -83,7 +83,7 @@ class Encoded:
         #: (item, support) of the frequent items in order, if they're few enough for the driver.
         self.known: list[tuple[str, int]] | None = sorted((r["item"], r["support"]) for r in frequent.collect()) if self.m <= LOCAL_SETS else None
         if self.known is None:
-            self.items = stored(frequent.select((F.row_number().over(Window.orderBy("item")) - 1).alias("item_id"), "item", "support"), "items")
+            self.items = stored(numbered(frequent, "items", "item").select(F.col("place").cast("int").alias("item_id"), "item", "support"), "items")
         else:
             self.items = local_table(self.spark, {"item_id": (range(self.m), pa.int32()), "item": ([i for i, _ in self.known], pa.string()), "support": ([n for _, n in self.known], pa.int64())})
         #: Share of the cells that are set, over frequent items.

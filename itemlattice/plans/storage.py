@@ -91,6 +91,23 @@ def stored(df: DataFrame, name: str, keep: bool = False, **measures) -> DataFram
     return df.sparkSession.read.schema(df.schema).parquet(path), {k: v or 0 for k, v in seen.get.items()}
 
 
+def numbered(df: DataFrame, name: str, *order) -> DataFrame:
+    """``df``, stored, with ``place``: 0, 1, .. in the order of the columns ``order``.
+
+    Rows are sorted in ranges; one count for each range reaches the driver.
+    """
+    at = F.monotonically_increasing_id()  # the range in the upper bits, the row within it in the lower 33
+    rows = stored(df.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("place", at), name)
+    part, row = F.shiftrightunsigned("place", 33), F.col("place").bitwiseAND(F.lit((1 << 33) - 1))
+    before, total = {}, 0
+    for r in sorted(rows.groupBy(part.alias("part")).count().collect()):
+        before[r["part"]], total = total, total + r["count"]
+    if len(before) < 2:
+        return rows.withColumn("place", row)
+    starts = local_table(df.sparkSession, {"range_no": (before.keys(), pa.int64()), "range_start": (before.values(), pa.int64())})
+    return rows.join(F.broadcast(starts), part == F.col("range_no")).withColumn("place", row + F.col("range_start")).drop("range_no", "range_start")
+
+
 def bucketed(df: DataFrame, name: str, key: str, buckets: int) -> DataFrame:
     """``df`` as a table bucketed by ``key``: grouping or joining by it needs no exchange."""
     table = f"{name}_{uuid.uuid4().hex}"
