@@ -20,7 +20,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from itemlattice.llm.common import documents, text_or_empty, word_count, written
+from itemlattice.llm.common import documents, free_name, text_or_empty, word_count, written
+from itemlattice.plans.storage import numbered
 
 BUDGET, MAX_EPOCHS, WEIGHTS, SEED = 1.5, 2.0, (5.0, 2.0, 1.0), 17
 GROUP_DOCS = 5000
@@ -35,9 +36,9 @@ def source_sizes(sized: DataFrame) -> DataFrame:
 
 
 def repeating_weights(sources: DataFrame, weights: tuple[float, ...] = WEIGHTS) -> DataFrame:
-    """source, weight: the sources by code point, null last, take the weights in turn.  One row a source."""
-    place = F.row_number().over(Window.orderBy(F.col("source").asc_nulls_last())) - 1
-    return sources.select("source", F.element_at(F.array(*map(F.lit, weights)), (place % len(weights) + 1).cast("int")).alias("weight"))
+    """source, weight: the sources by code point, null last, take the weights in turn.  One row a source; numbered in ranges."""
+    in_turn = F.element_at(F.array(*map(F.lit, weights)), (F.col("place") % len(weights) + 1).cast("int"))
+    return numbered(sources.select("source"), "mix-order", F.col("source").asc_nulls_last()).select("source", in_turn.alias("weight"))
 
 
 def water_fill(sources: DataFrame, budget: float, max_epochs: float = MAX_EPOCHS) -> DataFrame:
@@ -95,12 +96,13 @@ def mix(docs: DataFrame, weights: DataFrame | None = None, budget: float = BUDGE
 
 def materialise(docs: DataFrame, planned: DataFrame) -> DataFrame:
     """The rows of ``docs`` as often as the plan takes them whole (``cut=False``), with all their columns."""
-    key = F.struct(F.coalesce(F.col("doc_id").cast("string"), F.lit("-")), F.coalesce("source", F.lit("-")))
-    copies = (F.col("repeats") + (F.col("part") > 0).cast("long")).alias("__copies")
-    # rows that repeat a doc_id share their copies
-    times = planned.select(F.xxhash64(key).alias("__key"), copies, "size").filter("__copies > 0").groupBy("__key", F.col("size").alias("__size")).agg(F.max("__copies").alias("__copies"))
-    keyed = docs.select(*(F.col(f"`{c}`") for c in docs.columns), F.xxhash64(key).alias("__key"), word_count(text_or_empty()).alias("__size"))
-    return keyed.join(times, ["__key", "__size"]).withColumn("__n", F.explode(F.sequence(F.lit(1).cast("long"), F.col("__copies")))).select(*(F.col(f"`{c}`") for c in docs.columns))
+    copies = F.col("repeats") + (F.col("part") > 0).cast("long")
+    # rows that repeat doc_id, source and size share their copies
+    id_, source, size, times, n = (free_name(docs, f"mix_{x}") for x in ("id", "source", "size", "times", "n"))
+    plan_ = planned.groupBy("doc_id", "source", "size").agg(F.max(copies).alias(times)).filter(F.col(times) > 0).toDF(id_, source, size, times)
+    same = F.col("doc_id").eqNullSafe(F.col(id_)) & F.col("source").eqNullSafe(F.col(source)) & (word_count(text_or_empty()) == F.col(size))
+    each = docs.join(plan_.hint("shuffle_hash"), same).withColumn(n, F.explode(F.sequence(F.lit(1).cast("long"), F.col(times))))
+    return each.select(*(F.col(f"`{c}`") for c in docs.columns))
 
 
 def op5_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:

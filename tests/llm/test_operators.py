@@ -286,6 +286,22 @@ def test_mix(spark, cut):
     assert source_mix.mix(empty(spark)).count() == 0
 
 
+def test_materialise_takes_what_is_planned(spark):
+    """Null sources and ids are themselves, not the name ``-``; columns named like working columns pass through."""
+    docs = spark.createDataFrame([(k, words(k, 10 + k), [None, "-", "a"][k % 3], "mine") for k in range(60)] + [(None, words(99, 30), "-", "mine")], "doc_id long, text string, source string, mix_size string")
+    planned = source_mix.mix(docs, cut=False)
+    wanted = Counter({(r.doc_id, r.source): r.repeats + (r.part > 0) for r in planned.collect()})
+    got = source_mix.materialise(docs, planned).collect()
+    assert Counter((r.doc_id, r.source) for r in got) == +wanted and {r.mix_size for r in got} == {"mine"}
+
+
+def test_many_sources_take_weights_in_turn(spark):
+    names = [f"s{k:04d}" for k in range(700)]
+    df = spark.createDataFrame([(s,) for s in [*names, None]], "source string").repartition(7)
+    got = {r.source: r.weight for r in source_mix.repeating_weights(df).collect()}
+    assert got == {s: (5.0, 2.0, 1.0)[k % 3] for k, s in enumerate([*names, None])}
+
+
 @pytest.mark.parametrize("seed", range(5))
 def test_water_fill(spark, seed):
     r = random.Random(seed)
