@@ -15,7 +15,9 @@ similarity is ``least`` or more.  Each set has a SimHash fingerprint of 64 bits
 
 Large groups would give all their pairs, so links are looked for in rounds.  In the first ones each component looks at the
 head of its groups only and asks for its nearest one; this joins the copies of one text at a cost that is linear in
-them.  The last round takes all pairs within the radius that still lie in different components.
+them.  The last round takes all pairs within the radius that still lie in different components.  It only lists links that
+span them: texts so connected are a cluster, whose sets are brought together, part by part, and all its pairs within the
+radius are counted there by products of 0-1 matrices.  So pairs that fail are never rows of a table.
 
 Defined results.  Null text counts as empty; all texts without words are one group.  A text of fewer words is one shingle.
 A null doc_id comes after all others.  Of rows that repeat doc_id and text one stays.  An empty table gives an empty
@@ -35,7 +37,7 @@ from pyspark.sql import functions as F
 
 from itemlattice.functions.shipping import map_arrow
 from itemlattice.llm.common import first_rows, scratch, sliced, written
-from itemlattice.llm.graph import components
+from itemlattice.llm.graph import components, spanning
 from itemlattice.llm.simhash_dedup import LOWER, distance, folded
 
 #: Similarity as a fraction, words of a shingle, lanes and radius of the fingerprints, rows of a key above which it's dealt into parts.
@@ -44,7 +46,9 @@ LEAST, WORDS, LANES, RADIUS, HOT, SEED, TILE = (4, 5), 5, 4, 82, 4096, 42, 512
 SAMPLE, COMMON, LATE = 16, 4, 200_000
 #: Rows of (text, pair) up to which they're broadcast to where the texts are read; above, both are shuffled.
 SENT = 200_000
-ROUNDS = 2
+#: Rounds before the last, pairs of one head in a task, and shingles of a part of a cluster: the least, the parts at first, the most.
+ROUNDS, FAN, PART = 2, 64, (1 << 14, 16, 1 << 19)
+COLUMNS = 4096
 FPS = [f"fp{k}" for k in range(LANES)]
 
 
@@ -169,7 +173,7 @@ def head_links(batches: Iterator[pa.RecordBatch], radius: int, least: tuple[int,
 
 
 def pair_links(batches: Iterator[pa.RecordBatch], radius: int, least: tuple[int, int], tile: int) -> Iterator[pa.RecordBatch]:
-    """Of rows (g, root, pop, node, n, fingerprint) sorted so: all pairs of a group within the radius whose components differ."""
+    """Of rows (g, root, pop, node, n, fingerprint) sorted so: links that span the pairs of a group within the radius whose components differ."""
     earlier: list[tuple] = []
     for batch in batches:
         g, root, pop, node, n, *fp = (batch.column(c).to_numpy() for c in ("g", "root", "pop", "node", "n", *FPS))
@@ -187,8 +191,7 @@ def pair_links(batches: Iterator[pa.RecordBatch], radius: int, least: tuple[int,
                 left.append(m[i[ok]]), right.append(now[3][j[ok]])
             earlier = [t for t in earlier if t[0][0][-1] == now[0][-1]] + [(now, span)]
         if left:
-            a, b = np.unique([(x := np.concatenate(left)).clip(max=(y := np.concatenate(right))), np.maximum(x, y)], axis=1)
-            yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in spanning(np.concatenate(left), np.concatenate(right))], ["a", "b"])
 
 
 def nearest_heads(rows: DataFrame, radius: int, least: tuple[int, int]) -> DataFrame:
@@ -198,8 +201,8 @@ def nearest_heads(rows: DataFrame, radius: int, least: tuple[int, int]) -> DataF
     return found.groupBy("root").agg(F.min(F.struct("far", "b", "a")).alias("near")).select("near.a", "near.b")
 
 
-def all_pairs(rows: DataFrame, radius: int, least: tuple[int, int], tile: int) -> DataFrame:
-    """Distinct pairs (a, b) within the radius; keys dealt into parts have them meet pairwise."""
+def all_links(rows: DataFrame, radius: int, least: tuple[int, int], tile: int) -> DataFrame:
+    """Links (a, b) that span all pairs within the radius; keys dealt into parts have them meet pairwise."""
     met = rows.withColumn("own", F.pmod(F.xxhash64("node"), "parts")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
     pop = sum((F.bit_count(c) for c in FPS[1:]), F.bit_count(FPS[0])).cast("int").alias("pop")
     dealt = met.select(F.xxhash64("h", F.least("own", "other"), F.greatest("own", "other")).alias("g"), "root", pop, "node", "n", *FPS)
@@ -225,17 +228,27 @@ def similar(batches: Iterator[pa.RecordBatch], least: tuple[int, int]) -> Iterat
         yield pa.RecordBatch.from_arrays([pa.array([p[k] for p in out], pa.int64()) for k in range(2)], ["a", "b"])
 
 
-def confirmed(pairs: DataFrame, nodes: DataFrame, texts: DataFrame, words: int, least: tuple[int, int], hot: int) -> DataFrame:
+def _near_texts(wanted: DataFrame, texts: DataFrame) -> DataFrame:
+    """The texts of (of, hash, ..), each row beside its own; the wanted rows are sent to the texts if they're few."""
+    few = F.broadcast(wanted) if wanted.count() <= SENT else wanted
+    return texts.join(few, (F.col("text_hash") == F.col("hash")) & F.col("doc_id").eqNullSafe(F.col("of")))
+
+
+def _owner(nodes: DataFrame) -> DataFrame:
+    """node, and the doc_id and text_hash of a row that has its set."""
+    return nodes.select("node", F.col("first.doc_id").alias("of"), F.col("first.text_hash").alias("hash"))
+
+
+def confirmed(pairs: DataFrame, nodes: DataFrame, texts: DataFrame, words: int, least: tuple[int, int]) -> DataFrame:
     """The pairs whose whole sets are as similar as asked.
 
     Each ``a`` is sent to its ``b``, one set beside another in memory; a ``b`` of many pairs is dealt into parts.
     """
-    many = pairs.groupBy("b").agg(F.ceil(F.count(F.lit(1)) / hot).cast("int").alias("parts"))
+    many = pairs.groupBy("b").agg(F.ceil(F.count(F.lit(1)) / FAN).cast("int").alias("parts"))
     asked = pairs.join(many, "b").select(F.col("a").alias("node"), F.col("b").alias("key"), F.pmod(F.xxhash64("a"), "parts").cast("int").alias("part"), F.lit(1).alias("place"))
     heads = many.select(F.col("b").alias("node"), F.col("b").alias("key"), F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.lit(0).alias("place"))
-    orders = written(asked.unionByName(heads).join(nodes.select("node", F.col("first.doc_id").alias("of"), F.col("first.text_hash").alias("hash")), "node"), "near-orders")
-    few = F.broadcast(orders) if orders.count() <= SENT else orders
-    found = texts.join(few, (F.col("text_hash") == F.col("hash")) & F.col("doc_id").eqNullSafe(F.col("of"))).select("key", "part", "place", "node", "text")
+    orders = written(asked.unionByName(heads).join(_owner(nodes), "node"), "near-orders")
+    found = _near_texts(orders, texts).select("key", "part", "place", "node", "text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in sliced(batches):
@@ -245,6 +258,76 @@ def confirmed(pairs: DataFrame, nodes: DataFrame, texts: DataFrame, words: int,
     return map_arrow(sets.repartition("key", "part").sortWithinPartitions("key", "part", "place", "node"), lambda it: similar(it, least), "a long, b long")
 
 
+def overlaps(a: list[np.ndarray], b: list[np.ndarray]) -> np.ndarray:
+    """How many elements each set of the one list shares with each of the other, by products of 0-1 matrices of the shared elements."""
+    left, right = np.concatenate(a), np.concatenate(b)
+    shared = np.intersect1d(left, right)
+    out = np.zeros((len(a), len(b)), np.float32)
+    places = []
+    for sets, flat in ((a, left), (b, right)):
+        at = np.minimum(np.searchsorted(shared, flat), max(len(shared) - 1, 0))
+        ok = shared[at] == flat if len(shared) else np.zeros(len(flat), bool)
+        places.append((np.repeat(np.arange(len(sets)), [len(s) for s in sets])[ok], at[ok]))
+    for s in range(0, len(shared), COLUMNS):
+        dense = []
+        for (row, at), n in zip(places, (len(a), len(b)), strict=True):
+            own = (at >= s) & (at < s + COLUMNS)
+            block = np.zeros((n, min(COLUMNS, len(shared) - s)), np.float32)
+            block[row[own], at[own] - s] = 1
+            dense.append(block)
+        out += dense[0] @ dense[1].T
+    return out
+
+
+def cluster_links(batches: Iterator[pa.RecordBatch], radius: int, least: tuple[int, int], tile: int) -> Iterator[pa.RecordBatch]:
+    """Of rows (cluster, i, j, node, root, n, fingerprint, hashes) sorted so: links that span the confirmed pairs of each (cluster, i, j), which is held whole."""
+
+    def links(held: list[tuple]) -> pa.RecordBatch:
+        node, root, n = (np.array([r[k] for r in held], np.int64) for k in range(3))
+        fp = [np.array([r[3 + k] for r in held], np.int64).view(np.uint64) for k in range(LANES)]
+        sets, left, right = [r[-1] for r in held], [], []
+        for s in range(0, len(held), tile):
+            for t in range(s, len(held), tile):
+                x, y = slice(s, s + tile), slice(t, t + tile)
+                near = (distance([f[x, None] for f in fp], [f[None, y] for f in fp]) <= radius) & (root[x, None] != root[None, y]) & _fits(n[x, None], n[None, y], least)
+                if near.any():
+                    i, j = np.nonzero(near & (overlaps(sets[x], sets[y]) * (least[0] + least[1]) >= (n[x, None] + n[None, y]) * least[0]))
+                    left.append(node[x][i]), right.append(node[y][j])
+        a, b = spanning(*(np.concatenate([np.zeros(0, np.int64), *v]) for v in (left, right)))
+        return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
+
+    held, now = [], None
+    for batch in batches:
+        column = batch.column("hashes")
+        ends, flat = column.offsets.to_numpy(), column.values.to_numpy().view(np.uint64)
+        for k, (key, *row) in enumerate(zip(zip(*(batch.column(c).to_pylist() for c in ("cluster", "i", "j")), strict=True), *(batch.column(c).to_pylist() for c in ("node", "root", "n", *FPS)), strict=True)):
+            if key != now and held:
+                yield links(held)
+                held = []
+            now = key
+            held.append((*row, flat[ends[k] : ends[k + 1]].copy()))
+    if held:
+        yield links(held)
+
+
+def in_clusters(found: DataFrame, roots: DataFrame, nodes: DataFrame, texts: DataFrame, words: int, least: tuple[int, int], radius: int, tile: int) -> DataFrame:
+    """Links (a, b) that span the confirmed pairs of different components within the clusters (node, root) of ``found``."""
+    some = written(found.select("node", F.col("root").alias("cluster")).join(nodes.select("node", "n", *FPS), "node").join(_owner(nodes), "node").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node")), "near-clusters")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in sliced(batches):
+            yield pa.RecordBatch.from_arrays([batch.column("node"), lists(_sets(batch, words))], ["node", "hashes"])
+
+    wanted = _near_texts(some.select("node", "of", "hash"), texts).select("node", "text")
+    sets = written(map_arrow(wanted, run, "node long, hashes array<long>").dropDuplicates(["node"]), "near-sets")
+    low, first, high = PART
+    total = F.sum("n")
+    parts = F.greatest(F.ceil(total / high), F.least(F.lit(first), F.ceil(total / low))).cast("int").alias("parts")
+    dealt = some.join(some.groupBy("cluster").agg(parts), "cluster").withColumn("own", F.pmod(F.xxhash64("node"), "parts")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    rows = dealt.join(sets, "node").select("cluster", F.least("own", "other").cast("int").alias("i"), F.greatest("own", "other").cast("int").alias("j"), "node", "root", "n", *FPS, "hashes")
+    return map_arrow(rows.repartition("cluster", "i", "j").sortWithinPartitions("cluster", "i", "j", "root", "node"), lambda it: cluster_links(it, radius, least, tile), "a long, b long")
+
+
 def groups(docs: DataFrame, words: int = WORDS, least: tuple[int, int] = LEAST, hot: int = HOT, radius: int = RADIUS, tile: int = TILE) -> DataFrame:
     """doc_id, text_hash, root of every row: the same root for all rows that similar pairs connect."""
     texts = docs.select(F.col("doc_id").cast("long"), F.xxhash64("text").alias("text_hash"), F.col("text").cast("string"))
@@ -256,8 +339,10 @@ def groups(docs: DataFrame, words: int = WORDS, least: tuple[int, int] = LEAST,
         links, roots = None, None
         for k in range(ROUNDS + 1):
             known = shared.withColumn("root", F.col("node")) if roots is None else shared.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
-            pairs = written(nearest_heads(known, radius, least) if k < ROUNDS else all_pairs(known, radius, least, tile), "near-pairs")
-            sure = confirmed(pairs, nodes, texts, words, least, hot)
+            if k < ROUNDS:
+                sure = confirmed(written(nearest_heads(known, radius, least), "near-pairs"), nodes, texts, words, least)
+            else:
+                sure = in_clusters(components(written(all_links(known, radius, least, tile), "near-links")), roots, nodes, texts, words, least, radius, tile)
             links = written(sure if links is None else links.union(sure), "near-links")
             roots = written(components(links), "near-roots")
         named = nodes.select("node").join(roots, "node", "left").select("node", F.coalesce("root", "node").alias("root"))
