@@ -9,9 +9,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from itemlattice.operators import support
-from itemlattice.operators.candidates import drop_each
+from itemlattice.operators.candidates import drop_each, propose
 from itemlattice.operators.closure import close, dedup
-from itemlattice.operators.miner import Run, search
+from itemlattice.operators.miner import UNIONS, Run, first_level, next_level, search
 from itemlattice.plans.context import Context, Threshold
 from itemlattice.plans.storage import stored
 
@@ -35,16 +35,23 @@ def closed_by_definition(context: Context, minsup: float | int | Threshold) -> D
 
 
 def closed_each_level(context: Context, minsup: float | int | Threshold, *, counting: str = "auto") -> tuple[DataFrame, Run]:
-    """Frequent closed itemsets, closing the generators of every level as soon as it's counted."""
-    run = search(context.encode(minsup), "closed_each_level", counting)
-    found = None
-    for level, record in zip(run.levels, run.records, strict=False):
+    """Frequent closed itemsets, closing the generators of every level as soon as it's counted: two passes a level.
+
+    The next level is only made once this one's closures are stored; a record of level 0 stands for each closing pass.
+    """
+    encoded = context.encode(minsup)
+    run, closed = Run(encoded, "closed_each_level"), None
+    level = first_level(encoded, run)
+    while level.kept:
+        run.levels.append(level)
         began = time.monotonic()
-        own = dedup(close(run.encoded, level.sets, level.kept * level.size, level.kept))
-        found = own if found is None else found.unionByName(own)
-        record["seconds"] += time.monotonic() - began
-    closed = found.dropDuplicates(["id"]) if found is not None else run.sets()
-    return run.encoded.decode(closed).select("itemset", "size", "support"), run
+        own = dedup(close(encoded, level.sets, level.kept * level.size, level.kept))
+        # a closure found at a smaller size is known already
+        closed = stored(own if closed is None else closed.unionByName(own.join(closed.select("id"), "id", "left_anti")), "closed-so-far")
+        run.passes += 1
+        run.records.append({"run": run.name, "level": 0, **dict.fromkeys(("candidates", "after_subset_check", "counted", "frequent", "merged"), 0), "kept": level.kept, "pass": run.passes, "seconds": time.monotonic() - began})
+        level = next_level(encoded, level, run, counting, True, None)
+    return encoded.decode(run.sets() if closed is None else closed).select("itemset", "size", "support"), run
 
 
 def _small(context: Context, cells: int) -> dict[str, frozenset]:
@@ -126,9 +133,10 @@ def maximal_bidirectional(context: Context, minsup: float | int | Threshold, max
         if not top:
             break
         size += 1
-        have = set(level)
-        proposed = [a + b[-1:] for a in level for b in level if a[:-1] == b[:-1] and a[-1] < b[-1]]
-        proposed = [c for c in proposed if all(c[:k] + c[k + 1 :] in have for k in range(size)) and not any(set(c) <= set(s) for s in sure)]
+        proposed = propose(dict.fromkeys(level, 0), UNIONS)
+        if proposed is None:
+            raise ValueError("too many sets at the bottom")
+        proposed = [c for c in proposed[1] if not any(set(c) <= set(s) for s in sure)]
         counts = count(proposed)
         level = sorted({c for c, n in counts.items() if n >= least} | {c for s in sure for c in combinations(s, size)})
         for bad in [set(c) for c, n in counts.items() if n < least]:

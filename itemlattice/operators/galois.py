@@ -70,3 +70,35 @@ def check_laws(context: Context, itemsets: DataFrame) -> DataFrame:
         .unionByName(bad(pairs.filter(size_of("x.closure", "y.closure") > 0), "monotonicity"))
         .unionByName(bad(pairs.filter("x.support < y.support"), "antitone"))
     )
+
+
+def check_lemmas(context: Context, itemsets: DataFrame) -> DataFrame:
+    """(law, checked, violations) over pairs of the given itemsets that occur: what the miner's prunes and its closing rest on.
+
+    ``support of closure``: a set and its closure have one support.  ``union``: the closure of a union is that of the union
+    of the closures.  ``equal support``: a set within another of its support has the other's closure.  ``growing``: sets of
+    one closure have it after the same items are added to both.  Pairs are compared, so give few.
+    """
+    closed = stored(closure(context, itemsets).filter("support > 0"), "closures")
+    united = lambda a, b: F.array_sort(F.array_union(a, b))
+    pairs = closed.alias("x").join(closed.alias("y"), F.col("x.itemset") < F.col("y.itemset"))
+    plain, whole = united("x.itemset", "y.itemset"), united("x.closure", "y.closure")
+    both = stored(pairs.select(F.col("x.closure").alias("first"), F.col("y.closure").alias("second"), plain.alias("plain"), whole.alias("whole")), "unions")
+    asked = both.select(F.col("plain").alias("itemset")).union(both.select("whole")).union(closed.select("closure")).distinct()
+    known = stored(closure(context, asked), "closures-of-unions")
+    of = lambda name: known.select(F.col("itemset").alias(name), F.col("closure").alias(f"{name}_closure"), F.col("support").alias(f"{name}_support"))
+    unions = stored(both.join(of("plain"), "plain").join(of("whole"), "whole"), "unions-closed")
+    supports = closed.join(of("closure"), "closure")
+    nested = pairs.filter((F.size(F.array_except("x.itemset", "y.itemset")) == 0) | (F.size(F.array_except("y.itemset", "x.itemset")) == 0)).filter("x.support = y.support")
+    grown = unions.select("first", "second", "plain_closure").unionByName(unions.select(F.col("second").alias("first"), F.col("first").alias("second"), "plain_closure"))
+    grown = grown.groupBy("first", "second").agg(F.count_distinct("plain_closure").alias("n"))
+
+    def counted(df: DataFrame, law: str, bad) -> DataFrame:
+        return df.agg(F.count(F.lit(1)).alias("checked"), F.count_if(bad).alias("violations")).select(F.lit(law).alias("law"), "checked", "violations")
+
+    return (
+        counted(supports, "support of closure", F.col("support") != F.col("closure_support"))
+        .unionByName(counted(unions, "union", F.col("plain_closure") != F.col("whole_closure")))
+        .unionByName(counted(nested, "equal support", F.col("x.closure") != F.col("y.closure")))
+        .unionByName(counted(grown, "growing", F.col("n") > 1))
+    )

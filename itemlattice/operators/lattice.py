@@ -2,14 +2,15 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from itemlattice.functions.itemsets import containment
 from itemlattice.operators.derive import closures
 from itemlattice.operators.miner import Mined, mine_closed
+from itemlattice.operators.support import exploded, occurrences
 from itemlattice.plans.context import Context, Encoded
-from itemlattice.plans.storage import stored
+from itemlattice.plans.storage import numbered, stored
 
 
 def order(closed: DataFrame) -> DataFrame:
@@ -50,17 +51,23 @@ def full(context: Context, max_candidates: int = 1_000_000) -> Mined:
 
 def concepts(encoded: Encoded, closed: DataFrame) -> DataFrame:
     """(id, oid): the objects of each closed set."""
-    parts = closed.select("id", F.size("items").alias("size"), F.explode("items").alias("item_id"))
-    met = encoded.cells.join(parts, "item_id").groupBy("id", "oid").agg(F.count(F.lit(1)).alias("n"), F.first("size").alias("size"))
-    return met.filter("n = size").select("id", "oid")
+    return _placed(encoded, closed).join(encoded.context.positions, "pos").select("id", "oid")
+
+
+def _placed(encoded: Encoded, closed: DataFrame) -> DataFrame:
+    """(id, pos): the objects of each set by their positions, found where the words lie: nothing is exchanged."""
+    rows = closed.agg(F.sum(F.size("items"))).first()[0] or 0
+    seen = occurrences(encoded, exploded(closed, rows))
+    own = F.filter(F.sequence(F.lit(0), F.lit(63)), lambda k: F.call_function("getbit", F.col("bits"), k) == 1)
+    return seen.select("id", F.col("word"), F.explode(own).alias("bit")).select("id", (F.col("word") * 64 + F.col("bit")).alias("pos"))
 
 
 def assign(encoded: Encoded, closed: DataFrame) -> DataFrame:
     """(oid, itemset, size, support): each object's most specific closed set: the largest, then the rarest, then the first by name."""
     named = encoded.decode(closed)
-    known = concepts(encoded, closed).join(named.select("id", "itemset", "size", "support"), "id")
-    best = Window.partitionBy("oid").orderBy(F.desc("size"), "support", "itemset")
-    return known.withColumn("place", F.row_number().over(best)).filter("place = 1").select("oid", "itemset", "size", "support")
+    ranked = numbered(named.select("id", "itemset", "size", "support"), "concept-order", F.desc("size"), "support", "itemset")
+    best = _placed(encoded, closed).join(ranked.select("id", "place"), "id").groupBy("pos").agg(F.min("place").alias("place"))
+    return best.join(ranked, "place").join(encoded.context.positions, "pos").select("oid", "itemset", "size", "support")
 
 
 def check_duality(encoded: Encoded, closed: DataFrame) -> DataFrame:

@@ -21,8 +21,8 @@ from itemlattice.operators.closure import close, close_by_aggregate, close_by_in
 from itemlattice.plans.context import LOCAL_SETS, Context, Encoded, Threshold
 from itemlattice.plans.storage import local_table, stored
 
-#: Unions of two sets that the driver may make for one level.
-UNIONS = 2_000_000
+#: Unions of two sets that the driver may make for one level, and candidates of a level that it may hold.
+UNIONS, PROPOSED = 2_000_000, 200_000
 
 
 class Level:
@@ -100,7 +100,7 @@ def next_level(encoded: Encoded, level: Level, run: Run, counting: str, equal_su
     pairs = level.kept * (level.kept - 1) // 2
     if level.size == 1 and max_candidates is not None and pairs > max_candidates:
         raise Capped(f"{pairs} candidates of size 2")
-    if level.rows is not None and (proposed := cand.propose(level.rows, support.PAIR_LIMIT if level.size == 1 else UNIONS)) is not None:
+    if level.rows is not None and (proposed := cand.propose(level.rows, support.PAIR_LIMIT if level.size == 1 else UNIONS)) is not None and len(proposed[1]) <= PROPOSED:
         return _next_local(encoded, level, run, proposed, counting, equal_support, max_candidates)
     return _next_table(encoded, level, run, counting, equal_support, max_candidates)
 

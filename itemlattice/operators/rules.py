@@ -51,9 +51,38 @@ def approximate(rules: DataFrame) -> DataFrame:
     return rules.filter("support < antecedent_support")
 
 
-def pseudo_closed(closed: DataFrame, n: int) -> DataFrame:
+def pseudo_closed(generators: DataFrame, n: int) -> DataFrame:
     """(id, items, support, closure): frequent sets that aren't closed and hold the closures of all smaller such sets in them.
 
+    Found from the generators (id, items, support, closure), whose number is that of the closed sets, not of all frequent
+    ones.  Each generator grows by the closures of the generators that it holds, its own closure left out; among
+    those that grow towards the same closure and don't reach it, the smallest by inclusion are the pseudo-closed sets.
+    The empty set is one if some item is in all ``n`` objects, and then has the smallest closed set as closure.
+    """
+    nothing = F.expr("array()").cast("array<int>")
+    every = stored(generators.select("items", "support", "closure"), "generators")
+    first = every.filter(F.col("support") == n).orderBy(F.size("closure")).limit(1).select("closure", "support")
+    bottom = first.select(F.xxhash64(nothing).alias("id"), nothing.alias("items"), "support", "closure")
+    rest = every.filter((F.col("support") < n) & (F.col("items") != F.col("closure"))).withColumn("target", F.xxhash64("closure"))
+    laws = stored(rest.select("items", "closure", "target").unionByName(bottom.select("items", "closure", F.xxhash64("closure").alias("target"))).withColumn("rule", F.monotonically_increasing_id()), "implications")
+    lhs = laws.select(F.col("rule").alias("id"), "items")
+    now, seen = stored(rest.select(F.xxhash64("items").alias("id"), "items", "support", "closure", "target"), "growing", n=F.sum(F.size("items")))
+    while True:
+        inside = containment(lhs, now.select("id", "items"), strict=False).withColumnRenamed("small_id", "rule").join(laws.select("rule", "target", F.col("closure").alias("more")), "rule")
+        more = inside.join(now.select(F.col("id").alias("big_id"), F.col("target").alias("own")), "big_id").filter("target <> own").groupBy("big_id").agg(F.array_distinct(F.flatten(F.collect_set("more"))).alias("more"))
+        grown = now.join(more.withColumnRenamed("big_id", "id"), "id", "left").withColumn("items", F.array_sort(F.array_union("items", F.coalesce("more", nothing)))).drop("more")
+        before = seen["n"]
+        now, seen = stored(grown, "growing", n=F.sum(F.size("items")))
+        if seen["n"] == before:
+            break
+    open_ = stored(now.filter("items <> closure").select(F.xxhash64("items").alias("id"), "items", "support", "closure", "target").dropDuplicates(["id"]), "quasi-closed")
+    smaller = open_.select(F.col("items").alias("less"), "target").join(open_.select("id", "items", "target"), "target").filter((F.size("less") < F.size("items")) & is_subset(F.col("less"), F.col("items"))).select("id").distinct()
+    return stored(open_.join(smaller, "id", "left_anti").drop("target").unionByName(bottom), "pseudo")
+
+
+def pseudo_closed_by_definition(closed: DataFrame, n: int) -> DataFrame:
+    """The same from the definition: all frequent itemsets are listed, so closed sets may not be long.
+
     Sizes go upwards; at each size a set falls if an accepted smaller one lies in it and its closure doesn't.  The empty
     set is one if some item is in all ``n`` objects.
     """
@@ -167,11 +196,12 @@ def entails(basis: DataFrame, reduced: DataFrame, rules: DataFrame) -> DataFrame
     return joined.join(known, ["part", "whole"], "left").select(*rules.columns, F.when(F.col("whole") == F.col("part"), 1.0).otherwise(F.col("c")).alias("implied_confidence"))
 
 
-def check_lossless(closed: DataFrame, n: int, minconf: float) -> DataFrame:
+def check_lossless(mined: Mined, minconf: float) -> DataFrame:
     """Rules that the reduced sets lose or invent against all valid rules: none."""
+    closed, n = mined.closed, mined.encoded.n
     itemsets = stored(frequent(closed), "itemsets")
     every = with_measures(valid_rules(itemsets, minconf), n).select("antecedent", "consequent", "kind", "confidence")
-    rebuilt = rebuild(itemsets, exact_basis(pseudo_closed(closed, n)), approx_reduced(closed, minconf))
+    rebuilt = rebuild(itemsets, exact_basis(pseudo_closed(mined.generators, n)), approx_reduced(closed, minconf))
     every = stored(every, "all-rules")
     rebuilt = stored(rebuilt, "rebuilt-rules")
     return every.exceptAll(rebuilt).unionByName(rebuilt.exceptAll(every))
@@ -182,7 +212,7 @@ def mine_rules(mined: Mined, minconf: float, mode: str = "reduced") -> DataFrame
     n = mined.encoded.n
     if mode == "all":
         return with_measures(valid_rules(frequent(mined.closed), minconf), n)
-    return with_measures(exact_basis(pseudo_closed(mined.closed, n)).unionByName(approx_reduced(mined.closed, minconf)), n)
+    return with_measures(exact_basis(pseudo_closed(mined.generators, n)).unionByName(approx_reduced(mined.closed, minconf)), n)
 
 
 def functional_hints(mined: Mined) -> DataFrame:

@@ -20,12 +20,14 @@ from pyspark.sql import functions as F
 
 from itemlattice.functions.shipping import map_arrow
 from itemlattice.plans.context import Context, Encoded
-from itemlattice.plans.storage import local_table
+from itemlattice.plans.storage import local_table, stored
 
 #: Rows of exploded candidates up to which they're broadcast (about 16 bytes each).
 BROADCAST_ROWS = 4_000_000
 #: Distinct pairs of items above which pairs are counted from the objects instead of being enumerated.
 PAIR_LIMIT = 200_000
+#: Items of an object above which its pairs are made in several tasks.
+HEAVY = 2_000
 
 
 def exploded(candidates: DataFrame, rows: int | None) -> DataFrame:
@@ -121,16 +123,24 @@ def count(encoded: Encoded, candidates: DataFrame, strategy: str = "auto", rows:
 
 
 def count_local(encoded: Encoded, sets: list[tuple[int, ...]], strategy: str = "auto") -> dict[tuple[int, ...], int]:
-    """Supports of itemsets on the driver, in one query over the data; those that never occur are left out."""
+    """Supports of the frequent ones of itemsets on the driver, in one query over the data; no others reach the driver."""
     strategy = choose(encoded) if strategy == "auto" else strategy
     found = _trie(encoded, [(k, list(s)) for k, s in enumerate(sets)]) if strategy == "trie" else STRATEGIES[strategy](encoded, local_parts(encoded, sets))
-    return {sets[r.id]: r.support for r in found.collect()}
+    return {sets[r.id]: r.support for r in found.filter(F.col("support") >= encoded.min_count).collect()}
 
 
 def count_pairs(encoded: Encoded) -> DataFrame:
-    """(items, support) of the frequent pairs, counted within the objects: pairs that never occur cost nothing."""
-    left, right = encoded.cells.select("pos", F.col("item_id").alias("a")), encoded.cells.select("pos", F.col("item_id").alias("b"))
-    pairs = left.join(right, "pos").filter("a < b").groupBy("a", "b").agg(F.count(F.lit(1)).alias("support"))
+    """(items, support) of the frequent pairs, counted within the objects: pairs that never occur cost nothing.
+
+    The items of an object with more than ``HEAVY`` are dealt into parts, each of which meets all its items in a task of its own.
+    """
+    left, right, keys = encoded.cells.select("pos", F.col("item_id").alias("a")), encoded.cells.select("pos", F.col("item_id").alias("b")), ["pos"]
+    heavy = stored(encoded.cells.groupBy("pos").count().filter(F.col("count") > HEAVY).select("pos", F.ceil(F.col("count") / HEAVY).cast("int").alias("parts")), "heavy")
+    if heavy.limit(1).count():
+        parts, keys = F.coalesce("parts", F.lit(1)), ["pos", "part"]
+        left = left.join(heavy, "pos", "left").select("pos", "a", F.pmod(F.xxhash64("a"), parts).cast("int").alias("part"))
+        right = right.join(heavy, "pos", "left").select("pos", "b", F.explode(F.sequence(F.lit(0), parts - 1)).alias("part"))
+    pairs = left.join(right, keys).filter("a < b").groupBy("a", "b").agg(F.count(F.lit(1)).alias("support"))
     return pairs.filter(F.col("support") >= encoded.min_count).select(F.array("a", "b").alias("items"), "support")
 
 

@@ -46,7 +46,7 @@ def rule_reduction(mined: Mined, minconf: float) -> dict:
     return {
         "valid": n.valid,
         "exact": n.exact or 0,
-        "exact_basis": rules.exact_basis(rules.pseudo_closed(mined.closed, mined.encoded.n)).count(),
+        "exact_basis": rules.exact_basis(rules.pseudo_closed(mined.generators, mined.encoded.n)).count(),
         "approximate": rules.approx_reduced(mined.closed, minconf).count(),
         "covers": rules.approx_reduced(mined.closed, minconf, covers_only=True).count(),
     }

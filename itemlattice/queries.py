@@ -145,6 +145,15 @@ def galois_laws(spark, sf_dir):
     return galois.check_laws(context, spark.createDataFrame([(s,) for s in sets], "itemset array<string>"))
 
 
+@query("lemma_checks", "SELECT unnest(['support of closure', 'union', 'equal support', 'growing']) AS law, CAST(0 AS BIGINT) AS violations")
+def lemma_checks(spark, sf_dir):
+    """Over all itemsets of the event types."""
+    context = ctx(spark, sf_dir, "user_day")
+    m = mine_closed(context, 1)
+    named = m.encoded.decode(derive.frequent(m.closed)).select(F.split("itemset", ",").alias("itemset"))
+    return galois.check_lemmas(context, named).select("law", "violations")
+
+
 # --- mining -----------------------------------------------------------------------------------------------------------
 
 MINED = {
@@ -181,9 +190,10 @@ def closed_conversations(spark, sf_dir):
     return mined(spark, sf_dir, "conversation_words", 0.5).itemsets()
 
 
-@query("closed_synthetic")
-def closed_synthetic(spark, sf_dir):
-    return mine_closed(Context(workloads.synthetic_baskets(spark, 10, 4, 200, 5000), "synthetic"), 0.02).itemsets()
+#: Average object size, average pattern size, items and objects of the two published synthetic datasets.
+SYNTHETIC = {"t10i4": ((10, 4, 1000, 100_000), 0.02), "t20i6": ((20, 6, 1000, 100_000), 0.04)}
+for _name, (_shape, _minsup) in SYNTHETIC.items():
+    query(f"closed_{_name}", oracle.closed(oracle.synthetic(*_shape), _minsup))(lambda spark, sf_dir, n=_name, p=_shape, t=_minsup: mine_closed(Context(workloads.synthetic_baskets(spark, *p), n), t).itemsets())
 
 
 @query("generators_census", oracle.generators(oracle.census(20), 0.2))
@@ -208,14 +218,7 @@ def _frequent(run: Run) -> DataFrame:
 
 query("apriori_frequent_basket", oracle.frequent(oracle.BRAND, 0.01))(lambda s, d: _frequent(baselines.apriori(ctx(s, d, "basket_brand"), 0.01)))
 query("apriori_frequent_census", oracle.frequent(oracle.census(20), 0.2))(lambda s, d: _frequent(baselines.apriori(ctx(s, d, "census20"), 0.2)))
-_TAGS8 = f"SELECT oid, item FROM ({oracle.TAGS}) WHERE item IN (SELECT item FROM ({oracle.TAGS}) GROUP BY item ORDER BY count(*) DESC, item LIMIT 8)"
-
-
-@query("apriori_frequent_tags", oracle.frequent(_TAGS8, 0.9))
-def apriori_frequent_tags(spark, sf_dir):
-    pairs = workloads.html_tags(spark, sf_dir).distinct()
-    top = pairs.groupBy("item").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "item").limit(8).select("item")
-    return _frequent(baselines.apriori(Context(pairs.join(F.broadcast(top), "item"), "tags8"), 0.9))
+query("apriori_frequent_tags", oracle.all_tags(0.9))(lambda s, d: _frequent(baselines.apriori(ctx(s, d, "html_tags"), 0.9)))
 
 
 query("closed_by_definition", oracle.closed(oracle.census(20), 0.2))(lambda s, d: baselines.closed_by_definition(ctx(s, d, "census20"), 0.2))
@@ -271,23 +274,31 @@ query("approx_covers", oracle.rules(*_C20, (1, 2), "fc", oracle.COVER))(lambda s
 
 
 def _pseudo(m: Mined) -> DataFrame:
-    return _names(m.encoded, rules.pseudo_closed(m.closed, m.encoded.n), "items", "closure").select(F.col("items").alias("itemset"), "closure", "support")
+    return _names(m.encoded, rules.pseudo_closed(m.generators, m.encoded.n), "items", "closure").select(F.col("items").alias("itemset"), "closure", "support")
 
 
 query("pseudo_closed_example", "SELECT * FROM (VALUES ('A', 'A,C', CAST(3 AS BIGINT)), ('B', 'B,E', 4), ('E', 'B,E', 4)) v(itemset, closure, support)")(lambda s, d: _pseudo(mined(s, d, "example", 2)))
-query("pseudo_closed_census")(lambda s, d: _pseudo(mined(s, d, "census20", 0.2)))
+_PSEUDO = "array_to_string(items, ',') AS itemset, array_to_string(closure, ',') AS closure"
+query("pseudo_closed_census", oracle.pseudo(*_C20) + f"SELECT {_PSEUDO}, support FROM pc")(lambda s, d: _pseudo(mined(s, d, "census20", 0.2)))
+query("pseudo_closed_by_definition", oracle.pseudo(*_C20) + f"SELECT {_PSEUDO}, support FROM pc")(
+    lambda s, d: (m := mined(s, d, "census20", 0.2), _names(m.encoded, rules.pseudo_closed_by_definition(m.closed, m.encoded.n), "items", "closure").select(F.col("items").alias("itemset"), "closure", "support"))[1]
+)
 query("exact_basis_example", "SELECT * FROM (VALUES ('A', 'C', CAST(3 AS BIGINT)), ('B', 'E', 4), ('E', 'B', 4)) v(antecedent, consequent, support)")(
-    lambda s, d: (m := mined(s, d, "example", 2), shown_rules(m.encoded, rules.exact_basis(rules.pseudo_closed(m.closed, m.encoded.n))).select("antecedent", "consequent", "support"))[1]
+    lambda s, d: (m := mined(s, d, "example", 2), shown_rules(m.encoded, rules.exact_basis(rules.pseudo_closed(m.generators, m.encoded.n))).select("antecedent", "consequent", "support"))[1]
 )
 
 
-@query("exact_basis")
+_REST = "array_to_string(list_filter(closure, lambda x: NOT list_contains(items, x)), ',')"
+_BASIS = f"SELECT array_to_string(items, ',') AS antecedent, {_REST} AS consequent, support, support / (SELECT n FROM n) AS ratio, 1.0::DOUBLE AS confidence, 'exact' AS kind FROM pc"
+
+
+@query("exact_basis", oracle.pseudo(*_C20) + _BASIS)
 def exact_basis(spark, sf_dir):
     m = mined(spark, sf_dir, "census20", 0.2)
-    return shown_rules(m.encoded, rules.exact_basis(rules.pseudo_closed(m.closed, m.encoded.n)))
+    return shown_rules(m.encoded, rules.exact_basis(rules.pseudo_closed(m.generators, m.encoded.n)))
 
 
-@query("pseudo_closed_lectic")
+@query("pseudo_closed_lectic", oracle.pseudo(*_C20) + f"SELECT {_PSEUDO} FROM pc")
 def pseudo_closed_lectic(spark, sf_dir):
     m = mined(spark, sf_dir, "census20", 0.2)
     sets = [(frozenset(r["items"]), r.support) for r in m.closed.collect()]
@@ -296,6 +307,30 @@ def pseudo_closed_lectic(spark, sf_dir):
     return _names(m.encoded, df, "items", "closure").select(F.col("items").alias("itemset"), "closure")
 
 
+def _census10(spark: SparkSession, sf_dir: str) -> Mined:
+    return mine_closed(Context(workloads.census_width(spark, sf_dir, 10), "census10"), 0.1)
+
+
+_C10R = (oracle.census(10), 0.1)
+
+
+@query("mine_rules_census", f"SELECT * FROM ({oracle.pseudo(*_C10R)}{_BASIS}) UNION ALL SELECT * FROM ({oracle.rules(*_C10R, (1, 2), 'fc', 'a.support > b.support')})")
+def mine_rules_census(spark, sf_dir):
+    """The exact basis and the reduced approximate rules themselves."""
+    m = _census10(spark, sf_dir)
+    found = rules.mine_rules(m, 0.5)
+    return _names(m.encoded, found, "antecedent", "consequent").select("antecedent", "consequent", "support", "ratio", "confidence", "kind")
+
+
+@query("rules_entailed_census", f"SELECT antecedent, consequent, support, confidence AS implied_confidence FROM ({oracle.rules(*_C10R, (1, 2))})")
+def rules_entailed_census(spark, sf_dir):
+    """Each valid rule with the confidence that follows from the two reduced sets."""
+    m = _census10(spark, sf_dir)
+    every = rules.valid_rules(derive.frequent(m.closed), 0.5)
+    found = rules.entails(rules.exact_basis(rules.pseudo_closed(m.generators, m.encoded.n)), rules.approx_reduced(m.closed, 0.5), every)
+    return _names(m.encoded, found, "antecedent", "consequent").select("antecedent", "consequent", "support", "implied_confidence")
+
+
 query("mine_rules", "SELECT * FROM (VALUES ('exact', CAST(3 AS BIGINT)), ('approximate', CAST(3 AS BIGINT))) v(kind, rules)")(
     lambda s, d: rules.mine_rules(mined(s, d, "example", 2), 0.7).groupBy("kind").agg(F.count(F.lit(1)).alias("rules"))
 )
@@ -305,7 +340,7 @@ query("mine_rules", "SELECT * FROM (VALUES ('exact', CAST(3 AS BIGINT)), ('appro
 def rules_entailed(spark, sf_dir):
     m = mined(spark, sf_dir, "example", 2)
     every = rules.valid_rules(derive.frequent(m.closed), 0.7)
-    found = rules.entails(rules.exact_basis(rules.pseudo_closed(m.closed, m.encoded.n)), rules.approx_reduced(m.closed, 0.7), every)
+    found = rules.entails(rules.exact_basis(rules.pseudo_closed(m.generators, m.encoded.n)), rules.approx_reduced(m.closed, 0.7), every)
     return _names(m.encoded, found, "antecedent", "consequent").select("antecedent", "consequent", "support", "implied_confidence")
 
 
@@ -315,20 +350,25 @@ def check_lossless(spark, sf_dir):
     for name, minsup, minconf in (("example", 2, 0.5), ("user_day", 0.02, 0.5), ("census10", 0.1, 0.5)):
         context = Context(workloads.census_width(spark, sf_dir, 10), name) if name == "census10" else ctx(spark, sf_dir, name)
         m = mine_closed(context, minsup)
-        out.append((name, rules.check_lossless(m.closed, m.encoded.n, minconf).count()))
+        out.append((name, rules.check_lossless(m, minconf).count()))
     return spark.createDataFrame(out, "workload string, violations long")
 
 
-@query("rule_interest", oracle.mined(oracle.EXAMPLE, 2) + """SELECT array_to_string(a.items, ',') AS antecedent, array_to_string(c.items, ',') AS consequent,
+_INTEREST = """SELECT array_to_string(a.items, ',') AS antecedent, array_to_string(c.items, ',') AS consequent,
 round((b.support / a.support) / (c.support / n), 9) AS lift, round(b.support / n - a.support / n * (c.support / n), 9) AS leverage, CASE WHEN b.support < a.support THEN round((1 - c.support / n) / (1 - b.support / a.support), 9) END AS conviction
-FROM l a JOIN l b ON len(a.items) < len(b.items) AND list_has_all(b.items, a.items) JOIN l c ON array_to_string(c.items, ',') = array_to_string(list_filter(b.items, lambda x: NOT list_contains(a.items, x)), ',') CROSS JOIN n""")
-def rule_interest(spark, sf_dir):
-    m = mined(spark, sf_dir, "example", 2)
+FROM l a JOIN l b ON len(a.items) < len(b.items) AND list_has_all(b.items, a.items) JOIN l c ON array_to_string(c.items, ',') = array_to_string(list_filter(b.items, lambda x: NOT list_contains(a.items, x)), ',') CROSS JOIN n"""
+
+
+def _interest(m: Mined) -> DataFrame:
     sets = derive.frequent(m.closed)
     found = rules.with_interest(rules.with_measures(rules.valid_rules(sets, 0.0), m.encoded.n), sets, m.encoded.n)
     return _names(m.encoded, found, "antecedent", "consequent").select("antecedent", "consequent", *(F.round(c, 9).alias(c) for c in ("lift", "leverage", "conviction")))
 
 
+query("rule_interest", oracle.mined(oracle.EXAMPLE, 2) + _INTEREST)(lambda s, d: _interest(mined(s, d, "example", 2)))
+query("rule_interest_events", oracle.mined(oracle.USER_DAY, 0.02) + _INTEREST)(lambda s, d: _interest(mined(s, d, "user_day", 0.02)))
+
+
 # --- lattice ----------------------------------------------------------------------------------------------------------
 
 query("lattice_order", oracle.order(*_C20))(lambda s, d: (m := mined(s, d, "census20", 0.2), shown_pairs(m.encoded, m.closed, lattice.order(m.closed)))[1])
@@ -351,9 +391,31 @@ def lattice_full(spark, sf_dir):
     return m.encoded.decode(m.closed).select("itemset", "support")
 
 
+_FULL = """, u AS (SELECT string_agg(item, ',' ORDER BY item) AS itemset FROM fi) SELECT array_to_string(items, ',') AS itemset, support FROM fc
+UNION ALL SELECT '', n FROM n WHERE NOT EXISTS (SELECT 1 FROM fc WHERE support = n) UNION ALL SELECT itemset, 0 FROM u WHERE NOT EXISTS (SELECT 1 FROM fc WHERE array_to_string(items, ',') = itemset)"""
+
+
+@query("lattice_full_events", oracle.mined(oracle.USER_DAY, 1) + _FULL)
+def lattice_full_events(spark, sf_dir):
+    m = lattice.full(ctx(spark, sf_dir, "user_day"))
+    return m.encoded.decode(m.closed).select("itemset", "support")
+
+
+@query("lattice_join_meet_census", oracle.mined(*_C20) + """, pair AS (SELECT a.items AS a, b.items AS b FROM (SELECT items FROM fc ORDER BY array_to_string(items, ',') LIMIT 1) a, (SELECT items FROM fc WHERE len(items) = 3 ORDER BY array_to_string(items, ',') LIMIT 1) b)
+SELECT 'join' AS what, array_to_string(fc.items, ',') AS itemset FROM fc, pair WHERE list_has_all(fc.items, a) AND list_has_all(fc.items, b) AND NOT EXISTS (SELECT 1 FROM fc f WHERE list_has_all(f.items, a) AND list_has_all(f.items, b) AND len(f.items) < len(fc.items))
+UNION ALL SELECT 'meet', array_to_string(list_sort(list_intersect(a, b)), ',') FROM pair""")
+def lattice_join_meet_census(spark, sf_dir):
+    """Join (no row if no frequent closed set holds both) and meet of the first closed set by name and the first of three items."""
+    m = mined(spark, sf_dir, "census20", 0.2)
+    named = m.encoded.decode(m.closed).select("id", "items", "itemset", "size")
+    family = named.orderBy("itemset").limit(1).unionByName(named.filter("size = 3").orderBy("itemset").limit(1)).select("id", "items")
+    joined, met = shown(m.encoded, lattice.join(m.closed, family)), m.encoded.decode(lattice.meet(family))
+    return joined.select(F.lit("join").alias("what"), "itemset").unionByName(met.select(F.lit("meet").alias("what"), "itemset"))
+
+
 @query("duality_check", "SELECT CAST(0 AS BIGINT) AS violations")
 def duality_check(spark, sf_dir):
-    m = mined(spark, sf_dir, "example", 1)
+    m = mined(spark, sf_dir, "user_day", 1)
     return lattice.check_duality(m.encoded, m.closed).agg(F.count(F.lit(1)).alias("violations"))
 
 
@@ -376,6 +438,14 @@ def concept_purity(spark, sf_dir):
     return metrics.purity(lattice.assign(m.encoded, m.closed), labels)
 
 
+@query("concept_purity_quality", oracle.assigned(oracle.TEXT, 0.4) + """, got AS (SELECT itemset, quality, count(*) AS n FROM best JOIN (SELECT doc_id, max(quality) AS quality FROM labels WHERE quality IS NOT NULL GROUP BY doc_id) ON doc_id = oid WHERE place = 1 GROUP BY ALL), top AS (SELECT itemset, max(n) AS best, sum(n) AS n FROM got GROUP BY itemset)
+SELECT CAST(sum(n) AS BIGINT) AS objects, count(*) AS groups, round(sum(best) / sum(n), 6) AS purity FROM top""")
+def concept_purity_quality(spark, sf_dir):
+    m = mined(spark, sf_dir, "text_words", 0.4)
+    labels = table(spark, sf_dir, "labels").filter("quality IS NOT NULL").groupBy(F.col("doc_id").alias("oid")).agg(F.max("quality").alias("label"))
+    return metrics.purity(lattice.assign(m.encoded, m.closed), labels)
+
+
 @query("concept_purity_embedding", oracle.assigned(oracle.SIGNS, 0.2) + """, got AS (SELECT itemset, label, count(*) AS n FROM best JOIN embeddings ON vec_id = oid WHERE place = 1 GROUP BY ALL), top AS (SELECT itemset, max(n) AS best, sum(n) AS n FROM got GROUP BY itemset)
 SELECT CAST(sum(n) AS BIGINT) AS objects, count(*) AS groups, round(sum(best) / sum(n), 6) AS purity FROM top""")
 def concept_purity_embedding(spark, sf_dir):
@@ -384,15 +454,10 @@ def concept_purity_embedding(spark, sf_dir):
     return metrics.purity(lattice.assign(m.encoded, m.closed), labels)
 
 
-@query("functional_hints", """WITH o AS (SELECT * FROM orders ORDER BY o_orderkey LIMIT 10000), x AS (SELECT n_name AS nation, r_name AS region, o_orderpriority AS oprio, CASE WHEN o_orderpriority IN ('1-URGENT', '2-HIGH') THEN 'y' ELSE 'n' END AS urgent,
-o_orderstatus AS ostatus, CASE WHEN o_orderstatus = 'F' THEN 'n' ELSE 'y' END AS open, month(o_orderdate) AS month, quarter(o_orderdate) AS quarter, month(o_orderdate) <= 6 AS half
-FROM o JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey)
-SELECT unnest(['nation', 'oprio', 'ostatus', 'month', 'month', 'quarter']) AS source, unnest(['region', 'urgent', 'open', 'quarter', 'half', 'half']) AS target, true AS complete""")
+@query("functional_hints", oracle.functional(oracle.census(20), 0.025))
 def functional_hints(spark, sf_dir):
-    """At 2.5% every value of the planted sources is frequent."""
-    found = rules.functional_hints(closed_singles(spark, sf_dir))
-    planted = [("nation", "region"), ("oprio", "urgent"), ("ostatus", "open"), ("month", "quarter"), ("month", "half"), ("quarter", "half")]
-    return found.join(F.broadcast(spark.createDataFrame(planted, "source string, target string")), ["source", "target"])
+    """At 2.5%; ``complete`` tells which sources have no rarer values."""
+    return rules.functional_hints(closed_singles(spark, sf_dir))
 
 
 def closed_singles(spark: SparkSession, sf_dir: str) -> Mined:
@@ -415,38 +480,87 @@ def size_ratio(spark, sf_dir):
     return spark.createDataFrame(out, "workload string, frequent long, closed long")
 
 
-@query("scaleup_sizes", " UNION ALL ".join(f"SELECT * FROM ({oracle.counts(oracle.census(w), 0.1, f'w{w}')})" for w in (10, 12, 14, 16)))
+WIDTHS = (10, 12, 14, 16, 18, 20, 22, 24)
+
+
+@query("scaleup_sizes", " UNION ALL ".join(f"SELECT * FROM ({oracle.counts(oracle.census(w), 0.1, f'w{w}')})" for w in WIDTHS))
 def scaleup_sizes(spark, sf_dir):
     out = []
-    for w in (10, 12, 14, 16):
+    for w in WIDTHS:
         m = mine_closed(Context(workloads.census_width(spark, sf_dir, w), f"w{w}"), 0.1)
         out.append((f"w{w}", derive.frequent(m.closed).count(), m.closed.count()))
     return spark.createDataFrame(out, "workload string, frequent long, closed long")
 
 
-@query("passes_and_candidates")
+#: The experiment as sweeps: workload, thresholds, its SQL, candidates at which a search is stopped, length up to which the SQL then lists itemsets.
+SWEEPS = {
+    "t10_name": ("basket_name", (0.01, 0.005, 0.0025), oracle.NAME, None, None),
+    "t10_brand": ("basket_brand", (0.02, 0.01, 0.005, 0.0025), oracle.BRAND, None, None),
+    "t20": ("customer_brand", (0.6, 0.5, 0.4), oracle.CUSTOMER, None, None),
+    "late_merge": ("late_merge", (0.004,), oracle.LATE, None, None),
+    "c20": ("census20", (0.2, 0.1, 0.05), oracle.census(20), None, None),
+    "c73": ("census73", (0.95, 0.9, 0.85), oracle.census(24, True), None, None),
+    "text": ("text_words", (0.4, 0.35), oracle.TEXT, None, None),
+    "text_rare": ("text_rare", (0.05, 0.02, 0.015), oracle.RARE, None, None),
+    "user_day": ("user_day", (0.05, 0.02), oracle.USER_DAY, None, None),
+}
+RUNS = "workload string, minsup double, run string, status string, passes long, counted long, levels long, merge_size long, kept long, sets long"
+
+
+def runs_of(spark: SparkSession, sf_dir: str, cases: list[tuple], most: int | None = None) -> list[dict]:
+    """Records of miner and baseline, seconds included, for each (label, context, threshold)."""
+    return [r for label, context, minsup in cases for r in metrics.compare(context, label, minsup, max_candidates=most)]
+
+
+def sweep_cases(spark: SparkSession, sf_dir: str, name: str) -> list[tuple]:
+    workload, thresholds, *_ = SWEEPS[name]
+    context = ctx(spark, sf_dir, workload)
+    return [(workload, context, t) for t in thresholds]
+
+
+def scale_cases(spark: SparkSession, sf_dir: str) -> list[tuple]:
+    return [(f"w{w}", Context(workloads.census_width(spark, sf_dir, w), f"w{w}"), 0.1) for w in WIDTHS]
+
+
+def _runs(spark: SparkSession, found: list[dict]) -> DataFrame:
+    return spark.createDataFrame([tuple(r[c.split()[0]] for c in RUNS.split(", ")) for r in found], RUNS)
+
+
+def _costs(*cases: tuple) -> str:
+    return " UNION ALL ".join(f"SELECT * FROM ({oracle.costs(*c)})" for c in cases)
+
+
+for _name, (_workload, _thresholds, _sql, _most, _longest) in SWEEPS.items():
+    query(f"sweep_{_name}", _costs(*((_sql, t, _workload, _most, _longest) for t in _thresholds)))(lambda s, d, n=_name: _runs(s, runs_of(s, d, sweep_cases(s, d, n), SWEEPS[n][3])))
+query("sweep_scale", _costs(*((oracle.census(w), 0.1, f"w{w}") for w in WIDTHS)))(lambda s, d: _runs(s, runs_of(s, d, scale_cases(s, d))))
+
+
+@query("passes_and_candidates", _costs((oracle.BRAND, 0.01, "basket_brand"), (oracle.census(20), 0.2, "census20"), (oracle.TEXT, 0.4, "text_words")))
 def passes_and_candidates(spark, sf_dir):
     """Miner and baseline side by side on a sparse and on two correlated workloads."""
-    found = []
-    for name, minsup in (("basket_brand", 0.01), ("census20", 0.2), ("text_words", 0.4)):
-        found += metrics.compare(ctx(spark, sf_dir, name), name, minsup)
-    columns = ("workload", "minsup", "run", "status", "passes", "counted", "levels", "merge_size", "kept", "sets")
-    return spark.createDataFrame([tuple(r[c] for c in columns) for r in found], "workload string, minsup double, run string, status string, passes long, counted long, levels long, merge_size long, kept long, sets long")
+    return _runs(spark, runs_of(spark, sf_dir, [(n, ctx(spark, sf_dir, n), t) for n, t in (("basket_brand", 0.01), ("census20", 0.2), ("text_words", 0.4))]))
+
+
+@query("run_times")
+def run_times(spark, sf_dir):
+    """Seconds of miner and baseline over the census-like thresholds; they differ from run to run, so no SQL can check them."""
+    found = runs_of(spark, sf_dir, sweep_cases(spark, sf_dir, "c20"))
+    return spark.createDataFrame([(r["workload"], r["minsup"], r["run"], r["seconds"]) for r in found], "workload string, minsup double, run string, seconds double")
 
 
-@query("run_metrics")
+@query("run_metrics", oracle.metrics(oracle.census(20), 0.2))
 def run_metrics(spark, sf_dir):
     return mined(spark, sf_dir, "census20", 0.2).run.metrics().drop("seconds")
 
 
-@query("capped_baseline")
+#: On these dense contexts the baseline doesn't fit: it's stopped at so many candidates, the miner isn't.
+MOST = 2000
+
+
+@query("capped_baseline", _costs((oracle.TAGS, 0.9, "html_tags", MOST, 5), (oracle.census(24, True), 0.85, "census73", MOST)).replace("SELECT * FROM (", "SELECT workload, run, status, passes, counted FROM ("))
 def capped_baseline(spark, sf_dir):
-    """The dense contexts on which the baseline doesn't fit: it's capped, the miner isn't."""
-    out = []
-    for name, minsup in (("html_tags", 0.9), ("census73", 0.85)):
-        for r in metrics.compare(ctx(spark, sf_dir, name), name, minsup, max_candidates=2000):
-            out.append((name, r["run"], r["status"], r["passes"], r["counted"]))
-    return spark.createDataFrame(out, "workload string, run string, status string, passes long, counted long")
+    found = runs_of(spark, sf_dir, [(n, ctx(spark, sf_dir, n), t) for n, t in (("html_tags", 0.9), ("census73", 0.85))], MOST)
+    return _runs(spark, found).select("workload", "run", "status", "passes", "counted")
 
 
 @query("rule_reduction", oracle.mined(*_C20) + f"""SELECT (SELECT count(*) FROM l a JOIN l b ON len(a.items) < len(b.items) AND list_has_all(b.items, a.items) WHERE b.support * 10 >= a.support * 7) AS valid,
@@ -481,6 +595,25 @@ def _example_rules(spark: SparkSession) -> tuple[Mined, DataFrame]:
     return m, shown_rules(m.encoded, rules.valid_rules(derive.frequent(m.closed), 0.5))
 
 
+_EVENT_RULES = oracle.rules(oracle.USER_DAY, 0.02, (1, 20))
+
+
+def _event_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    m = mined(spark, sf_dir, "user_day", 0.02)
+    return shown_rules(m.encoded, rules.valid_rules(derive.frequent(m.closed), 0.05))
+
+
+@query("topk_rules_events", f"SELECT * FROM ({_EVENT_RULES}) ORDER BY confidence DESC, support DESC, antecedent, consequent LIMIT 10")
+def topk_rules_events(spark, sf_dir):
+    return _event_rules(spark, sf_dir).orderBy(F.desc("confidence"), F.desc("support"), "antecedent", "consequent").limit(10)
+
+
+@query("rules_window_rank_events", f"SELECT * FROM (SELECT antecedent, consequent, confidence, row_number() OVER (PARTITION BY antecedent ORDER BY confidence DESC, support DESC, consequent) AS place FROM ({_EVENT_RULES})) WHERE place <= 2")
+def rules_window_rank_events(spark, sf_dir):
+    place = F.row_number().over(Window.partitionBy("antecedent").orderBy(F.desc("confidence"), F.desc("support"), "consequent")).cast("long")
+    return _event_rules(spark, sf_dir).select("antecedent", "consequent", "confidence", place.alias("place")).filter("place <= 2")
+
+
 @query("topk_rules", f"SELECT * FROM ({oracle.rules(oracle.EXAMPLE, 2, (1, 2))}) ORDER BY confidence DESC, support DESC, antecedent, consequent LIMIT 10")
 def topk_rules(spark, sf_dir):
     return _example_rules(spark)[1].orderBy(F.desc("confidence"), F.desc("support"), "antecedent", "consequent").limit(10)

@@ -9,7 +9,8 @@ from itemlattice.sources.contexts import bin_numeric, first_objects, from_column
 
 #: The worked example: five objects.
 EXAMPLE = {1: "ACD", 2: "BCE", 3: "ABCE", 4: "BE", 5: "ABCE"}
-OBJECTS = 10_000
+#: Objects of the published census extract; the workloads here take all orders unless told so.
+EXTRACT = 10_000
 
 
 def example(spark: SparkSession, sf_dir: str | None = None) -> DataFrame:
@@ -64,8 +65,8 @@ def _yes(condition) -> F.Column:
     return F.when(condition, "y").otherwise("n")
 
 
-def census_rows(spark: SparkSession, sf_dir: str, objects: int | None = OBJECTS) -> DataFrame:
-    """An order a row, with its customer's place and what its lines add up to; the first ``objects`` by key."""
+def census_rows(spark: SparkSession, sf_dir: str, objects: int | None = None) -> DataFrame:
+    """An order a row, with its customer's place and what its lines add up to; all orders, or the first ``objects`` by key."""
     orders = table(spark, sf_dir, "orders")
     orders = orders if objects is None else first_objects(orders, "o_orderkey", objects)
     customer, nation, region = (table(spark, sf_dir, t) for t in ("customer", "nation", "region"))
@@ -128,16 +129,16 @@ def census_flags() -> dict:
     return {name: _yes(x) for name, x in flags.items()}
 
 
-def census_width(spark: SparkSession, sf_dir: str, width: int, objects: int | None = OBJECTS) -> DataFrame:
+def census_width(spark: SparkSession, sf_dir: str, width: int, objects: int | None = None) -> DataFrame:
     return from_columns(census_rows(spark, sf_dir, objects), "o_orderkey", census_columns(width))
 
 
-def census20(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return census_width(spark, sf_dir, 20)
+def census20(spark: SparkSession, sf_dir: str, objects: int | None = None) -> DataFrame:
+    return census_width(spark, sf_dir, 20, objects)
 
 
-def census73(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return from_columns(census_rows(spark, sf_dir), "o_orderkey", census_columns(24) | census_flags())
+def census73(spark: SparkSession, sf_dir: str, objects: int | None = None) -> DataFrame:
+    return from_columns(census_rows(spark, sf_dir, objects), "o_orderkey", census_columns(24) | census_flags())
 
 
 def text_words(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -171,12 +172,14 @@ def synthetic_baskets(spark: SparkSession, size: float, pattern: float, items: i
     of their items with probability 0.9.  All draws are hashes, so the same seed gives the same baskets on any cluster.
     """
 
-    def uniform(*keys) -> F.Column:
-        return F.pmod(F.xxhash64(F.lit(seed), *keys), F.lit(1 << 30)) / F.lit(float(1 << 30))
+    def uniform(what: str, *keys) -> F.Column:
+        digest = F.md5(F.concat_ws(":", F.lit(str(seed)), F.lit(what), *(F.col(k).cast("string") for k in keys)))
+        return F.conv(F.substring(digest, 1, 8), 16, 10).cast("long") / F.lit(float(1 << 32))
 
     draws = spark.range(objects).withColumnRenamed("id", "oid").withColumn("draw", F.explode(F.sequence(F.lit(1), F.lit(max(1, round(size / pattern))))))
-    picked = draws.withColumn("pattern", F.floor(F.pow(uniform(F.lit(0), "oid", "draw"), 2) * patterns).cast("int"))
-    length = F.greatest(F.lit(1), F.floor(uniform(F.lit(1), "pattern") * 2 * pattern).cast("int"))
+    popular = uniform("pattern", "oid", "draw")
+    picked = draws.withColumn("pattern", F.floor(popular * popular * patterns).cast("long"))
+    length = F.greatest(F.lit(1), F.floor(uniform("length", "pattern") * 2 * pattern).cast("int"))
     made = picked.withColumn("k", F.explode(F.sequence(F.lit(1), length)))
-    item = F.floor(uniform(F.lit(2), "pattern", "k") * items).cast("int")
-    return made.filter(uniform(F.lit(3), "oid", "draw", "k") < 0.9).select("oid", F.concat(F.lit("i"), item).alias("item")).distinct()
+    item = F.floor(uniform("item", "pattern", "k") * items).cast("long")
+    return made.filter(uniform("keep", "oid", "draw", "k") < 0.9).select("oid", F.concat(F.lit("i"), item).alias("item")).distinct()

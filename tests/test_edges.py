@@ -26,7 +26,7 @@ def test_nulls_and_repeats(spark):
 def test_universal_item(spark):
     m = mine_closed(context(spark, {1: "x", 2: "x", 3: "xy"}), 1, include_bottom=True)
     assert rows(m.itemsets(), "itemset", "support") == {"x": 3, "x,y": 1}
-    pseudo = [(list(r["items"]), len(r["closure"])) for r in rules.pseudo_closed(m.closed, 3).collect()]
+    pseudo = [(list(r["items"]), len(r["closure"])) for r in rules.pseudo_closed(m.generators, 3).collect()]
     assert ([], 1) in pseudo
     no = mine_closed(context(spark, {1: "x", 2: "y"}), 1, include_bottom=True)
     assert rows(no.itemsets(), "itemset", "support") == {"": 2, "x": 1, "y": 1}

@@ -47,11 +47,11 @@ def test_rules(spark):
         assert rules.approx_reduced(m.closed, minconf).count() == reduced
         assert rules.approx_reduced(m.closed, minconf, covers_only=True).count() == covers
     assert rules.exact(rules.valid_rules(sets, 0)).count() == 14
-    pseudo = rules.pseudo_closed(m.closed, n)
+    pseudo = rules.pseudo_closed(m.generators, n)
     assert shown(m, pseudo) == {"A": 3, "B": 4, "E": 4}
     lectic = rules.pseudo_closed_lectic([(frozenset(r["items"]), r.support) for r in m.closed.collect()], n)
     assert {frozenset(r["items"]) for r in pseudo.collect()} == {p for p, _ in lectic}
-    assert rules.check_lossless(m.closed, n, 0.5).count() == 0
+    assert rules.check_lossless(m, 0.5).count() == 0
     implied = rules.entails(rules.exact_basis(pseudo), rules.approx_reduced(m.closed, 0), rules.valid_rules(sets, 0)).collect()
     assert len(implied) == 50 and all(abs(r.implied_confidence - r.support / r.antecedent_support) < 1e-12 for r in implied)
     assert rules.valid_rules(sets, 0.9, empty_antecedent=True, n=n).count() == 14

@@ -17,15 +17,18 @@ SF = "/root/testdata/sf0.01"
 KNOWN = [
     ("basket_brand", 0.01, 325, 325, 325, 0, (3, 3), None),
     ("census20", 0.2, 423, 317, 332, 2, (6, 7), (1041, 964)),
+    ("census20", 0.1, 2572, 1760, 1833, 2, (7, 8), (4555, 3841)),
+    ("census73", 0.9, 1343, 18, 25, 2, (9, 4), None),
     ("html_tags", 1.0, None, 1, 18, 2, (None, 3), (None, 171)),
     ("late_merge", 0.004, 635, 634, 634, 4, (4, 5), None),
 ]
 
 
-@pytest.mark.parametrize("case", KNOWN, ids=lambda c: c[0])
+@pytest.mark.parametrize("case", KNOWN, ids=lambda c: f"{c[0]}-{c[1]}")
 def test_known_sizes(spark, case):
     name, minsup, frequent, closed, generators, merge, passes, counted = case
-    context = Context(getattr(workloads, name)(spark, SF), name)
+    extract = {"objects": workloads.EXTRACT} if name.startswith("census") else {}
+    context = Context(getattr(workloads, name)(spark, SF, **extract), name)
     m = mine_closed(context, minsup)
     assert (m.closed.count(), sum(x.kept for x in m.run.levels), m.run.merge_size, m.run.passes) == (closed, generators, merge, passes[1])
     assert counted is None or m.run.counted == counted[1]
@@ -50,7 +53,7 @@ def _duckdb(sf_dir):
     return db
 
 
-QUICK = ("item_support", "galois_extent", "galois_intent", "object_closure", "closed_example", "closed_events", "closed_tags", "lectic_closed", "maximal_bidirectional", "brute_force", "mine_rules", "rule_interest", "lattice_full", "order_completion", "cube_supports", "bin_range_join", "asof_sessions", "json_items", "sql_functions", "k_subsets_function", "stream_window_supports", "stream_sliding_supports", "session_supports")
+QUICK = ("item_support", "galois_extent", "galois_intent", "object_closure", "closed_example", "closed_events", "closed_tags", "lectic_closed", "maximal_bidirectional", "brute_force", "mine_rules", "rule_interest", "lattice_full", "order_completion", "lemma_checks", "functional_hints", "pseudo_closed_example", "run_metrics", "lattice_full_events", "cube_supports", "bin_range_join", "asof_sessions", "json_items", "sql_functions", "k_subsets_function", "stream_window_supports", "stream_sliding_supports", "session_supports")
 
 
 @pytest.mark.parametrize("name", QUICK)
@@ -82,6 +85,68 @@ def test_sources(spark, tmp_path):
     assert spark.read.parquet(str(tmp_path / "out")).count() == m.closed.count()
 
 
+def test_formats_and_sinks(spark, tmp_path):
+    from itemlattice.operators import rules
+    from itemlattice.sources import contexts
+
+    df = spark.createDataFrame([(1, "a"), (2, "b")], "oid long, item string")
+    for kind in ("parquet", "orc", "json", "csv"):
+        df.write.format(kind).save(str(tmp_path / kind))
+        assert sorted(map(tuple, contexts.read_any(spark, str(tmp_path / kind), kind, "oid long, item string").collect())) == [(1, "a"), (2, "b")]
+    m = mine_closed(Context(workloads.example(spark), "example"), 2)
+    found = rules.mine_rules(m, 0.5)
+    contexts.write_rules(found, str(tmp_path / "rules"))
+    back = spark.read.parquet(str(tmp_path / "rules"))
+    assert back.count() == found.count() and {r.kind for r in back.select("kind").distinct().collect()} == {"exact", "approximate"}
+
+
+def event_files(spark, path, files):
+    """One Parquet file for each list of (event_id, minute, user, type), in the order in which a stream takes them."""
+    import datetime
+    import shutil
+    import time
+
+    start = datetime.datetime(2024, 1, 1)
+    schema = "event_id long, ts timestamp, user_id long, event_type string"
+    for k, rows_ in enumerate(files):
+        spark.createDataFrame([(e, start + datetime.timedelta(minutes=m), u, t) for e, m, u, t in rows_], schema).coalesce(1).write.parquet(str(path / f"one-{k}"))
+        (path / "in").mkdir(exist_ok=True)
+        part = next((path / f"one-{k}").glob("part-*.parquet"))
+        shutil.move(part, path / "in" / f"{k}.parquet")
+        time.sleep(0.05)
+    return schema
+
+
+def test_late_rows(spark, tmp_path):
+    """Rows of a window that the watermark has closed are left out; rows within the delay count, and repeats once."""
+    from itemlattice.streaming import windows
+
+    files = [[(1, 5, 1, "a"), (2, 20, 1, "b")], [(3, 100, 2, "a"), (2, 20, 1, "b")], [(4, 300, 2, "c")], [(5, 10, 1, "late"), (6, 290, 1, "a")], [(7, 900, 1, "z")]]
+    schema = event_files(spark, tmp_path, files)
+    stream = windows.read_events(spark, str(tmp_path / "in"), schema, 1)
+    got = {(r.start.hour, r.event_type): r.n for r in windows.collect_stream(windows.window_supports(stream, "1 hour", delay="30 minutes").select("start", "event_type", "n")).collect()}
+    assert got == {(0, "a"): 1, (0, "b"): 2, (1, "a"): 1, (4, "a"): 1, (5, "c"): 1}
+    again = windows.read_events(spark, str(tmp_path / "in"), schema, 1)
+    seen = sorted(r.event_id for r in windows.collect_stream(windows.distinct_events(again, "30 minutes").select("event_id")).collect())
+    assert seen in ([1, 2, 3, 4, 6, 7], [1, 2, 2, 3, 4, 6, 7])  # a repeat after the delay may count again
+
+
+def test_running_baskets(spark, tmp_path):
+    """A user's basket is given out once the user has been idle, by custom state that spans files."""
+    from itemlattice.streaming import windows
+
+    files = [[(1, 0, 1, "a"), (2, 1, 2, "x")], [(3, 10, 1, "b")], [(4, 200, 3, "z")], [(5, 400, 1, "c")], [(6, 900, 3, "y")]]
+    schema = event_files(spark, tmp_path, files)
+    before = spark.conf.get("spark.sql.streaming.stateStore.providerClass")
+    spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        stream = windows.read_events(spark, str(tmp_path / "in"), schema, 1).withWatermark("ts", "0 seconds")
+        got = sorted((r.user_id, r["items"], r.events) for r in windows.collect_stream(windows.running_baskets(stream)).collect())
+    finally:
+        spark.conf.set("spark.sql.streaming.stateStore.providerClass", before)
+    assert got[:2] == [(1, "a,b", 2), (1, "c", 1)] and (2, "x", 1) in got and (3, "z", 1) in got
+
+
 def test_streams(spark, sf_dir):
     from itemlattice.queries import _events
     from itemlattice.sources.contexts import table
