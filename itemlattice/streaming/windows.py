@@ -120,14 +120,18 @@ def running_baskets(events: DataFrame, idle: str = "30 minutes") -> DataFrame:
         def handleInputRows(self, key, rows, timerValues):  # noqa: N802, N803
             items, n, last = ("", 0, 0) if not self.state.exists() else self.state.get()
             have = {x for x in items.split(",") if x}
-            for df in rows:
-                have |= set(df["event_type"].dropna())
-                n, last = n + len(df), max(last, int(df["ts"].max().timestamp() * 1000))
+            new = pd.concat(list(rows)).sort_values("ts")
+            for ts, kind in zip(new["ts"], new["event_type"], strict=True):
+                now = int(ts.timestamp() * 1000)
+                if n and now > last + millis:  # idle in between, though the timer hasn't been due
+                    yield pd.DataFrame({"user_id": [key[0]], "items": [",".join(sorted(have))], "events": [n]})
+                    have, n = set(), 0
+                have |= {kind} if isinstance(kind, str) else set()
+                n, last = n + 1, max(last, now)
             self.state.update((",".join(sorted(have)), n, last))
             for t in list(self.handle.listTimers()):
                 self.handle.deleteTimer(t)
             self.handle.registerTimer(last + millis)
-            yield from ()
 
         def handleExpiredTimer(self, key, timerValues, expiredTimerInfo):  # noqa: N802, N803
             items, n, _ = self.state.get()
