@@ -3,7 +3,8 @@
 Level by level, candidate generators are joined from smaller ones, dropped if a subset isn't a generator, counted in one
 pass, and dropped if infrequent or if a subset has the same support: they'd have that subset's closure.  The size of the
 first candidate dropped for that reason, the merge size, tells which generators are closed as they are: all that are
-smaller than it by more than one.  Only the others are closed, in one more pass, or none if nothing ever merged.
+smaller than it by more than one.  Only the others are closed, in one more pass, or none if nothing ever merged.  While the driver holds the levels, that pass isn't needed either: their counts
+tell the support of a generator with one more item.
 """
 
 from __future__ import annotations
@@ -23,6 +24,8 @@ from itemlattice.plans.storage import local_table, stored
 
 #: Unions of two sets that the driver may make for one level, and candidates of a level that it may hold.
 UNIONS, PROPOSED = 2_000_000, 200_000
+#: Pairs of a generator and an item up to which closures are derived on the driver.
+DERIVED = 2_000_000
 
 
 class Level:
@@ -51,6 +54,8 @@ class Run:
     merge_size: int = 0
     passes: int = 0
     status: str = "complete"
+    #: Frequent candidates that were dropped because a subset has their support, while the driver holds all levels; None afterwards.
+    merged: set[tuple[int, ...]] | None = field(default_factory=set)
 
     def note(self, level: int, began: float, **n: int) -> None:
         counts = dict.fromkeys(("candidates", "after_subset_check", "counted", "frequent", "merged", "kept"), 0) | n
@@ -117,6 +122,8 @@ def _next_local(encoded: Encoded, level: Level, run: Run, proposed: tuple[int, d
     counted = support.count_local(encoded, list(least), counting)
     frequent = {s: k for s, k in counted.items() if k >= encoded.min_count}
     kept = {s: k for s, k in frequent.items() if not equal_support or k < least[s]}
+    if run.merged is not None:
+        run.merged |= frequent.keys() - kept.keys()
     return _noted(run, Level(encoded.spark, size, len(kept), kept), began, n, len(frequent), len(frequent) - len(kept))
 
 
@@ -131,6 +138,7 @@ def _noted(run: Run, level: Level, began: float, n: dict, frequent: int, merged:
 
 def _next_table(encoded: Encoded, level: Level, run: Run, counting: str, equal_support: bool, max_candidates: int | None) -> Level:
     began, size = time.monotonic(), level.size
+    run.merged = None
     pairs = level.kept * (level.kept - 1) // 2
     if size == 1:
         n = {"candidates": pairs, "after_subset_check": pairs}
@@ -205,13 +213,15 @@ def mine_closed(
     closure_skip: bool = True,
     equal_support: bool = True,
     include_bottom: bool = False,
-    closing: str = "count",
+    closing: str = "auto",
     max_candidates: int | None = None,
     name: str = "generator_first",
 ) -> Mined:
     """All frequent closed itemsets of ``context`` with their supports.
 
-    closure_skip=False closes every generator; equal_support=False keeps generators that merge (both are ablations with
+    closing: ``count`` closes the open generators in one more pass over the data, ``intersection`` and ``aggregate`` do so in
+    plainer ways; ``derived`` needs no pass, but the counts of all levels on the driver; ``auto`` is ``derived`` where
+    those are there and few, else ``count``.  closure_skip=False closes every generator; equal_support=False keeps generators that merge (both are ablations with
     the same result).  include_bottom adds the closure of the empty set if no item is in all objects, that is the empty
     set itself.  A capped run gives what it has found, with ``run.status``.
     """
@@ -221,7 +231,15 @@ def mine_closed(
     low = split_by_merge(run)[0] if closure_skip and equal_support else 1
     open_ = [level for level in run.levels if level.size >= low]
     need, rows = sum(level.kept for level in open_), sum(level.kept * level.size for level in open_)
-    if closing == "count" and all(level.rows is not None for level in run.levels) and sum(level.kept for level in run.levels) <= LOCAL_SETS:
+    local = all(level.rows is not None for level in run.levels) and sum(level.kept for level in run.levels) <= LOCAL_SETS
+    if closing in ("auto", "derived"):
+        known = local and run.merged is not None and equal_support and run.status == "complete"
+        if closing == "derived" and not known:
+            raise ValueError("closures can be derived from the counts of a whole search with small levels only")
+        closing = "derived" if known and (closing == "derived" or need * encoded.m <= DERIVED) else "count"
+    if closing == "derived":
+        mined, need = _closed_derived(run, low), 0
+    elif closing == "count" and local:
         mined = _closed_local(run, low, need, rows)
     else:
         generators = run.sets(1, low).withColumn("closure", F.col("items"))
@@ -239,6 +257,37 @@ def mine_closed(
     return mined
 
 
+def _closed_derived(run: Run, low: int) -> Mined:
+    """Closures from the search's own counts: an item is in a closure if adding it keeps the support.
+
+    A set that isn't a generator has the least of the supports of its subsets of one item less.  It's infrequent if one of
+    them is, or if all of them are generators, so that it was counted, and it isn't among the frequent sets that merged.
+    """
+    kept = {s: n for level in run.levels for s, n in level.rows.items()}
+    known: dict[tuple[int, ...], int] = dict(kept)
+
+    def support_of(s: tuple[int, ...]) -> int:
+        if (n := known.get(s)) is None:
+            parts = [s[:k] + s[k + 1 :] for k in range(len(s))]
+            counted = all(p in kept for p in parts)
+            n = known[s] = 0 if counted and s not in run.merged else min(map(support_of, parts))
+        return n
+
+    items, closures = sorted(s[0] for s in kept if len(s) == 1), {}
+    for s, n in kept.items():
+        more = [i for i in items if i not in s and support_of(tuple(sorted((*s, i)))) == n] if len(s) >= low else []
+        closures[s] = tuple(sorted((*s, *more)))
+    return _together(run, closures)
+
+
+def _together(run: Run, closures: dict[tuple[int, ...], tuple[int, ...]]) -> Mined:
+    encoded = run.encoded
+    every = [(s, n) for level in run.levels for s, n in level.rows.items()]
+    columns = {"items": ([list(s) for s, _ in every], pa.list_(pa.int32())), "support": ([n for _, n in every], pa.int64()), "closure": ([list(closures[s]) for s, _ in every], pa.list_(pa.int32()))}
+    distinct = Level(encoded.spark, 0, 0, {closures[s]: n for s, n in every}).sets
+    return Mined(run, distinct, local_table(encoded.spark, columns).select(F.xxhash64("items").alias("id"), "items", "support", "closure"))
+
+
 def _closed_local(run: Run, low: int, need: int, rows: int) -> Mined:
     """The closing pass for generators that the driver holds: one query gives what their closures add."""
     encoded = run.encoded
@@ -249,7 +298,4 @@ def _closed_local(run: Run, low: int, need: int, rows: int) -> Mined:
         columns = {"id": (range(need), pa.int64()), "items": ([list(s) for s, _ in asked], pa.list_(pa.int32())), "support": ([n for _, n in asked], pa.int64())}
         for r in extra_items(encoded, local_table(encoded.spark, columns), rows, need).collect():
             closures[asked[r.id][0]].append(r.item_id)
-    closures = {s: tuple(sorted(set(c))) for s, c in closures.items()}
-    generators = local_table(encoded.spark, {"items": ([list(s) for s, _, _ in every], pa.list_(pa.int32())), "support": ([n for _, n, _ in every], pa.int64()), "closure": ([list(closures[s]) for s, _, _ in every], pa.list_(pa.int32()))})
-    distinct = Level(encoded.spark, 0, 0, {closures[s]: n for s, n, _ in every}).sets
-    return Mined(run, distinct, generators.select(F.xxhash64("items").alias("id"), "items", "support", "closure"))
+    return _together(run, {s: tuple(sorted(set(c))) for s, c in closures.items()})

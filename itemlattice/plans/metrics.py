@@ -30,9 +30,9 @@ def sizes(mined: Mined) -> dict:
 
 
 def compare(context: Context, name: str, minsup: float | int, max_candidates: int | None = None) -> list[dict]:
-    """The miner and the levelwise baseline on one context: time, passes, candidates and set counts of each."""
+    """The miner, with its closing pass, and the levelwise baseline on one context: time, passes, candidates and set counts of each."""
     out = []
-    mined, seconds = timed(lambda: mine_closed(context, minsup, max_candidates=max_candidates))
+    mined, seconds = timed(lambda: mine_closed(context, minsup, closing="count", max_candidates=max_candidates))
     out.append({"workload": name, "minsup": float(minsup), "seconds": seconds, "sets": mined.closed.count()} | totals(mined.run))
     run, seconds = timed(lambda: baselines.apriori(context, minsup, max_candidates=max_candidates))
     out.append({"workload": name, "minsup": float(minsup), "seconds": seconds, "sets": sum(x.kept for x in run.levels)} | totals(run))

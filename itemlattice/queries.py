@@ -177,6 +177,7 @@ for _name in support.STRATEGIES:
     query(f"closed_{_name}", oracle.closed(oracle.census(20), 0.2))(lambda spark, sf_dir, s=_name: mined(spark, sf_dir, "census20", 0.2, counting=s).itemsets())
 query("closed_no_skip", oracle.closed(oracle.census(20), 0.2))(lambda spark, sf_dir: mined(spark, sf_dir, "census20", 0.2, closure_skip=False).itemsets())
 query("closed_no_equal_support", oracle.closed(oracle.census(20), 0.2))(lambda spark, sf_dir: mined(spark, sf_dir, "census20", 0.2, equal_support=False).itemsets())
+query("closed_by_count", oracle.closed(oracle.census(20), 0.2))(lambda spark, sf_dir: mined(spark, sf_dir, "census20", 0.2, closing="count").itemsets())
 query("closed_by_intersection", oracle.closed(oracle.census(20), 0.2))(lambda spark, sf_dir: mined(spark, sf_dir, "census20", 0.2, closing="intersection").itemsets())
 
 
@@ -550,7 +551,7 @@ def run_times(spark, sf_dir):
 
 @query("run_metrics", oracle.metrics(oracle.census(20), 0.2))
 def run_metrics(spark, sf_dir):
-    return mined(spark, sf_dir, "census20", 0.2).run.metrics().drop("seconds")
+    return mined(spark, sf_dir, "census20", 0.2, closing="count").run.metrics().drop("seconds")
 
 
 #: On these dense contexts the baseline doesn't fit: it's stopped at so many candidates, the miner isn't.

@@ -29,7 +29,7 @@ def test_miner_against_brute_force(spark, seed):
     assert top == {s for s in every if not any(set(s.split(",")) < set(t.split(",")) for t in every)}
 
 
-@pytest.mark.parametrize("options", [{"counting": s} for s in STRATEGIES] + [{"closure_skip": False}, {"equal_support": False}, {"closing": "intersection"}, {"closing": "aggregate"}], ids=str)
+@pytest.mark.parametrize("options", [{"counting": s} for s in STRATEGIES] + [{"closure_skip": False}, {"equal_support": False}, {"closing": "count"}, {"closing": "derived"}, {"closing": "intersection"}, {"closing": "aggregate"}], ids=str)
 def test_variants_agree(spark, options):
     objects = random_objects(8)
     assert rows(mine_closed(context(spark, objects), 2, **options).itemsets(), "itemset", "support") == closed(objects, 2)
@@ -46,6 +46,18 @@ def test_baselines_agree(spark):
     assert set(rows(baselines.maximal_bidirectional(ctx, 2), "itemset", "support")) == {s for s in wanted if not any(set(s.split(",")) < set(t.split(",")) for t in wanted)}
 
 
+@pytest.mark.parametrize("seed", [0, 6, 12, 14, 20, 21, 23, 27])
+def test_closures_derived_from_counts(spark, seed):
+    """Generators and closures without the closing pass are those of brute force, at several thresholds."""
+    objects = random_objects(seed)
+    for least in (1, 2):
+        if objects and frequent(objects, least):
+            m = mine_closed(context(spark, objects), least, closing="derived")
+            names = {r.item_id: r["item"] for r in m.encoded.items.collect()}
+            got = {tuple(names[i] for i in r["items"]): tuple(names[i] for i in r["closure"]) for r in m.generators.collect()}
+            assert got == {s: closure(objects, s) for s in got} and {",".join(c) for c in got.values()} == set(closed(objects, least))
+
+
 @pytest.mark.parametrize("seed", [4, 9, 13])
 def test_closures_and_lemmas(spark, seed):
     """The library's closures of all itemsets that occur, and the laws that the prunes and the closing rest on."""

@@ -29,8 +29,9 @@ def test_known_sizes(spark, case):
     name, minsup, frequent, closed, generators, merge, passes, counted = case
     extract = {"objects": workloads.EXTRACT} if name.startswith("census") else {}
     context = Context(getattr(workloads, name)(spark, SF, **extract), name)
-    m = mine_closed(context, minsup)
+    m = mine_closed(context, minsup, closing="count")
     assert (m.closed.count(), sum(x.kept for x in m.run.levels), m.run.merge_size, m.run.passes) == (closed, generators, merge, passes[1])
+    assert sorted(mine_closed(context, minsup).itemsets().collect()) == sorted(m.itemsets().collect())
     assert counted is None or m.run.counted == counted[1]
     if frequent:
         run = baselines.apriori(context, minsup)
