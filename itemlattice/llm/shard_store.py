@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
-from itemlattice.llm.common import documents, remove, text_or_empty, work_path
+from itemlattice.llm.common import documents, free_name, remove, text_or_empty, work_path
 
 TARGET_BYTES, FAN_IN, BASE_BYTES = 64 << 20, 4, 1 << 20
 ARRIVALS, SLACK = 8, 1.5
@@ -168,7 +168,8 @@ class ShardStore:
 def op4_shard_store(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir)
     store = ShardStore(spark, work_path(spark, "shards"), docs.schema)
-    store.append_many(docs.withColumn("__arrival", F.pmod(F.xxhash64("doc_id"), F.lit(ARRIVALS)).cast("int")), "__arrival")
+    number = free_name(docs, "arrival")
+    store.append_many(docs.withColumn(number, F.pmod(F.xxhash64("doc_id"), F.lit(ARRIVALS)).cast("int")), number)
     store.compact()
     store.vacuum()
     small = F.col("_metadata.file_size") <= int(SLACK * TARGET_BYTES)

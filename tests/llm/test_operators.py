@@ -229,6 +229,25 @@ def test_shards(spark, tmp_path):
     assert len(left) == sum(len(r.files) for r in runs)
 
 
+def test_shards_of_awkward_rows(spark, tmp_path):
+    """All rows come back, nulls, repeats and odd names included; an arrival without rows changes nothing."""
+    docs = awkward(spark).withColumn("arrival", F.lit("mine"))
+    store = shard_store.ShardStore(spark, f"file://{tmp_path}/s", docs.schema, base_bytes=1 << 20)
+    for _ in range(4):
+        store.append(docs)
+    version = store.manifest()[0]
+    store.append(docs.limit(0))
+    rows_, held = store.manifest()[1], store.read().count()
+    assert held == 4 * len(rows()) and len([r for r in rows_ if r.bytes]) >= 4 and store.manifest()[0] <= version + 1
+    store.compact()
+    want = Counter(map(repr, (tuple(r) for _ in range(4) for r in docs.collect())))
+    assert Counter(repr(tuple(r)) for r in store.read().select(*(F.col(f"`{c}`") for c in docs.columns)).collect()) == want and len(store.manifest()[1]) == 1
+    none = shard_store.ShardStore(spark, f"file://{tmp_path}/none", docs.schema)
+    none.append(docs.limit(0))
+    none.compact()
+    assert none.read().count() == 0
+
+
 def test_shards_conflict_and_empty(spark, tmp_path):
     df = spark.createDataFrame([(None, "x")], "id long, text string")
     store = shard_store.ShardStore(spark, f"file://{tmp_path}/s", df.schema)
