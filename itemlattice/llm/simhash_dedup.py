@@ -4,11 +4,11 @@ A fingerprint has 64 bits, or 64 for each of several ``lanes``: a bit is 1 if it
 the text's word shingles.  Distinct fingerprints are compared exactly, tile against tile, with exclusive-or and bit
 counts in numpy; a tile pair whose population counts differ by more than the radius is skipped unseen.
 
-Which tiles can meet.  Each lane is parted into ``blocks`` groups of bits, a fingerprint is sent to one group of
-fingerprints for each of them, and only tiles of the same group are compared, so the pairs looked at shrink by
-2^(64/blocks) against comparing every tile with every other.  If there are more blocks than the radius, two fingerprints
-within it agree on one of them, and all links are found; a wider radius needs more blocks.  A group above ``HOT`` fingerprints is
-dealt into parts that meet pairwise in tasks of their own.  Tiles give a spanning forest of their links, never all pairs.
+Which tiles can meet.  Each lane is parted into ``blocks`` groups of bits, more than the radius, so two fingerprints
+within it agree on ``blocks - radius`` of them at least.  A fingerprint is sent to one group of fingerprints for each
+choice of so many blocks, and only tiles of the same group are compared: no link is lost.  With four blocks and radius 3
+that is 4 groups of 16 bits, with six 20 groups of 32 bits: more rows, but far fewer pairs, so ``blocks_for`` takes more
+blocks for more fingerprints.  A group above ``HOT`` fingerprints is dealt into parts that meet pairwise in tasks of their own.  Tiles give a spanning forest of their links, never all pairs.
 
 Defined results.  A null or empty text, or one of white space only, has fingerprint zero and is linked like any other.
 Null doc_ids take part; a component of nothing else has a null component_id.  Repeated rows come back once each.  An
@@ -18,6 +18,7 @@ empty table gives an empty result.  Only ``doc_id`` and ``text`` are read.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
@@ -30,7 +31,9 @@ from itemlattice.llm.common import documents, sliced, written
 from itemlattice.llm.graph import components, spanning
 
 RADIUS, WORDS, SEED = 3, 3, 42
-BLOCKS, TILE, HOT = 4, 512, 4096
+TILE, HOT = 512, 4096
+#: Fingerprints up to which one, two blocks more than the radius are enough.
+FEW, MANY = 1 << 24, 1 << 31
 LOWER = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
 CHUNK = 1 << 16
 
@@ -115,10 +118,20 @@ def node_id(lanes: int):
     return F.element_at("fp", 1) if lanes == 1 else F.xxhash64("fp")
 
 
-def links(nodes: DataFrame, radius: int = RADIUS, lanes: int = 1, blocks: int = BLOCKS, tile: int = TILE, hot: int = HOT) -> DataFrame:
+def blocks_for(count: int, radius: int = RADIUS) -> int:
+    """Blocks for so many fingerprints; any number above the radius gives the same links."""
+    return radius + (1 if count <= FEW else 2 if count <= MANY else 3)
+
+
+def links(nodes: DataFrame, radius: int = RADIUS, lanes: int = 1, blocks: int | None = None, tile: int = TILE, hot: int = HOT) -> DataFrame:
     """Links (a, b) between distinct fingerprints (node, fp) that span the components of "at most ``radius`` differing bits"."""
+    blocks = blocks or blocks_for(0, radius)
+    if not radius < blocks <= 64:
+        raise ValueError(f"{blocks} blocks lose links at radius {radius}")
     edges = [round(64 * k / blocks) for k in range(blocks + 1)]
-    keys = [F.struct(F.lit(n * blocks + k).alias("block"), F.shiftrightunsigned(F.element_at("fp", n + 1), a).bitwiseAND(F.lit((1 << (b - a)) - 1)).alias("bits")) for n in range(lanes) for k, (a, b) in enumerate(zip(edges, edges[1:], strict=False))]
+    chosen = list(combinations(range(blocks), blocks - radius))
+    masks = [sum((1 << edges[k + 1]) - (1 << edges[k]) for k in c) for c in chosen]
+    keys = [F.struct(F.lit(n * len(masks) + k).alias("block"), F.element_at("fp", n + 1).bitwiseAND(F.lit(m - (1 << 64) if m >> 63 else m)).alias("bits")) for n in range(lanes) for k, m in enumerate(masks)]
     each = [F.element_at("fp", n + 1).alias(f"fp{n}") for n in range(lanes)]
     names = ["node", *(f"fp{n}" for n in range(lanes))]
     sent = nodes.select("node", *each, F.explode(F.array(*keys)).alias("k")).select(*names, "k.block", "k.bits")
@@ -136,7 +149,7 @@ def near_dedup(docs: DataFrame, radius: int = RADIUS, words: int = WORDS, lanes:
     found = written(fingerprints(docs, words, lanes).withColumn("node", node_id(lanes)), "simhash")
     first = F.min(F.struct(F.col("doc_id").isNull().alias("unnamed"), F.col("doc_id"), F.col("text_hash"))).alias("first")
     nodes = written(found.groupBy("node", "fp").agg(first), "simhash-nodes")
-    roots = components(links(nodes.select("node", "fp"), radius, lanes)).select("node", "root")
+    roots = components(links(nodes.select("node", "fp"), radius, lanes, blocks_for(nodes.count(), radius))).select("node", "root")
     owned = written(nodes.select("node", "first").join(roots, "node", "left").select("node", "first", F.coalesce("root", "node").alias("root")), "simhash-roots")
     # written first: both sides of the join are then plain tables, and a component of any size can be split
     heads = written(owned.groupBy("root").agg(F.min("first").alias("head")), "simhash-heads")

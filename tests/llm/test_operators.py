@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import hashlib
+import math
 import random
 import re
 import struct
@@ -10,6 +11,7 @@ import zlib
 from collections import Counter, defaultdict
 
 import numpy as np
+import pyarrow as pa
 import pytest
 import xxhash
 from pyspark.sql import functions as F
@@ -358,8 +360,8 @@ def test_simhash(spark):
     assert simhash_dedup.near_dedup(empty(spark)).count() == 0 and near_copies.keep_one(empty(spark)).count() == 0
 
 
-@pytest.mark.parametrize(("tile", "hot"), [(4, 5), (16, 1000), (512, 4096)])
-def test_links_are_all_found(spark, tile, hot):
+@pytest.mark.parametrize(("tile", "hot", "blocks"), [(4, 5, 4), (16, 1000, 5), (512, 4096, 6)])
+def test_links_are_all_found(spark, tile, hot, blocks):
     """Clusters of near fingerprints and random ones; small tiles and hot groups split the work, the components stay."""
     r = random.Random(tile)
     fps = {r.getrandbits(64) for _ in range(60)}
@@ -370,7 +372,7 @@ def test_links_are_all_found(spark, tile, hot):
     fps = sorted(fps)
     signed = [f - (1 << 64) if f >= 1 << 63 else f for f in fps]
     nodes = spark.createDataFrame([(f, [f]) for f in signed], "node long, fp array<long>")
-    got = {x.node: x.root for x in components(simhash_dedup.links(nodes, tile=tile, hot=hot)).collect()}
+    got = {x.node: x.root for x in components(simhash_dedup.links(nodes, tile=tile, hot=hot, blocks=blocks)).collect()}
     x = np.array(fps, np.uint64)
     label, near = np.arange(len(x)), [np.flatnonzero(np.bitwise_count(x ^ v) <= 3) for v in x]
     while (new := np.array([label[a].min() for a in near])).tolist() != label.tolist():
@@ -379,6 +381,33 @@ def test_links_are_all_found(spark, tile, hot):
     assert len(set(zip(mine, label.tolist(), strict=True))) == len(set(mine)) == len(set(label.tolist()))
 
 
+def test_tiles_are_skipped_by_population(monkeypatch):
+    """Of one group's tile pairs only those are compared whose population counts come within the radius; no link is lost."""
+    r = random.Random(4)
+    fps = sorted({sum(1 << b for b in r.sample(range(64), r.choice([8, 20, 32, 44, 56]))) for _ in range(400)}, key=lambda f: (f.bit_count(), f))
+    fps += sorted(f ^ 1 << 5 for f in fps[::9])
+    fps = sorted(set(fps), key=lambda f: (f.bit_count(), f))
+    signed = np.array(fps, np.uint64).view(np.int64)
+    columns = {"g": np.zeros(len(fps), np.int64), "pop": np.array([f.bit_count() for f in fps], np.int32), "node": signed, "fp0": signed}
+    batch = pa.RecordBatch.from_arrays([pa.array(c) for c in columns.values()], list(columns))
+    calls, compare = [], simhash_dedup.compare
+    monkeypatch.setattr(simhash_dedup, "compare", lambda a, b, radius: calls.append(1) or compare(a, b, radius))
+    found = list(simhash_dedup.tile_links([batch], 3, 1, 16))
+    tiles = -(-len(fps) // 16)
+    assert len(calls) < tiles * (tiles + 1) / 4
+    pairs = {(a, b) for t in found for a, b in zip(t.column("a").to_pylist(), t.column("b").to_pylist(), strict=True)}
+    label = {f: f for f in signed.tolist()}
+    for links, target in ((pairs, label), ([(a, b) for k, a in enumerate(signed.tolist()) for b in signed[:k].tolist() if ((a ^ b) & (1 << 64) - 1).bit_count() <= 3], other := {f: f for f in signed.tolist()})):
+        changed = True
+        while changed:
+            changed = False
+            for a, b in links:
+                if target[a] != target[b]:
+                    target[a] = target[b] = min(target[a], target[b])
+                    changed = True
+    assert label == other
+
+
 def test_components_of_a_chain(spark):
     edges = spark.createDataFrame([(k, k + 1) for k in range(200)] + [(500, 501), (7, 7)], "a long, b long")
     got = {r.node: r.root for r in components(edges).collect()}
@@ -704,6 +733,21 @@ def kept_by_brute_force(docs: list[tuple[int, str]]) -> set:
     return {d for d, root in label.items() if d == root}
 
 
+def test_radius_of_near_copies():
+    """Chances that a bit differs, for all sizes of small sets alike to 0.8, and what they leave beyond the radius."""
+    most = max(near_copies.chance(c, x, y) for c in range(1, 41) for x in range(c // 4 + 1) for y in range(c // 4 - x + 1))
+    assert abs(most - 0.1875) < 1e-9
+    bits = 64 * near_copies.LANES
+    assert sum(math.comb(bits, k) * most**k * (1 - most) ** (bits - k) for k in range(near_copies.RADIUS + 1, bits + 1)) < 1e-6
+
+
+def test_overlaps():
+    r = random.Random(2)
+    sets = [np.unique(np.array(r.choices(range(300), k=r.randint(0, 200)), np.uint64)) for _ in range(30)]
+    got = near_copies.overlaps(sets[:10], sets)
+    assert got.tolist() == [[len(set(a.tolist()) & set(b.tolist())) for b in sets] for a in sets[:10]]
+
+
 def test_near_copies_are_all_found(spark):
     """Isolated pairs at five-word similarity 0.8 to 0.9, changed in one passage or in scattered words; short texts too."""
     docs = []
