@@ -26,6 +26,8 @@ from itemlattice.plans.storage import local_table, stored
 BROADCAST_ROWS = 4_000_000
 #: Distinct pairs of items above which pairs are counted from the objects instead of being enumerated.
 PAIR_LIMIT = 200_000
+#: Objects above which dense contexts are counted with bitmaps.
+BITMAP_OBJECTS = 5_000_000
 #: Items of an object above which its pairs are made in several tasks.
 HEAVY = 2_000
 
@@ -109,7 +111,7 @@ STRATEGIES = {"words": _words, "bitmap": _bitmap, "trie": _trie, "relational": _
 
 def choose(encoded: Encoded) -> str:
     """Bitmaps where a 4 KB bitmap is full enough to beat its words (over one set bit in 500) and there are many objects; words otherwise."""
-    return "bitmap" if encoded.n > 5_000_000 and encoded.density > 1 / 500 else "words"
+    return "bitmap" if encoded.n > BITMAP_OBJECTS and encoded.density > 1 / 500 else "words"
 
 
 def count(encoded: Encoded, candidates: DataFrame, strategy: str = "auto", rows: int | None = None) -> DataFrame:

@@ -107,6 +107,14 @@ def test_heavy_objects(spark, monkeypatch):
     assert sorted(mine_closed(context(spark, objects), 5).itemsets().collect()) == sorted(every)
 
 
+def test_bitmaps_are_chosen_for_many_objects(spark, monkeypatch):
+    objects = random_objects(8)
+    assert support.choose(context(spark, objects).encode(2)) == "words"
+    monkeypatch.setattr(support, "BITMAP_OBJECTS", 3)
+    assert support.choose(context(spark, objects).encode(2)) == "bitmap"
+    assert rows(mine_closed(context(spark, objects), 2).itemsets(), "itemset", "support") == closed(objects, 2)
+
+
 def test_only_frequent_counts_reach_the_driver(spark):
     encoded = context(spark, {o: ["a", "b"] if o < 3 else ["a", "c"] for o in range(10)}).encode(3)
     found = support.count_local(encoded, [(0, 1), (0, 2), (1, 2)])
