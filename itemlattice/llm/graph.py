@@ -25,17 +25,22 @@ def spanning(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return nodes[moved], nodes[label[moved]]
 
 
+def _smallest(edges: DataFrame) -> DataFrame:
+    """(u, m): each node's smallest neighbour.  Written first: a join with the edges then has plain tables on both sides, and a node with any number of neighbours can be split."""
+    return written(edges.groupBy("u").agg(F.min("v").alias("m")), "star-least")
+
+
 def _large_star(edges: DataFrame) -> DataFrame:
     """Every node hands its larger neighbours the smallest node it sees."""
     both = edges.select("a", "b").union(edges.select("b", "a")).toDF("u", "v")
-    least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
+    least = _smallest(both).select("u", F.least("u", "m").alias("m"))
     return both.filter("v > u").join(least, "u").select(F.col("v").alias("a"), F.col("m").alias("b"))
 
 
 def _small_star(edges: DataFrame) -> DataFrame:
     """Every node hands its smaller neighbours and itself the smallest of them."""
     down = edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v"))
-    least = down.groupBy("u").agg(F.min("v").alias("m"))
+    least = _smallest(down)
     return down.join(least, "u").select(F.col("v").alias("a"), F.col("m").alias("b")).union(least.toDF("a", "b"))
 
 
