@@ -58,3 +58,26 @@ def test_comparison_stores_once_and_leaves_nothing(spark, monkeypatch):
     assert sum("/cells-" in p for p in own) == 1 and sum("/words-" in p or "/tiles-" in p for p in own) == 1
     there = [p for p in own if spark._jvm.java.io.File(p.removeprefix("file://")).exists()]
     assert not there and ctx.pairs.count()
+
+
+def test_lectic_order_over_distinct_objects(spark):
+    """Objects that repeat count by weight: only their distinct sets are held on the driver."""
+    from itemlattice.sources.workloads import EXAMPLE
+
+    many = {100 * k + o: x for k in range(10) for o, x in EXAMPLE.items()}
+    found = {",".join(s): n for s, n in baselines.lectic_closed(context(spark, many), 0.4, cells=16)}
+    assert found == {"A,C": 30, "B,E": 40, "C": 40, "A,B,C,E": 20, "B,C,E": 30}
+    with pytest.raises(ValueError, match="distinct"):
+        baselines.lectic_closed(context(spark, many), 0.4, cells=11)
+
+
+@pytest.mark.parametrize("name", ["closed_example", "k_subsets_function", "lattice_join_meet", "sql_functions"])
+def test_query_reads_a_table(spark, sf_dir, name):
+    from itemlattice import queries
+
+    read, old = [], queries.workloads.table
+    queries.workloads.table = lambda s, d, t: read.append(t) or old(s, d, t)
+    try:
+        assert queries.QUERIES[name](spark, sf_dir).count() and read
+    finally:
+        queries.workloads.table = old
