@@ -81,3 +81,15 @@ def test_query_reads_a_table(spark, sf_dir, name):
         assert queries.QUERIES[name](spark, sf_dir).count() and read
     finally:
         queries.workloads.table = old
+
+
+@pytest.mark.parametrize("how", ["relational", "intersection"])
+def test_no_parts_are_exchanged_by_object(spark, how):
+    """Sets meet distinct objects; nothing is dealt by set and object."""
+    from itemlattice.operators.closure import close_by_intersection
+
+    encoded = context(spark, many_objects(5)).encode(9)
+    sets = spark.createDataFrame([(1, [0, 1], 1), (2, [2], 1)], "id long, items array<int>, support long")
+    df = support.count(encoded, sets.select("id", "items"), "relational", 3) if how == "relational" else close_by_intersection(encoded, sets, 3, 2)
+    plan = df._jdf.queryExecution().executedPlan().toString()
+    assert "pos#" not in plan
